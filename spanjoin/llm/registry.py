@@ -2,9 +2,10 @@
 
 from __future__ import annotations
 
-from . import bpe, simhash, tokencount
+from . import bpe, langmix, simhash, tokencount
 
 QUERIES = {
+    "op2_language_mixture": langmix.op2_language_mixture,
     "op3_token_counts": tokencount.op3_token_counts,
     "op4_byte_bpe": bpe.op4_byte_bpe,
     "op10_simhash_near_dedup": simhash.op10_simhash_near_dedup,
