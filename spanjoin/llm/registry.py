@@ -2,12 +2,13 @@
 
 from __future__ import annotations
 
-from . import bpe, langmix, simhash, tokencount
+from . import bpe, iblt, langmix, simhash, tokencount
 
 QUERIES = {
     "op2_language_mixture": langmix.op2_language_mixture,
     "op3_token_counts": tokencount.op3_token_counts,
     "op4_byte_bpe": bpe.op4_byte_bpe,
+    "op7_iblt_fingerprint": iblt.op7_iblt_fingerprint,
     "op10_simhash_near_dedup": simhash.op10_simhash_near_dedup,
 }
 ORACLES: dict[str, str] = {}
