@@ -2,13 +2,14 @@
 
 from __future__ import annotations
 
-from . import bpe, iblt, langmix, simhash, tokencount
+from . import bpe, iblt, langmix, simhash, substrings, tokencount
 
 QUERIES = {
     "op2_language_mixture": langmix.op2_language_mixture,
     "op3_token_counts": tokencount.op3_token_counts,
     "op4_byte_bpe": bpe.op4_byte_bpe,
     "op7_iblt_fingerprint": iblt.op7_iblt_fingerprint,
+    "op9_substring_dedup": substrings.op9_substring_dedup,
     "op10_simhash_near_dedup": simhash.op10_simhash_near_dedup,
 }
 ORACLES: dict[str, str] = {}
