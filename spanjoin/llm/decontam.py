@@ -159,19 +159,25 @@ class Benchmark:
         return [best[k] for k in sorted(best)]
 
 
-def matches(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id", text_col: str = "text", item_col: str = "item_id", item_text: str = "text", block: int = BLOCK, **how) -> DataFrame:
-    """``id_col``, ``item_id``, ``start``, ``n_words``, ``similarity``."""
-    spark = docs.sparkSession
+def _blocks(benchmark: DataFrame, item_col: str, item_text: str, block: int) -> Iterator:
+    """Broadcasts of the items, ``block`` of them at a time on average."""
+    spark = benchmark.sparkSession
     items = benchmark.select(F.col(item_col).cast("long").alias("item"), F.col(item_text).alias("text"))
     sizes = items.agg(F.count("*").alias("n"), F.max(F.octet_length("text")).alias("most")).first()
     if (sizes.most or 0) > ITEM_BYTES:
         raise ValueError(f"an item has {sizes.most} bytes; the most is {ITEM_BYTES}")
+    blocks = max(1, -(-sizes.n // block))
+    for b in range(blocks):
+        own = items.where(F.pmod(F.xxhash64("item"), F.lit(blocks)) == b).orderBy("item", "text").collect()
+        yield spark.sparkContext.broadcast([(x.item, x.text) for x in own])
+
+
+def matches(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id", text_col: str = "text", item_col: str = "item_id", item_text: str = "text", block: int = BLOCK, **how) -> DataFrame:
+    """``id_col``, ``item_id``, ``start``, ``n_words``, ``similarity``."""
     rows = docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text"))
     schema = T.StructType([rows.schema["id"], *(T.StructField(*x) for x in (("item_id", T.LongType()), ("start", T.IntegerType()), ("n_words", T.IntegerType()), ("similarity", T.DoubleType())))])
-    blocks, out = -(-sizes.n // block), None
-    for b in range(max(1, blocks)):
-        own = [(x.item, x.text) for x in items.where(F.pmod(F.xxhash64("item"), F.lit(max(1, blocks))) == b).orderBy("item", "text").collect()]
-        shared = spark.sparkContext.broadcast(own)
+    out = None
+    for shared in _blocks(benchmark, item_col, item_text, block):
 
         def run(batches: Iterator[pa.RecordBatch], shared=shared) -> Iterator[pa.RecordBatch]:
             held = Benchmark(shared.value, **how)
@@ -188,5 +194,18 @@ def matches(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id", text_
     return out.withColumnRenamed("id", id_col)
 
 
+def clean(docs: DataFrame, benchmark: DataFrame, text_col: str = "text", item_col: str = "item_id", item_text: str = "text", block: int = BLOCK, **how) -> DataFrame:
+    """The rows of ``docs`` that hold no item, whatever their other columns; nothing is shuffled."""
+    for shared in _blocks(benchmark, item_col, item_text, block):
+
+        def run(batches: Iterator[pa.RecordBatch], shared=shared) -> Iterator[pa.RecordBatch]:
+            held = Benchmark(shared.value, **how)
+            for batch in C.slices(batches, text_col):
+                yield batch.filter(pa.array([not held.scan(x) for x in batch.column(text_col).to_pylist()], pa.bool_()))
+
+        docs = docs.mapInArrow(run, docs.schema)
+    return docs
+
+
 def op8_decontaminate(spark, sf_dir: str) -> DataFrame:
     return matches(C.table(spark, sf_dir, "documents"), C.table(spark, sf_dir, "benchmark")).withColumn("similarity", F.round("similarity", 9))
