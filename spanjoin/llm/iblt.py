@@ -15,12 +15,13 @@ from __future__ import annotations
 
 import base64
 import hashlib
+import math
 from collections.abc import Iterator
 
 import numpy as np
-import pandas as pd
 import pyarrow as pa
 import xxhash
+from pyspark.ml.feature import Bucketizer
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
@@ -179,16 +180,15 @@ def with_next(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
     spark = docs.sparkSession
     rows = docs.select(F.col(id_col).alias("id"), F.coalesce(F.col(text_col), F.lit("")).alias("text")).withColumn("tie", F.xxhash64("text"))
     many = 4 * C.partitions(spark)
-    bounds = np.array(sorted(set(rows.agg(F.percentile_approx("id", [i / many for i in range(1, many)], 50 * many)).first()[0] or [])), np.int64)
-
-    @F.pandas_udf("int")
-    def run(ids: pd.Series) -> pd.Series:
-        known = ids.notna().to_numpy()
-        out = np.full(len(ids), len(bounds) + 1)
-        out[known] = len(bounds) - np.searchsorted(bounds, ids[known].to_numpy(np.int64), side="left")
-        return pd.Series(out.astype(np.int32))
-
-    runs = rows.withColumn("run", run("id"))
+    bounds = sorted({float(x) for x in rows.agg(F.percentile_approx("id", [i / many for i in range(1, many)], 50 * many)).first()[0] or []})
+    runs = rows.withColumn("place", F.col("id").cast("double"))
+    if bounds:
+        # a binary search in the JVM; nulls go behind the last range
+        runs = Bucketizer(splits=[-math.inf, *bounds, math.inf], inputCol="place", outputCol="range", handleInvalid="keep").transform(runs)
+        runs = runs.withColumn("run", F.when(F.col("id").isNull(), len(bounds) + 1).otherwise(len(bounds) - F.col("range").cast("int")))
+    else:
+        runs = runs.withColumn("run", F.lit(0))
+    runs = runs.select("id", "text", "tie", "run")
     heads = sorted((x.run, x.head) for x in runs.groupBy("run").agg(F.max(F.struct("id", "tie")).alias("head")).collect())
     extra = F.lit(None).cast("int")
     if heads:
