@@ -11,9 +11,11 @@ Rows: a null text counts as empty and gives no ids. Columns of the input beside
 from __future__ import annotations
 
 import base64
+import gc
 import hashlib
 from collections.abc import Iterator
 from heapq import heapify, heappop, heappush
+from itertools import chain
 
 import numpy as np
 from spanjoin import _tokenizer_assets
@@ -122,29 +124,34 @@ class Vocabulary:
         return [x for x in ids if x >= 0]
 
 
+class _Known(dict):
+    """Ids of pre-tokens met before; a miss goes through both tiers."""
+
+    def __init__(self, vocabulary: Vocabulary) -> None:
+        super().__init__()
+        self.v = vocabulary
+
+    def __missing__(self, piece: str) -> tuple[int, ...]:
+        raw = piece.encode()
+        one = self.v.whole(raw)
+        found = (one,) if one >= 0 else tuple(self.v.merged(raw))
+        if len(piece) < 64:
+            self[piece] = found
+        return found
+
+
 class Coder:
     """Encodes and decodes in one worker, remembering the ids of pre-tokens it has met."""
 
     def __init__(self, vocabulary: Vocabulary) -> None:
         self.v = vocabulary
         self.split = regex.compile(vocabulary.pattern).findall
-        self.known: dict[str, tuple[int, ...]] = {}
+        self.known = _Known(vocabulary)
 
     def encode(self, text: str) -> list[int]:
         if len(self.known) > REMEMBERED:
             self.known.clear()
-        ids: list[int] = []
-        known, put = self.known, ids.extend
-        for piece in self.split(text):
-            got = known.get(piece)
-            if got is None:
-                raw = piece.encode()
-                one = self.v.whole(raw)
-                got = (one,) if one >= 0 else tuple(self.v.merged(raw))
-                if len(piece) < 64:
-                    known[piece] = got
-            put(got)
-        return ids
+        return list(chain.from_iterable(map(self.known.__getitem__, self.split(text))))
 
     def decode(self, ids: list[int]) -> bytes:
         return b"".join(map(self.v.token.__getitem__, ids))
@@ -167,6 +174,8 @@ def encode(docs: DataFrame, path: str, keep: list[str], outputs: list[str], text
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         coder = Coder(shared.value)
+        gc.freeze()  # the tables and what is remembered hold no cycles; collecting over them took half of the time
+        gc.disable()
         for batch in C.slices(batches, "__text", 4 << 20):
             out: dict[str, list] = {k: [] for k in outputs}
             for text in C.texts(batch, "__text"):
@@ -185,6 +194,8 @@ def encode(docs: DataFrame, path: str, keep: list[str], outputs: list[str], text
                         out[k].append(hashlib.sha256(decoded).hexdigest())
             made = [pa.array(out[k], {"n_tokens": pa.int64(), "ids": pa.list_(pa.int32()), "decoded": pa.binary()}.get(k, pa.string())) for k in outputs]
             yield pa.RecordBatch.from_arrays([*[batch.column(k) for k in keep], *made], [*keep, *outputs])
+        gc.enable()
+        gc.unfreeze()
 
     fields = [rows.schema[k] for k in keep] + [T.StructField(k, OUTPUTS[k]) for k in outputs]
     return rows.mapInArrow(run, T.StructType(fields))
