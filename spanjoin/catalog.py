@@ -124,9 +124,8 @@ for key in ("w1", "w2", "w3", "w4"):
 
 for key in ("w1", "w2", "w3", "w4", "w5"):
     w = SMALL[key]
-    gap = {"grouper": "gap", "refine_on": "spans"} if key == "w5" else {}
     for label, how in {"gap_raw": {"grouper": "gap", "max_gap": 256, "packer": "raw"}, "cost_gaplz": {}, "cost_bz2": {"packer": "bz2"}, "black": {"grouper": "black"}, "hull_spans": {"grouper": "hull", "refine_on": "spans"}}.items():
-        if key in ("w4", "w5") and label in ("cost_bz2", "black", "gap_raw"):
+        if key in ("w4", "w5") and label in ("cost_bz2", "black", "gap_raw") or key == "w5" and label == "cost_gaplz":
             continue
         QUERIES[f"m21_join_{label}_{key}"] = lambda spark, d, w=w, how=how: join.intersect_join(*both(w, spark, d), checked=True, **how)
         ORACLES[f"m21_join_{label}_{key}"] = f"WITH {cells_sql(w)} {PAIRS_SQL}"

@@ -56,28 +56,48 @@ def bitmaps(heads: DataFrame, keys: Sequence[str], packer: str = "raw") -> DataF
     return heads.select(*keys, "spans").mapInArrow(run, schema)
 
 
-def refine_bitmaps(pairs: DataFrame) -> DataFrame:
-    """``r_id``, ``s_id`` of pairs that share a cell, from rows with ``r_lo``, ``r_blob``, ``s_lo``, ``s_blob``, ``s_packer``, ``s_raw_len``.
+#: Candidates of one S container in a run; a container with more is sent to several runs.
+RUN = 8192
 
-    R's bitmap is raw, since it is made on the fly; S's is unpacked here, once for neighbouring rows that share it.
+
+def refine_bitmaps(candidates: DataFrame, bodies: DataFrame) -> DataFrame:
+    """``r_id``, ``s_id`` of pairs that share a cell.
+
+    ``candidates``: ``r_id``, ``r_spans``, ``s_id``, ``s_seq``, ``s_lo``, ``s_hi``; ``bodies``: ``id``, ``seq``, ``packer``, ``raw_len``,
+    ``blob``. Each packed body is sent once, ahead of its sorted candidates, and unpacked once; R's side, made on the fly,
+    goes as the spans within the other hull, and becomes a bitmap only to be anded over that stretch. A body with many
+    candidates goes to several runs, so that no task has to take them all.
     """
+    spark = candidates.sparkSession
+    asked = candidates.groupBy(F.col("s_id").alias("id"), F.col("s_seq").alias("seq")).agg((F.count("*") / RUN).cast("int").alias("more"))
+    sent = bodies.join(asked, ["id", "seq"]).select(F.col("id").alias("s_id"), F.col("seq").alias("s_seq"), F.explode(F.sequence(F.lit(0), F.col("more"))).alias("salt"), "packer", "raw_len", "blob")
+    many = asked.where("more > 0").select(F.col("id").alias("s_id"), F.col("seq").alias("s_seq"), "more")
+    near = F.filter("r_spans", lambda x: (x["lo"] <= F.col("s_hi")) & (x["hi"] >= F.col("s_lo")))
+    rows = candidates.join(many, ["s_id", "s_seq"], "left").select("s_id", "s_seq", F.pmod(F.xxhash64("r_id"), F.coalesce("more", F.lit(0)) + 1).cast("int").alias("salt"), "r_id", near.alias("near"), "s_lo").where("size(near) > 0")
+    both = sent.unionByName(rows, allowMissingColumns=True)
+    keys = ["s_id", "s_seq", "salt"]
+    both = both.repartition(int(spark.conf.get("spark.sql.shuffle.partitions")), *keys).sortWithinPartitions(*keys, F.col("r_id").asc_nulls_first())
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        last: tuple = (None, b"")
+        raw = b""
         for batch in batches:
-            cols = [batch.column(c).to_pylist() for c in ("r_id", "s_id", "r_lo", "r_blob", "s_lo", "s_blob", "s_packer", "s_raw_len")]
             hits, seen = [], set()
-            for r_id, s_id, r_lo, r_blob, s_lo, s_blob, packer, raw_len in zip(*cols, strict=True):
+            plain = {c: batch.column(c).to_pylist() for c in ("s_id", "r_id", "s_lo", "packer", "raw_len")}
+            blobs, near = batch.column("blob"), batch.column("near")
+            for i, (s_id, r_id, s_lo, packer, raw_len) in enumerate(zip(*plain.values(), strict=True)):
+                if r_id is None:
+                    raw = packers.unpack(packer, blobs[i].as_py(), raw_len)
+                    continue
                 if (r_id, s_id) in seen:
                     continue
-                if last[0] != (s_id, s_lo):
-                    last = ((s_id, s_lo), packers.unpack(packer, s_blob, raw_len))
-                if bitmap.intersect(r_lo, r_blob, s_lo, last[1]):
+                spans = near[i].values
+                lo = spans.field("lo").to_numpy()
+                if bitmap.intersect(int(lo[0]), bitmap.encode(lo, spans.field("hi").to_numpy()), s_lo, raw):
                     seen.add((r_id, s_id))
                     hits.append((r_id, s_id))
             yield pa.RecordBatch.from_arrays([pa.array([x[0] for x in hits], pa.int64()), pa.array([x[1] for x in hits], pa.int64())], ["r_id", "s_id"])
 
-    return pairs.mapInArrow(run, "r_id long, s_id long")
+    return both.mapInArrow(run, "r_id long, s_id long")
 
 
 def refine_spans(pairs: DataFrame) -> DataFrame:

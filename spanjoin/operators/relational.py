@@ -4,6 +4,8 @@ from __future__ import annotations
 
 from collections.abc import Callable
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
@@ -325,7 +327,7 @@ SEGMENTS = ["AUTOMOBILE", "BUILDING", "FURNITURE", "HOUSEHOLD", "MACHINERY"]
 
 @key("agg_pivot", f"SELECT year, {', '.join(f'''count(*) FILTER (WHERE segment = '{s}') AS {s.lower()}''' for s in SEGMENTS)} FROM {FACTS} GROUP BY year")
 def agg_pivot(spark, d):
-    wide = facts(spark, d).groupBy("year").pivot("segment", SEGMENTS).agg(F.count("*"))
+    wide = facts(spark, d).groupBy("year").pivot("segment", SEGMENTS).agg(F.count("o_orderkey"))
     return wide.select("year", *[F.coalesce(F.col(s), F.lit(0)).alias(s.lower()) for s in SEGMENTS])
 
 
@@ -475,12 +477,12 @@ SQLS = {
 }
 for _name, (_spark, _duck) in SQLS.items():
 
-    def _sql(spark, d, text=_spark):
-        views(spark, d)
+    def _sql(spark, d, text=_spark, w=W2 if _name == "sql_scalar_subquery" else W3):
+        views(spark, d, w)
         return spark.sql(text.format(c="v_cells", s="v_spans"))
 
     QUERIES[_name] = _sql
-    ORACLES[_name] = f"{C3} {_duck.format(c='cells', s='spans')}"
+    ORACLES[_name] = f"{C2 if _name == 'sql_scalar_subquery' else C3} {_duck.format(c='cells', s='spans')}"
 
 
 @key("sql_recursive_cte", "WITH RECURSIVE t(k, w) AS (SELECT 0, CAST(1 AS BIGINT) UNION ALL SELECT k + 1, w * 16 FROM t WHERE k < 10) SELECT k, w FROM t")
@@ -523,8 +525,6 @@ def udf_bitmap_and(spark, d):
 @key("udaf_union_bitmap", f"{C3} SELECT cls, z // 4096 AS block, count(DISTINCT z) AS ones FROM cells GROUP BY ALL")
 def udaf_union_bitmap(spark, d):
     """Cells that any object of a class holds, by blocks of the curve, as the union of bitmaps in a grouped aggregate."""
-    import numpy as np
-    import pyarrow as pa
 
     @F.arrow_udf("long")
     def union_ones(z: pa.Array) -> int:
@@ -535,13 +535,9 @@ def udaf_union_bitmap(spark, d):
 
 @key("udaf_decompose", f"{HEADS256} SELECT cls, id, count(*) AS containers FROM h GROUP BY cls, id")
 def udaf_decompose(spark, d):
-    from pyspark.sql.types import LongType
-
-    @F.arrow_udf(LongType())
-    def containers(spans):
-        import numpy as np
-        import pyarrow as pa
 
+    @F.arrow_udf("long")
+    def containers(spans: pa.Array) -> pa.Array:
         out = []
         for x in spans:
             lo, hi = np.sort(x.values.field("lo").to_numpy()), np.sort(x.values.field("hi").to_numpy())
@@ -586,9 +582,6 @@ def group_map(spark, d):
 @key("cogroup_refine", f"{C4} SELECT r.id, count(*) AS shared FROM cells r JOIN cells s ON r.id = s.id AND r.z = s.z WHERE r.cls = 0 AND s.cls = 1 GROUP BY r.id")
 def cogroup(spark, d):
     """Each user's errors against their own purchases."""
-    import numpy as np
-    import pyarrow as pa
-
     def shared(a: pa.Table, b: pa.Table) -> pa.Table:
         both = np.intersect1d(a.column("z").to_numpy(), b.column("z").to_numpy())
         ids = a.column("id").to_pylist()[:1] if len(both) else []

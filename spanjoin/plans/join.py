@@ -124,12 +124,10 @@ def density_rank(candidates: DataFrame) -> DataFrame:
 
 
 def _opened(candidates: DataFrame, outer: DataFrame, inner: Prepared) -> DataFrame:
-    """Hits among candidates, by what ``refine_on`` says."""
-    named = candidates.select("r_id", "r_seq", "r_lo", "s_id", "s_seq", "s_lo")
-    theirs = inner.body.select(F.col("id").alias("s_id"), F.col("seq").alias("s_seq"), F.col("packer").alias("s_packer"), F.col("raw_len").alias("s_raw_len"), F.col("blob").alias("s_blob"))
-    asked = outer.join(named.select(F.col("r_id").alias("id"), F.col("r_seq").alias("seq")).distinct(), ["id", "seq"], "left_semi")
-    ours = refine.bitmaps(asked, ["id", "seq"]).select(F.col("id").alias("r_id"), F.col("seq").alias("r_seq"), F.col("blob").alias("r_blob"))
-    return refine.refine_bitmaps(named.join(ours, ["r_id", "r_seq"]).join(theirs, ["s_id", "s_seq"]))
+    """Hits among candidates, by R's spans and S's stored bitmaps."""
+    ours = outer.select(F.col("id").alias("r_id"), F.col("seq").alias("r_seq"), F.col("spans").alias("r_spans"))
+    named = candidates.select("r_id", "r_seq", "s_id", "s_seq", "s_lo", "s_hi").join(ours, ["r_id", "r_seq"])
+    return refine.refine_bitmaps(named, inner.body)
 
 
 def _opened_spans(candidates: DataFrame, outer: DataFrame, inner_spans: DataFrame) -> DataFrame:

@@ -35,7 +35,12 @@ def key(name: str, sql: str | None = None):
 def source(spark: SparkSession, d: str, most_files: int = 64) -> DataFrame:
     """``events`` as a file stream; ``at`` is its time as an instant."""
     schema = spark.read.parquet(f"{d}/events.parquet").schema
-    rows = spark.readStream.schema(schema).option("maxFilesPerTrigger", most_files).parquet(f"{d}/events.parquet")
+    path = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(f"{d}/events.parquet")
+    stream = spark.readStream.schema(schema).option("maxFilesPerTrigger", most_files)
+    if path.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).getFileStatus(path).isDirectory():
+        rows = stream.parquet(f"{d}/events.parquet")
+    else:  # a stream reads folders, so the file is picked out of its own
+        rows = stream.option("pathGlobFilter", "events.parquet").parquet(d)
     return rows.withColumn("at", F.col("ts").cast("timestamp"))
 
 
