@@ -36,7 +36,7 @@ def test_late_rows_are_dropped(spark, tmp_path):
 
     from spanjoin.streaming.activity import drain
 
-    for i, (hour, n) in enumerate([(1, 3), (9, 2), (2, 4), (20, 1)]):
+    for i, (hour, n) in enumerate([(1, 3), (9, 2), (10, 1), (2, 4), (20, 1)]):
         spark.range(n).selectExpr(f"timestamp_ntz'2024-01-01 {hour:02d}:30:00' as ts").coalesce(1).write.parquet(f"file://{tmp_path}/in/b{i}")
         (tmp_path / "in" / f"b{i}" / "_SUCCESS").unlink()
     files = sorted((tmp_path / "in").glob("b*/*.parquet"))
@@ -49,7 +49,7 @@ def test_late_rows_are_dropped(spark, tmp_path):
     rows = spark.readStream.schema("ts timestamp_ntz").option("maxFilesPerTrigger", 1).parquet(f"file://{flat}").withColumn("at", F.col("ts").cast("timestamp"))
     counts = rows.withWatermark("at", "2 hours").groupBy(F.window("at", "1 hour").alias("w")).agg(F.count("*").alias("n"))
     got = {x.h: x.n for x in drain(counts.select(F.hour("w.start").alias("h"), "n"), "append", "late-test").collect()}
-    assert got == {1: 3, 9: 2}
+    assert got == {1: 3, 9: 2, 10: 1}
 
 
 def test_bench_line_is_json():
