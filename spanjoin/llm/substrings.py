@@ -169,9 +169,10 @@ def repeated(rows: DataFrame, window: int = WINDOW, k: int = K) -> tuple[DataFra
     if not k < window <= k + 128:
         raise ValueError("a window must be longer than a k-mer, by 128 words at most")
     seen, seen_path = C.materialise(occurrences(rows, window, k), "nodes")
-    again = seen.groupBy("node").agg(F.count("*").alias("n")).where("n > 1").select("node")
+    # written first, so that the join's sides are plain exchanges, whose hot nodes Spark can split
+    again, again_path = C.materialise(seen.groupBy("node").agg(F.count("*").alias("n")).where("n > 1").select("node"), "met-again")
     kept, kept_path = C.materialise(seen.join(again, "node", "left_semi"), "repeated-nodes")
-    C.discard(spark, seen_path)
+    C.discard(spark, seen_path, again_path)
     C.release_shuffles(spark)
 
     paths = kept.groupBy("node", "way_in", "way_out").agg(F.count("*").alias("n"), F.min(F.struct("key", "at")).alias("first"))
@@ -187,11 +188,11 @@ def repeated(rows: DataFrame, window: int = WINDOW, k: int = K) -> tuple[DataFra
     hashed, hashed_path = C.materialise(_windows(rows.join(asked, "key").select("key", "text", "open"), window), "windows")
     C.release_shuffles(spark)
     # a shared path's windows are hashed from one row but stand for two at least
-    met = hashed.groupBy("h1", "h2").agg(F.sum(F.when(F.col("key").isNull(), 2).otherwise(1)).alias("n"), F.count("key").alias("asking")).where("n > 1 and asking > 0").select("h1", "h2")
+    met, met_path = C.materialise(hashed.groupBy("h1", "h2").agg(F.sum(F.when(F.col("key").isNull(), 2).otherwise(1)).alias("n"), F.count("key").alias("asking")).where("n > 1 and asking > 0").select("h1", "h2"), "met-windows")
     found = hashed.where("key is not null").join(met, ["h1", "h2"], "left_semi").select("key", F.col("at").alias("first"), F.col("at").alias("last"))
     sure = marked.where("not alone").select("key", (F.shiftright("at", 16) - F.shiftright("at", 8).bitwiseAND(255)).cast("int").alias("first"), (F.shiftright("at", 16) - F.col("at").bitwiseAND(255)).cast("int").alias("last"))
     spans, spans_path = C.materialise(sure.unionByName(found), "spans")
-    C.discard(spark, hashed_path, marked_path)
+    C.discard(spark, hashed_path, met_path, marked_path)
     C.release_shuffles(spark)
     return spans.groupBy("key").agg(F.collect_list(F.struct("first", "last")).alias("spans")), [spans_path]
 
