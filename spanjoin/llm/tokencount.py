@@ -60,7 +60,8 @@ def count_tokens(docs: DataFrame, path: str, cache: str, id_col: str = "doc_id",
     misses.groupBy("digest").agg(F.first("text").alias("text")).mapInArrow(run, CACHE_SCHEMA).write.mode("append").parquet(cache)
     C.release_shuffles(spark)
     sized = rows.select("id", "digest", F.octet_length("text").cast("long").alias("n_bytes"))
-    return sized.join(stored(), "digest", "left").select(F.col("id").alias(id_col), "n_bytes", "n_tokens")
+    counts, _ = C.materialise(stored(), "counts")  # so that the join's sides are plain exchanges, whose hot digests Spark can split
+    return sized.join(counts, "digest", "left").select(F.col("id").alias(id_col), "n_bytes", "n_tokens")
 
 
 def op3_token_counts(spark, sf_dir: str) -> DataFrame:
