@@ -12,7 +12,7 @@ from .operators import certainty, cost, grouping, metrics, refine, spans, stats
 from .operators import relational
 from .plans import join, sqlapi, store, tiles
 from .streaming import activity
-from .workloads import SMALL, Workload, z_sql
+from .workloads import SMALL, W1_9, W1_10, W1_11, W2_HI, Workload, z_sql
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
 ORACLES: dict[str, str] = {}
@@ -430,7 +430,7 @@ for key, g in (("w1", "gap256"), ("w2", "gap256"), ("w3", "hull")):
     ORACLES[f"a03_storage_raw_{key}"] = f"WITH {heads_sql(w, CUTS[g])} SELECT 'raw' AS packer, CAST(sum({BYTES}) AS BIGINT) AS bytes, CAST(sum({BYTES}) AS BIGINT) AS raw_bytes, CAST(sum(ceil({BYTES} / 8192.0)) AS BIGINT) AS pages FROM heads"
     QUERIES[f"a08_selectivity_error_{key}"] = lambda spark, d, w=w, g=g: metrics.selectivity_error(w.cells(spark, d), heads_of(w.cells(spark, d), g))
     ORACLES[f"a08_selectivity_error_{key}"] = f"WITH {heads_sql(w, CUTS[g])}, {quantiles_sql()}, n AS (SELECT count(*) AS n FROM heads WHERE cls = 1), o AS (SELECT r.id, r.seq, count(s.id) AS met FROM heads r LEFT JOIN heads s ON {OVER} WHERE r.cls = 0 GROUP BY ALL) SELECT h.id, h.seq, round({sigma_sql('h.lo', 'h.hi', 'h.cls')}, 9) AS estimated, round(CAST(met AS DOUBLE) / CAST(n AS DOUBLE), 9) AS observed FROM heads h JOIN o ON h.id = o.id AND h.seq = o.seq, n WHERE h.cls = 0"
-QUERIES["a03_a04_storage_packers_w1"] = lambda spark, d: metrics.storage(heads_of(SMALL["w1"].cells(spark, d), "gap2048", nested=True), ["raw", "bz2", "gaplz", "zlib"])
+QUERIES["a03_a04_storage_packers_w1"] = lambda spark, d: metrics.ratio(metrics.storage(heads_of(SMALL["w1"].cells(spark, d), "gap2048", nested=True), ["raw", "bz2", "gaplz", "zlib"]))
 QUERIES["a05_packer_time_w2"] = lambda spark, d: metrics.packer_time(heads_of(W2.cells(spark, d), "gap16384", nested=True), ["raw", "bz2", "gaplz", "zlib"])
 QUERIES["a10_phases_w3"] = lambda spark, d: metrics.phases(*both(W3, spark, d), join.Config())
 QUERIES["a12_pages_w2"] = lambda spark, d: metrics.pages(join.plan_join(*both(W2, spark, d), join.Config(grouper="gap", packer="raw"), checked=True))
@@ -441,6 +441,21 @@ QUERIES["a16_calibrate_cf_w2"] = lambda spark, d: metrics.calibration_cf(heads_o
 QUERIES["x7_selectivity_by_v_w2"] = lambda spark, d: metrics.selectivity_by_v(W2.cells(spark, d), heads_of(W2.cells(spark, d), "gap256"))
 QUERIES["m08_approx_quantiles_w2"] = lambda spark, d: stats.z_quantiles(W2.cells(spark, d).where("cls = 0"), mode="approx")
 
+for w in (W1_9, W1_10, W1_11, W2_HI):
+    QUERIES[f"a01_dataset_{w.name}"] = lambda spark, d, w=w: metrics.dataset(w.cells(spark, d), w.bits, w.dims)
+    ORACLES[f"a01_dataset_{w.name}"] = f"WITH {cells_sql(w)} SELECT cls, count(*) AS n_cells, count(DISTINCT id) AS n_objects, CAST({1 << w.bits * w.dims} AS BIGINT) AS space FROM cells GROUP BY cls"
+
+
+@query("m08_catalog_quantiles_w2")
+def m08_catalog(spark, d):
+    """The engine's own histogram as quantiles; approximate, so rows only."""
+    q = stats.catalog_quantiles(W2.cells(spark, d).where("cls = 0"), "spanjoin_column_statistics")
+    return spark.createDataFrame(list(enumerate(q)), "i int, q long")
+
+
+for alias, name in {"sink_nested": "m06_nested_store_w2", "sink_split": "m06b_split_store_w2", "b12_no_certainty_w3": "m21_variant_no_certainty_w3", "b12_no_density_order_w3": "m21_variant_no_density_order_w3"}.items():
+    QUERIES[alias], ORACLES[alias] = QUERIES[name], ORACLES[name]
+
 for found in (relational, activity):
     QUERIES.update(found.QUERIES)
     ORACLES.update(found.ORACLES)
