@@ -132,8 +132,8 @@ class PhaseTimer:
         return made
 
 
-def timed_join(r: DataFrame, s: DataFrame, config) -> tuple[dict[str, float], int]:
-    """Seconds of preparation, grouping on the fly, filter and refinement, and the number of pairs."""
+def timed_join(r: DataFrame, s: DataFrame, config) -> tuple[dict[str, float], dict[str, int]]:
+    """Seconds of preparation, grouping on the fly, filter and refinement; numbers of pairs, stored containers and bytes, and candidates."""
     from ..plans import join
     from ..plans.store import materialise
 
@@ -152,12 +152,13 @@ def timed_join(r: DataFrame, s: DataFrame, config) -> tuple[dict[str, float], in
 
     pairs = timer.run("refinement", refined)
     timer.seconds["total"] = sum(timer.seconds.values())
-    return timer.seconds, pairs.count()
+    stored = inner.body.agg(F.count("*").alias("containers"), F.coalesce(F.sum(F.octet_length("blob")), F.lit(0)).alias("bytes")).first()
+    return timer.seconds, {"pairs": pairs.count(), "containers": stored.containers, "bytes": stored.bytes, "candidates": candidates.count()}
 
 
 def phases(r: DataFrame, s: DataFrame, config) -> DataFrame:
-    seconds, n = timed_join(r, s, config)
-    return r.sparkSession.createDataFrame([(k, v, n) for k, v in seconds.items()], "phase string, seconds double, pairs long")
+    seconds, facts = timed_join(r, s, config)
+    return r.sparkSession.createDataFrame([(k, v, facts["pairs"]) for k, v in seconds.items()], "phase string, seconds double, pairs long")
 
 
 def speedup(r: DataFrame, s: DataFrame) -> DataFrame:
@@ -166,7 +167,7 @@ def speedup(r: DataFrame, s: DataFrame) -> DataFrame:
 
     ours, n = timed_join(r, s, Config())
     plain, m = timed_join(r, s, Config(grouper="hull", packer="raw", certainty=False, max_container_bytes=None))
-    return r.sparkSession.createDataFrame([(ours["total"], plain["total"], plain["total"] / ours["total"], n == m)], "ours_s double, plain_s double, speedup double, same_pairs boolean")
+    return r.sparkSession.createDataFrame([(ours["total"], plain["total"], plain["total"] / ours["total"], n["pairs"] == m["pairs"])], "ours_s double, plain_s double, speedup double, same_pairs boolean")
 
 
 def sweep_gap(spans: DataFrame, limits: Sequence[int]) -> DataFrame:
