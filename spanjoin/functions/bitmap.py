@@ -39,3 +39,24 @@ def intersect(lo_a: int, a: bytes, lo_b: int, b: bytes) -> bool:
     x = np.frombuffer(a, np.uint8)[start - first_a : stop - first_a]
     y = np.frombuffer(b, np.uint8)[start - first_b : stop - first_b]
     return bool(np.bitwise_and(x, y).any())
+
+
+def holds_any(first: int, blob: bytes, lo: np.ndarray, hi: np.ndarray) -> bool:
+    """Whether a bitmap that starts in cell ``first``'s byte has a one within ascending spans.
+
+    The spans' bitmap is anded byte by byte too, but only bytes with a one in it are made: the first and last of each span,
+    and what lies between them is asked for as a whole.
+    """
+    raw = np.frombuffer(blob, np.uint8)
+    start = first // 8 * 8
+    keep = (hi >= start) & (lo < start + 8 * len(raw))
+    lo, hi = np.maximum(lo[keep] - start, 0), np.minimum(hi[keep] - start, 8 * len(raw) - 1)
+    if not len(lo):
+        return False
+    a, b = lo >> 3, hi >> 3
+    head, tail = (0xFF >> (lo & 7)).astype(np.uint8), (0xFF << (7 - (hi & 7)) & 0xFF).astype(np.uint8)
+    one = a == b
+    if (raw[a] & np.where(one, head & tail, head)).any() or (raw[b] & np.where(one, 0, tail).astype(np.uint8)).any():
+        return True
+    wide = np.flatnonzero(b - a > 1)
+    return any(raw[i + 1 : j].any() for i, j in zip(a[wide].tolist(), b[wide].tolist(), strict=True))

@@ -21,7 +21,7 @@ def _number(out: bytearray, n: int) -> None:
 
 def gaplz_pack(raw: bytes) -> bytes:
     """One pass, no entropy stage. A token is a number n: n % 3 = 0 a run of zeros, 1 literal bytes, 2 a copy from at most
-    ``WINDOW`` bytes back, which may reach into itself and so also spells out repeated patterns."""
+    ``WINDOW`` bytes back, which may reach into itself and so also spells out repeated patterns. What doesn't shrink stays raw."""
     data = np.frombuffer(raw, np.uint8)
     zero = np.diff(np.concatenate([[0], (data == 0).view(np.int8), [0]]))
     starts, stops = np.flatnonzero(zero == 1), np.flatnonzero(zero == -1)
@@ -52,10 +52,12 @@ def gaplz_pack(raw: bytes) -> bytes:
         if b > a:
             _number(out, (b - a) * 3)
         at = b
-    return bytes(out)
+    return bytes(out) if len(out) < len(raw) else raw
 
 
 def gaplz_unpack(packed: bytes, raw_len: int) -> bytes:
+    if len(packed) == raw_len:
+        return packed
     out, i = bytearray(), 0
 
     def number() -> int:

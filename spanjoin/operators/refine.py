@@ -65,7 +65,7 @@ def refine_bitmaps(candidates: DataFrame, bodies: DataFrame) -> DataFrame:
 
     ``candidates``: ``r_id``, ``r_spans``, ``s_id``, ``s_seq``, ``s_lo``, ``s_hi``; ``bodies``: ``id``, ``seq``, ``packer``, ``raw_len``,
     ``blob``. Each packed body is sent once, ahead of its sorted candidates, and unpacked once; R's side, made on the fly,
-    goes as the spans within the other hull, and becomes a bitmap only to be anded over that stretch. A body with many
+    goes as the spans within the other hull, whose bytes are anded with the body's. A body with many
     candidates goes to several runs, so that no task has to take them all.
     """
     spark = candidates.sparkSession
@@ -91,8 +91,7 @@ def refine_bitmaps(candidates: DataFrame, bodies: DataFrame) -> DataFrame:
                 if (r_id, s_id) in seen:
                     continue
                 spans = near[i].values
-                lo = spans.field("lo").to_numpy()
-                if bitmap.intersect(int(lo[0]), bitmap.encode(lo, spans.field("hi").to_numpy()), s_lo, raw):
+                if bitmap.holds_any(s_lo, raw, spans.field("lo").to_numpy(), spans.field("hi").to_numpy()):
                     seen.add((r_id, s_id))
                     hits.append((r_id, s_id))
             yield pa.RecordBatch.from_arrays([pa.array([x[0] for x in hits], pa.int64()), pa.array([x[1] for x in hits], pa.int64())], ["r_id", "s_id"])

@@ -209,6 +209,8 @@ def test_tiled_plan_is_an_equi_join(spark):
 def test_refinements_agree(a, b):
     x, y = runs(a), runs(b)
     cover = lambda s: [(s[0][0], s[-1][1], bitmap.encode(*np.array(s).T))]
+    lo, hi = np.array(y).T
+    assert bitmap.holds_any(x[0][0], cover(x)[0][2], lo, hi) == bool(a & b)
     assert refine.spans_intersect(x, y) == refine.covers_intersect(cover(x), cover(y)) == bool(a & b)
 
 
