@@ -175,13 +175,14 @@ def repeated(rows: DataFrame, window: int = WINDOW, k: int = K) -> tuple[DataFra
     C.discard(spark, seen_path, again_path)
     C.release_shuffles(spark)
 
-    paths = kept.groupBy("node", "way_in", "way_out").agg(F.count("*").alias("n"), F.min(F.struct("key", "at")).alias("first"))
-    ways = paths.groupBy("node").agg(F.count("*").alias("ways")).where("ways > 1").withColumnRenamed("node", "branching")
-    paths, paths_path = C.materialise(paths.join(ways, paths.node == ways.branching, "left").select("node", "way_in", "way_out", "n", "first", F.col("ways").isNotNull().alias("branches")), "paths")
-    marked = kept.join(paths, ["node", "way_in", "way_out"])
+    paths, paths_path = C.materialise(kept.groupBy("node", "way_in", "way_out").agg(F.count("*").alias("n"), F.min(F.struct("key", "at")).alias("first")), "paths")
+    ways, ways_path = C.materialise(paths.groupBy("node").agg(F.count("*").alias("ways")).where("ways > 1").select("node", F.lit(True).alias("branching")), "branching")
+    told = paths.join(ways, "node", "left").select("node", "way_in", "way_out", "n", "first", F.col("branching").isNotNull().alias("branches"))
+    told, told_path = C.materialise(told, "paths-told")
+    marked = kept.join(told, ["node", "way_in", "way_out"])
     marked = marked.select("key", "at", (F.col("branches") & (F.col("n") == 1)).alias("alone"), (F.col("branches") & ((F.col("n") == 1) | (F.col("first") == F.struct("key", "at")))).alias("ask"))
     marked, marked_path = C.materialise(marked, "marks")
-    C.discard(spark, kept_path, paths_path)
+    C.discard(spark, kept_path, paths_path, ways_path, told_path)
     C.release_shuffles(spark)
 
     asked = marked.where("ask").groupBy("key").agg(F.collect_list(F.struct("at", "alone")).alias("open"))
