@@ -142,6 +142,7 @@ def scan(files: DataFrame, id_col: str = "doc_id", path_col: str = "path", text_
     parts = F.split("dir", "/")
     above = dirs.select("dir", F.explode(F.transform(F.sequence(F.lit(0), F.size(parts)), lambda i: F.struct(i.alias("depth"), F.array_join(F.slice(parts, F.lit(1), i), "/").alias("above")))).alias("a")).select("dir", "a.depth", "a.above")
     nearest = above.join(speaks, "above").groupBy("dir").agg(F.max(F.struct("depth", "above", "given")).alias("near"))
+    nearest, _ = C.materialise(nearest, "nearest")  # so that the join's sides are plain exchanges, whose hot directories Spark can split
     return own.join(nearest, "dir", "left").select(
         F.col("id").alias(id_col), "path", "own_licence", F.round("score", 9).alias("score"), "licence_file",
         F.coalesce("own_licence", "near.given").alias("licence"), F.when(F.col("own_licence").isNull(), F.col("near.above")).alias("inherited_from"),
