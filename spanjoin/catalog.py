@@ -274,16 +274,16 @@ def cost_group_sql(w: Workload, packer: str) -> str:
     return f"""WITH RECURSIVE {spans_sql(w)}, {quantiles_sql()},
         p AS MATERIALIZED (SELECT cls, id, lo, hi, row_number() OVER (PARTITION BY cls, id ORDER BY lo) AS ix, lead(lo) OVER (PARTITION BY cls, id ORDER BY lo) - hi AS g,
                   {share.format(x='lo')} AS flo, {share.format(x='hi')} AS fhi FROM spans s),
+        u AS MATERIALIZED (SELECT *, (id * 2 + cls) * 10000000 + ix AS at FROM p),
         seg(cls, id, s, e, done) AS (
             SELECT cls, id, min(ix), max(ix), FALSE FROM p GROUP BY cls, id
             UNION ALL
             SELECT cls, id, CASE WHEN part = 2 THEN m + 1 ELSE s END, CASE WHEN part = 1 THEN m ELSE e END, part = 0
             FROM (SELECT t.cls, t.id, t.s, t.e, t.m, {price('ps.lo', 'pe.hi', 'ps.flo', 'pe.fhi')} AS whole,
                          {price('ps.lo', 'pm.hi', 'ps.flo', 'pm.fhi')} + {price('pn.lo', 'pe.hi', 'pn.flo', 'pe.fhi')} AS parts
-                  FROM (SELECT seg.cls, seg.id, seg.s, seg.e, arg_max(p.ix, p.g * 1000000 - p.ix) AS m
+                  FROM (SELECT seg.cls, seg.id, seg.s, seg.e, (seg.id * 2 + seg.cls) * 10000000 AS base, arg_max(p.ix, p.g * 1000000 - p.ix) AS m
                         FROM seg JOIN p ON p.cls = seg.cls AND p.id = seg.id AND p.ix >= seg.s AND p.ix < seg.e WHERE NOT seg.done GROUP BY ALL) t
-                  JOIN p ps ON ps.cls = t.cls AND ps.id = t.id AND ps.ix = t.s JOIN p pe ON pe.cls = t.cls AND pe.id = t.id AND pe.ix = t.e
-                  JOIN p pm ON pm.cls = t.cls AND pm.id = t.id AND pm.ix = t.m JOIN p pn ON pn.cls = t.cls AND pn.id = t.id AND pn.ix = t.m + 1) x,
+                  JOIN u ps ON ps.at = t.base + t.s JOIN u pe ON pe.at = t.base + t.e JOIN u pm ON pm.at = t.base + t.m JOIN u pn ON pn.at = t.base + t.m + 1) x,
                  (SELECT range AS part FROM range(3)) WHERE CASE WHEN parts < whole THEN part > 0 ELSE part = 0 END),
         leaf AS (SELECT cls, id, s, e FROM seg WHERE done OR s = e),
         gaps AS (SELECT leaf.cls, leaf.id, leaf.s, max(p.g) - 1 AS gap FROM leaf JOIN p ON p.cls = leaf.cls AND p.id = leaf.id AND p.ix >= leaf.s AND p.ix < leaf.e GROUP BY ALL)
