@@ -10,7 +10,7 @@ from spanjoin import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from spanjoin.llm import bpe, common, decontam, langmix, simhash, substrings
+from spanjoin.llm import bpe, common, decontam, langmix, nearcopies, substrings
 
 COLUMNS = ["doc_id", "text", "lang", "source", "n_chars"]
 #: A document stays if one language has at least this share of it.
@@ -25,8 +25,8 @@ def language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Keep the document with the smallest id of each SimHash group."""
-    return simhash.dedup(docs).select(*COLUMNS)
+    """Keep the document with the smallest id of each group of near copies (five-word similarity of 0.8 or more)."""
+    return nearcopies.dedup(docs).select(*COLUMNS)
 
 
 def passages(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
