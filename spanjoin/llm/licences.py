@@ -1,8 +1,9 @@
 """Licence scans: TF-IDF cosine of lines to licence templates, then inheritance by directory.
 
-The vocabulary is the templates' words; how many files hold each is counted over all files. A word in more than
-``COMMON`` of them weighs nothing, so a file without any other needs no further look. The rest are scored line by line
-against each template in sparse TF-IDF space, and the best line at ``similar`` or more is the file's own licence. A file
+The vocabulary is the templates' words; how many files hold each is counted over all files. Every word has a positive
+weight, however common it is. Files are scored line by line against each template in sparse TF-IDF space, and the best
+line at ``similar`` or more is the file's own licence. A line's cosine to a template is at most the norm of the
+template's part that the line holds, so files and lines below ``similar`` by that bound are skipped without loss. A file
 that is little more than such lines is a licence file and speaks for its directory. A file without a licence of its own
 takes that of the nearest ancestor directory with a licence file: each distinct directory's ancestors meet the licence
 files in a join on the path, and the deepest one counts (in one directory, the highest score, then the first name).
@@ -32,7 +33,6 @@ TEMPLATES = {
     "MIT": ("Released under the MIT License.", "Permission is hereby granted, free of charge, to any person obtaining a copy of this software and associated documentation files."),
     "MPL-2.0": ("This Source Code Form is subject to the terms of the Mozilla Public License, v. 2.0.",),
 }
-COMMON = 0.1
 SIMILAR = 0.5
 FILE_SHARE = 0.5
 MOST_DEPTH = 64
@@ -45,8 +45,8 @@ def words_of(text: bytes) -> list[bytes]:
 
 
 class Templates:
-    def __init__(self, templates: dict[str, tuple[str, ...]], files_with: dict[bytes, int], files: int, common: float = COMMON) -> None:
-        self.idf = {w: math.log((1 + files) / (1 + files_with.get(w, 0))) for w in vocabulary(templates) if files_with.get(w, 0) <= common * files}
+    def __init__(self, templates: dict[str, tuple[str, ...]], files_with: dict[bytes, int], files: int) -> None:
+        self.idf = {w: 1 + math.log((1 + files) / (1 + files_with.get(w, 0))) for w in vocabulary(templates)}
         self.names, self.vectors = [], []
         for name in sorted(templates):
             for text in templates[name]:
@@ -65,6 +65,14 @@ class Templates:
         norm = math.sqrt(sum(x * x for x in found.values()))
         return {w: x / norm for w, x in found.items()} if norm else {}
 
+    def possible(self, words: set[bytes], similar: float) -> bool:
+        """Whether a line of some of the words could be ``similar`` to a template."""
+        held = [0.0] * len(self.names)
+        for w in self.known & words:
+            for i, x in self.where[w]:
+                held[i] += x * x
+        return max(held, default=0.0) >= similar * similar - 1e-9
+
     def line(self, words: list[bytes]) -> tuple[str | None, float]:
         """The licence of the nearest template; words outside the vocabulary count as absent."""
         scores = [0.0] * len(self.names)
@@ -77,17 +85,17 @@ class Templates:
 
     def file(self, text: bytes, similar: float = SIMILAR) -> tuple[str | None, float, bool]:
         """Licence, score, and whether the file holds little else."""
-        if self.known.isdisjoint(words_of(text)):
+        if not self.possible(set(words_of(text)), similar):
             return None, 0.0, False
         best, score, notice, total = None, 0.0, 0, 0
         for line in text.split(b"\n"):
             words = words_of(line)
             total += len(words)
-            if self.known.isdisjoint(words):
+            if not self.possible(set(words), similar):
                 continue
             name, found = self.line(words)
             # a long line of other words isn't a notice, however few of the vocabulary it holds
-            own = sum(w in self.every for w in words)
+            own = sum(w in self.known for w in words)
             found *= math.sqrt(own / len(words)) if words else 0.0
             if found >= similar:
                 notice += len(words)
@@ -95,10 +103,6 @@ class Templates:
                     best, score = name, found
         return best, score, bool(best) and notice >= FILE_SHARE * total
 
-    @property
-    def every(self) -> set[bytes]:
-        return self.__dict__.setdefault("_every", vocabulary(TEMPLATES))
-
 
 def vocabulary(templates: dict[str, tuple[str, ...]]) -> set[bytes]:
     return {w for texts in templates.values() for text in texts for w in words_of(text.encode())}

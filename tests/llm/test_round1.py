@@ -5,7 +5,7 @@ import random
 import corpus_pipeline as pipeline
 import numpy as np
 
-from spanjoin.llm import nearcopies
+from spanjoin.llm import licences, nearcopies
 
 
 def plain_near_copies(rows, similar=0.8):
@@ -49,3 +49,12 @@ def test_bands_and_radius_cover_the_similarity():
             a, b = np.sort(x[: common + other]), np.sort(np.r_[x[:common], x[common + other :]])
             assert (nearcopies.bands(a) == nearcopies.bands(b)).any()
             assert nearcopies.forest([a, b]) == [(0, 1)]
+
+
+def test_a_frequent_licence_is_found(spark):
+    rows = [(i, f"p/d{i}/a.py", f"x = {i}" + ("\nReleased under the MIT License.\n" if i % 5 < 2 else "\n")) for i in range(200)]
+    rows += [(900, "p/LICENSE", licences.TEMPLATES["MIT"][0]), (901, "q/LICENSE", licences.TEMPLATES["MIT"][1]), (902, "q/b.py", "y = 2")]
+    got = {x.doc_id: x for x in licences.scan(spark.createDataFrame(rows, "doc_id long, path string, text string")).collect()}
+    assert all(got[i].own_licence == ("MIT" if i % 5 < 2 else None) and got[i].licence == "MIT" for i in range(200))
+    assert all(got[i].own_licence == "MIT" and got[i].licence_file for i in (900, 901))
+    assert (got[902].licence, got[902].inherited_from, got[3].inherited_from) == ("MIT", "q", "p")
