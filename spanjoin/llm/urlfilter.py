@@ -106,7 +106,7 @@ def tokens(path: str) -> list[str]:
 
 
 class Bayes:
-    """Log odds of block against allow: the prior's, and each token bucket's."""
+    """Log odds of block against allow: the prior's, from all labelled ``rows``, and each token bucket's."""
 
     def __init__(self, counts: np.ndarray, rows: tuple[int, int]) -> None:
         self.prior = math.log((rows[1] + 1) / (rows[0] + 1)) if sum(rows) else 0.0
@@ -125,22 +125,19 @@ def fit(rows: DataFrame, sample: int = SAMPLE) -> Bayes:
     chosen = rows.where(F.pmod(F.xxhash64("id"), F.lit(1 << 20)) < share * (1 << 20)).select("words", "path", "blocked")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        counts, seen = np.zeros((2, FEATURES), np.int64), [0, 0]
+        counts = np.zeros((2, FEATURES), np.int64)
         for batch in batches:
             for words, path, blocked in zip(*(batch.column(c).to_pylist() for c in ("words", "path", "blocked")), strict=True):
-                seen[blocked] += 1
                 for x in (words or []) + tokens(path):
                     counts[int(blocked), _bucket(x)] += 1
         side, at = np.nonzero(counts)
-        yield pa.RecordBatch.from_arrays([pa.array([*side.tolist(), 0, 1], pa.int32()), pa.array([*at.tolist(), -1, -1], pa.int32()), pa.array([*counts[side, at].tolist(), *seen], pa.int64())], ["side", "at", "n"])
+        yield pa.RecordBatch.from_arrays([pa.array(side.tolist(), pa.int32()), pa.array(at.tolist(), pa.int32()), pa.array(counts[side, at].tolist(), pa.int64())], ["side", "at", "n"])
 
-    counts, seen = np.zeros((2, FEATURES), np.int64), [0, 0]
+    counts = np.zeros((2, FEATURES), np.int64)
     for x in chosen.mapInArrow(run, "side int, at int, n long").groupBy("side", "at").agg(F.sum("n").alias("n")).collect():
-        if x["at"] < 0:
-            seen[x.side] = x.n
-        else:
-            counts[x.side, x["at"]] = x.n
-    return Bayes(counts, (seen[0], seen[1]))
+        counts[x.side, x["at"]] = x.n
+    # the sample is drawn by verdict, so its ratio isn't that of the verdicts
+    return Bayes(counts, (sizes.get(False, 0), sizes.get(True, 0)))
 
 
 def judge(pages: DataFrame, rules: tuple[tuple[str, str], ...] = RULES, id_col: str = "page_id", url_col: str = "url", text_col: str = "html") -> DataFrame:

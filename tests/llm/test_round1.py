@@ -1,11 +1,12 @@
 """What the first review found: each of these failed before."""
 
+import math
 import random
 
 import corpus_pipeline as pipeline
 import numpy as np
 
-from spanjoin.llm import licences, nearcopies
+from spanjoin.llm import licences, nearcopies, urlfilter
 
 
 def plain_near_copies(rows, similar=0.8):
@@ -58,3 +59,8 @@ def test_a_frequent_licence_is_found(spark):
     assert all(got[i].own_licence == ("MIT" if i % 5 < 2 else None) and got[i].licence == "MIT" for i in range(200))
     assert all(got[i].own_licence == "MIT" and got[i].licence_file for i in (900, 901))
     assert (got[902].licence, got[902].inherited_from, got[3].inherited_from) == ("MIT", "q", "p")
+
+
+def test_prior_counts_all_labelled_rows(spark):
+    rows = spark.createDataFrame([(i, ["word"], "/a", i % 10 > 0) for i in range(2000)], "id long, words array<string>, path string, blocked boolean")
+    assert urlfilter.fit(rows).prior == urlfilter.fit(rows, sample=50).prior == math.log(1801 / 201)
