@@ -1,13 +1,13 @@
-"""Benchmark decontamination by SimHash of item-sized windows.
+"""Benchmark decontamination: item-sized windows against the items that share enough of their shingles.
 
 Words are runs of letters and digits, lower-cased. Every window of an item's length in words is a multiset of 5-word
-shingles (of all its words, if fewer); its SimHash is the sign of the shingles' summed bits, weighted by their repeats.
-Fingerprints are cut into ``radius`` + 1 blocks; two within the radius agree in at least one, so looking each block up
-finds every item within it. A candidate passes if the weighted Jaccard similarity of the shingles is ``similar`` or more.
+shingles (of all its words, if fewer).
+A window passes if the weighted Jaccard similarity of the shingles is ``similar`` or more.
 
-A window can only reach that similarity if a fixed share of its shingles occur in the benchmark, so windows below the
-share are not fingerprinted: that loses nothing. Items are taken in blocks of bounded size, and each block is broadcast;
-the documents are read once for each block and never shuffled.
+That takes a fixed share of shingles in common, so windows with fewer of the benchmark's are not looked at; and of an item
+only its rarest shingles are indexed, as many as leave too few for the share if all of them are missing. Neither loses a match. Items
+are taken in blocks of bounded size, and each block is broadcast; the documents are read once for each block and never
+shuffled.
 
 Rows: null texts and items have no words; items without words match nothing. Repeated rows are each reported. One row for
 each document and item: the most similar window, the first among equals.
@@ -15,6 +15,7 @@ each document and item: the most similar window, the first among equals.
 
 from __future__ import annotations
 
+import math
 import re
 from collections import Counter, defaultdict
 from collections.abc import Iterator
@@ -31,7 +32,6 @@ from . import common as C
 WORD = re.compile(r"[^\W_]+")
 SHINGLE = 5
 SIMILAR = 0.8
-RADIUS = 15
 #: Items of a block, and so the most that is broadcast at a time; an item beyond ITEM_BYTES is refused.
 BLOCK = 20_000
 ITEM_BYTES = 1 << 20
@@ -70,14 +70,15 @@ class Item:
     def __init__(self, item_id: int, found: np.ndarray) -> None:
         self.id = item_id
         self.shingles = Counter(found.tolist())
+        self.distinct = np.unique(found)
         self.size = len(found)
 
 
 class Benchmark:
     """One block of items, by shingle size and number of shingles."""
 
-    def __init__(self, items: list[tuple[int, str | None]], shingle: int = SHINGLE, similar: float = SIMILAR, radius: int = RADIUS) -> None:
-        self.similar, self.radius = similar, radius
+    def __init__(self, items: list[tuple[int, str | None]], shingle: int = SHINGLE, similar: float = SIMILAR) -> None:
+        self.similar = similar
         self.number: dict[str, int] = {}
         self.groups: dict[int, dict[int, list[Item]]] = defaultdict(lambda: defaultdict(list))
         known: dict[int, set[int]] = defaultdict(set)
@@ -92,26 +93,19 @@ class Benchmark:
             known[size] |= set(item.shingles)
         self.groups = {s: dict(x) for s, x in self.groups.items()}
         self.known = {s: np.array(sorted(x), np.uint64) for s, x in known.items()}
-        cuts = [64 * i // (radius + 1) for i in range(radius + 2)]
-        self.cuts = [(64 - b, (1 << (b - a)) - 1) for a, b in zip(cuts, cuts[1:], strict=False)]
-        self.index: dict[tuple[int, int], list[dict[int, list[tuple[int, Item]]]]] = {}
+        self.index: dict[tuple[int, int], dict[int, list[Item]]] = {}
         for s, by in self.groups.items():
+            held = Counter(x for own in by.values() for item in own for x in item.shingles)
             for n, own in by.items():
-                tables: list[dict] = [defaultdict(list) for _ in self.cuts]
+                table: dict[int, list[Item]] = defaultdict(list)
                 for item in own:
-                    print_ = int(simhash(bits_of(np.array(list(item.shingles.elements()), np.uint64)).sum(axis=0)[None, :])[0])
-                    for table, (shift, mask) in zip(tables, self.cuts, strict=True):
-                        table[print_ >> shift & mask].append((print_, item))
-                self.index[s, n] = [dict(x) for x in tables]
-
-    def candidates(self, size: int, n: int, print_: int) -> list[Item]:
-        """All items of that size whose fingerprint is within the radius."""
-        found: dict[int, Item] = {}
-        for table, (shift, mask) in zip(self.index[size, n], self.cuts, strict=True):
-            for other, item in table.get(print_ >> shift & mask, ()):
-                if (other ^ print_).bit_count() <= self.radius:
-                    found[item.id] = item
-        return list(found.values())
+                    left = n - math.ceil(n * similar - 1e-9) + 1
+                    for x in sorted(item.shingles, key=lambda x: (held[x], x)):
+                        if left <= 0:
+                            break
+                        table[x].append(item)
+                        left -= item.shingles[x]
+                self.index[s, n] = dict(table)
 
     def scan(self, text: str | None) -> list[tuple[int, int, int, float]]:
         """Item, first word, number of words and similarity of the best window for each item that the text holds."""
@@ -140,22 +134,24 @@ class Benchmark:
             spelled = np.fromiter((self.number.get(w) or xxhash.xxh64_intdigest(w) | 1 for w in words), np.uint64, len(words))
             hashes = shingles(spelled, size)
             for n in by:
+                width = n
                 if n > len(hashes):
                     continue
-                least = int(np.ceil(2 * n * self.similar / (1 + self.similar) - 1e-9))
-                starts = np.flatnonzero(hits[n:] - hits[:-n] >= least)
+                least = int(np.ceil((n + width) * self.similar / (1 + self.similar) - 1e-9))
+                starts = np.flatnonzero(hits[width:] - hits[:-width] >= least)
                 if not len(starts):
                     continue
-                lo = int(starts[0])
-                sums = np.concatenate([np.zeros((1, 64), np.int32), np.cumsum(bits_of(hashes[lo : int(starts[-1]) + n]), axis=0, dtype=np.int32)])
-                prints = simhash(sums[starts - lo + n] - sums[starts - lo])
-                for start, print_ in zip(starts.tolist(), prints.tolist(), strict=True):
-                    for item in self.candidates(size, n, print_):
-                        window = Counter(hashes[start : start + n].tolist())
+                lo, hi = int(starts[0]), int(starts[-1]) + width
+                part, table = hashes[lo:hi], self.index[size, n]
+                near = {id(item): item for x in set(part[np.diff(hits[lo : hi + 1]) > 0].tolist()) for item in table.get(x, ())}
+                for item in near.values():
+                    inside = np.concatenate([[0], np.cumsum(np.isin(part, item.distinct))])
+                    for start in starts[inside[starts - lo + width] - inside[starts - lo] >= least].tolist():
+                        window = Counter(hashes[start : start + width].tolist())
                         common = sum((window & item.shingles).values())
-                        alike = common / (2 * n - common)
+                        alike = common / (n + width - common)
                         if alike >= self.similar and (item.id not in best or alike > best[item.id][3] or alike == best[item.id][3] and start < best[item.id][1]):
-                            best[item.id] = (item.id, start, n + size - 1, alike)
+                            best[item.id] = (item.id, start, width + size - 1, alike)
         return [best[k] for k in sorted(best)]
 
 

@@ -6,7 +6,7 @@ import random
 import corpus_pipeline as pipeline
 import numpy as np
 
-from spanjoin.llm import licences, nearcopies, urlfilter
+from spanjoin.llm import decontam, licences, nearcopies, urlfilter
 
 
 def plain_near_copies(rows, similar=0.8):
@@ -64,3 +64,13 @@ def test_a_frequent_licence_is_found(spark):
 def test_prior_counts_all_labelled_rows(spark):
     rows = spark.createDataFrame([(i, ["word"], "/a", i % 10 > 0) for i in range(2000)], "id long, words array<string>, path string, blocked boolean")
     assert urlfilter.fit(rows).prior == urlfilter.fit(rows, sample=50).prior == math.log(1801 / 201)
+
+
+def test_no_similar_window_is_missed():
+    rng, missed = random.Random(5), 0
+    for k in range(2000):
+        words = [f"w{rng.randrange(10**6)}" for _ in range(49)]
+        leaked = [*words[:24], "changed", *words[25:]]
+        found = decontam.Benchmark([(k, " ".join(words))]).scan(" ".join(["before", *leaked, "after"]))
+        missed += [x[:3] for x in found] != [(k, 1, 49)] or found[0][3] != 0.8
+    assert missed == 0
