@@ -1,7 +1,7 @@
 """Benchmark decontamination: item-sized windows against the items that share enough of their shingles.
 
 Words are runs of letters and digits, lower-cased. Every window of an item's length in words is a multiset of 5-word
-shingles (of all its words, if fewer).
+shingles (of all its words, if fewer); a text shorter than the item is one window, if it is long enough to be similar.
 A window passes if the weighted Jaccard similarity of the shingles is ``similar`` or more.
 
 That takes a fixed share of shingles in common, so windows with fewer of the benchmark's are not looked at; and of an item
@@ -134,8 +134,8 @@ class Benchmark:
             spelled = np.fromiter((self.number.get(w) or xxhash.xxh64_intdigest(w) | 1 for w in words), np.uint64, len(words))
             hashes = shingles(spelled, size)
             for n in by:
-                width = n
-                if n > len(hashes):
+                width = min(n, len(hashes))
+                if width < n * self.similar - 1e-9:
                     continue
                 least = int(np.ceil((n + width) * self.similar / (1 + self.similar) - 1e-9))
                 starts = np.flatnonzero(hits[width:] - hits[:-width] >= least)

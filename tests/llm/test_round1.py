@@ -74,3 +74,10 @@ def test_no_similar_window_is_missed():
         found = decontam.Benchmark([(k, " ".join(words))]).scan(" ".join(["before", *leaked, "after"]))
         missed += [x[:3] for x in found] != [(k, 1, 49)] or found[0][3] != 0.8
     assert missed == 0
+
+
+def test_text_shorter_than_the_item():
+    words = [f"w{i}" for i in range(40)]
+    held = decontam.Benchmark([(7, " ".join(words))])
+    assert held.scan(" ".join(words[:38])) == [(7, 0, 38, 34 / 36)]
+    assert held.scan(" ".join(words[:33])) == [(7, 0, 33, 29 / 36)] and not held.scan(" ".join(words[:32]))
