@@ -12,7 +12,7 @@ from .operators import certainty, cost, grouping, metrics, refine, spans, stats
 from .operators import relational
 from .plans import join, sqlapi, store, tiles
 from .streaming import activity
-from .workloads import SMALL, W1_9, W1_10, W1_11, W2_HI, Workload, z_sql
+from .workloads import SMALL, W1_8, W1_9, W1_10, W1_11, W2_HI, Workload, z_sql
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
 ORACLES: dict[str, str] = {}
@@ -130,6 +130,17 @@ for key in ("w1", "w2", "w3", "w4", "w5"):
         QUERIES[f"m21_join_{label}_{key}"] = lambda spark, d, w=w, how=how: join.intersect_join(*both(w, spark, d), checked=True, **how)
         ORACLES[f"m21_join_{label}_{key}"] = f"WITH {cells_sql(w)} {PAIRS_SQL}"
 
+# Whole tables: all lines at four resolutions, and the fine market.
+for key, w in {"w1_8": W1_8, "w1_9": W1_9, "w1_10": W1_10, "w1_11": W1_11, "w2_hi": W2_HI}.items():
+    QUERIES[f"m03_coalesce_all_{key}"] = lambda spark, d, w=w: spans.coalesce(w.cells(spark, d))
+    ORACLES[f"m03_coalesce_all_{key}"] = f"WITH {spans_sql(w)} SELECT cls, id, lo, hi FROM spans"
+    QUERIES[f"b01_gap256_all_{key}"] = lambda spark, d, w=w: rounded(heads_of(w.cells(spark, d), "gap256"), "density")
+    ORACLES[f"b01_gap256_all_{key}"] = f"WITH {heads_sql(w, CUTS['gap256'])} SELECT {HEAD_OUT} FROM heads"
+    QUERIES[f"m14_cost_group_gaplz_all_{key}"] = lambda spark, d, w=w: rounded(heads_of(w.cells(spark, d), "cost"), "density")
+    for label, how in {"gap_raw": {"grouper": "gap", "max_gap": 256, "packer": "raw"}, "cost_gaplz": {}}.items():
+        QUERIES[f"m21_join_{label}_all_{key}"] = lambda spark, d, w=w, how=how: join.intersect_join(*both(w, spark, d), checked=True, **how)
+        ORACLES[f"m21_join_{label}_all_{key}"] = f"WITH {cells_sql(w)} {PAIRS_SQL}"
+
 W2, W3 = SMALL["w2"], SMALL["w3"]
 for label, how in {
     "no_certainty": {"certainty": False}, "no_density_order": {"order_by_density": False}, "nested_loop": {"strategy": "nested_loop"}, "broadcast": {"strategy": "broadcast"},

@@ -126,7 +126,8 @@ def _shingles() -> Workload:
     return Workload("shingles", 1, 24, cells, of("documents", "doc_id", 0) + " UNION ALL " + of("benchmark", "item_id", 1))
 
 
-W1, W1_9, W1_10, W1_11 = _supply(8, 2, "R"), _supply(9, 2, None), _supply(10, 4, None), _supply(11, 4, None)
+#: W1 holds the lines with return flag R, about a third; the others hold the whole table.
+W1, W1_8, W1_9, W1_10, W1_11 = _supply(8, 2, "R"), _supply(8, 2, None), _supply(9, 2, None), _supply(10, 4, None), _supply(11, 4, None)
 W2, W2_HI = _market(False), _market(True)
 W3, W4, W5 = _embed(), _activity(), _shingles()
 SMALL = {"w1": W1, "w2": W2, "w3": W3, "w4": W4, "w5": W5}
