@@ -3,7 +3,8 @@
 Tier one is a minimal perfect hash over the vocabulary: displacements by bucket, one slot for each token and the token's
 bytes in it, so that a pre-token that is a token itself costs one probe. Tier two takes the other pre-tokens: a linked
 list over their bytes, and a heap of the pairs that may merge, lowest rank first and leftmost among equals. Both are
-built once from the rank file, whose size bounds what is broadcast.
+built once from the rank file, whose size bounds what is broadcast. A batch of texts is parted ahead of its blanks, where
+no pre-token reaches over, so that both tiers see each distinct word once; texts with tangled white space go whole.
 
 Rows: a null text counts as empty and gives no ids. Columns of the input beside id and text pass only where asked for.
 """
@@ -13,13 +14,15 @@ from __future__ import annotations
 import base64
 import gc
 import hashlib
-from collections.abc import Iterator
+from collections.abc import Iterable, Iterator
+from functools import cache
 from heapq import heapify, heappop, heappush
 from itertools import chain
 
 import numpy as np
 from spanjoin import _tokenizer_assets
 import pyarrow as pa
+import pyarrow.compute as pc
 import regex
 import xxhash
 from pyspark.sql import DataFrame
@@ -29,8 +32,9 @@ from pyspark.sql import types as T
 from . import common as C
 
 MASK = (1 << 64) - 1
-#: A worker keeps so many pre-tokens' ids between texts; beyond it forgets and works them out again.
-REMEMBERED = 300_000
+#: A worker keeps so many words shorter than LONG, and as many older ones; what it forgets it works out again.
+REMEMBERED = 150_000
+LONG = 64
 
 
 def _slot(h: int, d: int, n: int) -> int:
@@ -90,7 +94,13 @@ class Vocabulary:
         self.hash = PerfectHash([self.token[r] for r in order])
         self.rank = order
         self.byte = [ranks[bytes([b])] for b in range(256)]
-        self.merge = {ranks[t[:i]] << 32 | ranks[t[i:]]: r for t, r in ranks.items() for i in range(1, len(t)) if t[:i] in ranks and t[i:] in ranks}
+        pairs = {(ranks[t[:i]], ranks[t[i:]]): r for t, r in ranks.items() for i in range(1, len(t)) if t[:i] in ranks and t[i:] in ranks}
+        #: rank by left id, then by right id
+        self.merge: list[dict[int, int]] = [{} for _ in range(max(order) + 1)]
+        for (left, right), r in pairs.items():
+            self.merge[left][right] = r
+        #: of two bytes, 0 if they make no token
+        self.first = [[ranks.get(bytes((a, b)), 0) for b in range(256)] for a in range(256)]
 
     @staticmethod
     def read(path: str, pattern: str = _tokenizer_assets.PATTERN) -> Vocabulary:
@@ -102,60 +112,124 @@ class Vocabulary:
         return -1 if i < 0 else self.rank[i]
 
     def merged(self, piece: bytes) -> list[int]:
-        """Merge bytes to tokens, lowest rank first."""
-        ids = [self.byte[b] for b in piece]
-        n, merge = len(ids), self.merge.get
-        after, before = list(range(1, n + 1)), list(range(-1, n - 1))
-        heap = [r << 32 | i for i in range(n - 1) if (r := merge(ids[i] << 32 | ids[i + 1])) is not None]
+        """Merge bytes to tokens, lowest rank first. A heap entry is a rank with a place below it; outdated ones are passed over."""
+        ids, merge, first = [self.byte[b] for b in piece], self.merge, self.first
+        n = len(ids)
+        shift = n.bit_length()
+        mask = (1 << shift) - 1
+        heap = [r << shift | i for i, (a, b) in enumerate(zip(piece, piece[1:], strict=False)) if (r := first[a][b])]
+        if not heap:
+            return ids
+        after, before = [*range(1, n + 1)], [*range(-1, n - 1)]
         heapify(heap)
+        ids.append(-1)  # stands behind the last byte and merges with nothing
         while heap:
             top = heappop(heap)
-            i = top & 0xFFFFFFFF
-            if ids[i] < 0 or (j := after[i]) >= n or merge(ids[i] << 32 | ids[j]) != (rank := top >> 32):
+            i, rank = top & mask, top >> shift
+            left, j = ids[i], after[i]
+            if left < 0 or merge[left].get(ids[j]) != rank:
                 continue
             ids[i], ids[j] = rank, -1
             after[i] = k = after[j]
             if k < n:
                 before[k] = i
-                if (r := merge(rank << 32 | ids[k])) is not None:
-                    heappush(heap, r << 32 | i)
-            if (h := before[i]) >= 0 and (r := merge(ids[h] << 32 | rank)) is not None:
-                heappush(heap, r << 32 | h)
+                if r := merge[rank].get(ids[k]):
+                    heappush(heap, r << shift | i)
+            if (h := before[i]) >= 0 and (r := merge[ids[h]].get(rank)):
+                heappush(heap, r << shift | h)
         return [x for x in ids if x >= 0]
 
 
-class _Known(dict):
-    """Ids of pre-tokens met before; a miss goes through both tiers."""
+@cache
+def _blanks() -> str:
+    return "".join(f"\\x{{{c:X}}}" for c in range(0x110000) if chr(c).isspace())
 
-    def __init__(self, vocabulary: Vocabulary) -> None:
-        super().__init__()
-        self.v = vocabulary
 
-    def __missing__(self, piece: str) -> tuple[int, ...]:
-        raw = piece.encode()
-        one = self.v.whole(raw)
-        found = (one,) if one >= 0 else tuple(self.v.merged(raw))
-        if len(piece) < 64:
-            self[piece] = found
-        return found
+def tangled(texts: pa.Array) -> np.ndarray:
+    """Texts in which a blank (U+0020) has white space, or an end, on its right and white space on its left.
+
+    Elsewhere no pre-token of ``_tokenizer_assets.PATTERN`` reaches over the place ahead of a blank.
+    """
+    return pc.match_substring_regex(texts, f"[{_blanks()}] (?:[{_blanks()}]|\\z)").to_numpy(zero_copy_only=False)
 
 
 class Coder:
-    """Encodes and decodes in one worker, remembering the ids of pre-tokens it has met."""
+    """Encodes and decodes in one worker, remembering the ids of what it has met: pre-tokens, and words of several of them."""
 
     def __init__(self, vocabulary: Vocabulary) -> None:
         self.v = vocabulary
         self.split = regex.compile(vocabulary.pattern).findall
-        self.known = _Known(vocabulary)
+        self.known_pattern = vocabulary.pattern == _tokenizer_assets.PATTERN
+        self.words: dict[str, tuple[int, ...]] = {}
+        self.older: dict[str, tuple[int, ...]] = {}
+        tokens = [vocabulary.token.get(i, b"") for i in range(max(vocabulary.token) + 1)]
+        self.bytes, self.decimal = pa.array(tokens, pa.large_binary()), pa.array([b"%d," % i for i in range(len(tokens))], pa.large_binary())
 
     def encode(self, text: str) -> list[int]:
-        if len(self.known) > REMEMBERED:
-            self.known.clear()
-        return list(chain.from_iterable(map(self.known.__getitem__, self.split(text))))
+        known = self.words.get
+        return [i for x in self.split(text) for i in known(x) or self.word(x)]
 
-    def decode(self, ids: list[int]) -> bytes:
+    def decode(self, ids: Iterable[int]) -> bytes:
         return b"".join(map(self.v.token.__getitem__, ids))
 
+    def word(self, text: str) -> tuple[int, ...]:
+        """Ids of a run of pre-tokens that isn't among the newer words."""
+        found = self.older.get(text)
+        if found is None:
+            # letters alone, with a blank ahead or not, are one pre-token
+            if self.known_pattern and text[text[:1] == " " :].isalpha() or len(parts := self.split(text)) == 1:
+                raw = text.encode()
+                one = self.v.whole(raw)
+                found = (one,) if one >= 0 else tuple(self.v.merged(raw))
+            else:
+                known = self.words.get
+                found = tuple([i for x in parts for i in known(x) or self.word(x)])
+        if len(text) < LONG:
+            if len(self.words) >= REMEMBERED:
+                self.words, self.older = {}, self.words
+            self.words[text] = found
+        return found
+
+    def batch(self, texts: pa.Array) -> Encoded:
+        """Texts are parted ahead of each blank, their distinct words encoded once, and the ids put in their places."""
+        whole = tangled(texts) if self.known_pattern else np.ones(len(texts), bool)
+        split = pc.split_pattern(pc.if_else(pa.array(whole), pa.scalar("", texts.type), texts), " ")
+        starts = split.offsets.to_numpy()[:-1].astype(np.int64)
+        met = split.flatten().dictionary_encode()
+        index = met.indices.to_numpy().astype(np.int64)
+        first = split.flatten().take(pa.array(starts)).to_pylist()  # no blank ahead of these
+        for i in np.flatnonzero(whole).tolist():
+            first[i] = texts[i].as_py()
+        index[starts] = len(met.dictionary) + np.arange(len(texts))
+        words = [self.words.get(x) or self.word(x) for x in [*(" " + x for x in met.dictionary.to_pylist()), *first]]
+        sizes = np.fromiter(map(len, words), np.int64, len(words))
+        each = pa.LargeListArray.from_arrays(pa.array(np.append(0, np.cumsum(sizes))), pa.array(np.fromiter(chain.from_iterable(words), np.int32, int(sizes.sum()))))
+        counts = np.add.reduceat(sizes[index], starts) if len(starts) else np.zeros(0, np.int64)
+        return Encoded(self, counts, each.take(pa.array(index)).flatten())
+
+
+class Encoded:
+    """The ids of a batch of texts, one after another."""
+
+    def __init__(self, coder: Coder, counts: np.ndarray, ids: pa.Array) -> None:
+        self.coder, self.counts, self.ids = coder, counts, ids
+        self.ends = np.append(0, np.cumsum(counts))
+
+    def _joined(self, spelled: pa.Array) -> list[bytes]:
+        lists = pa.LargeListArray.from_arrays(pa.array(self.ends), spelled.take(self.ids))
+        return pc.binary_join(lists, pa.scalar(b"", pa.large_binary())).to_pylist()
+
+    def column(self, name: str) -> pa.Array:
+        """One of ``OUTPUTS``. Bytes are decoded from the ids."""
+        if name == "n_tokens":
+            return pa.array(self.counts)
+        if name == "ids":
+            return pa.ListArray.from_arrays(pa.array(self.ends.astype(np.int32)), self.ids)
+        if name == "ids_sha256":
+            return pa.array([hashlib.sha256(x[:-1]).hexdigest() for x in self._joined(self.coder.decimal)], pa.string())
+        decoded = self._joined(self.coder.bytes)
+        return pa.array(decoded, pa.binary()) if name == "decoded" else pa.array([hashlib.sha256(x).hexdigest() for x in decoded], pa.string())
+
 
 OUTPUTS = {
     "n_tokens": T.LongType(),
@@ -167,52 +241,38 @@ OUTPUTS = {
 
 
 def encode(docs: DataFrame, path: str, keep: list[str], outputs: list[str], text_col: str = "text", pattern: str = _tokenizer_assets.PATTERN) -> DataFrame:
-    """The columns ``keep`` of ``docs`` and those of ``OUTPUTS`` that ``outputs`` names."""
-    spark = docs.sparkSession
-    shared = spark.sparkContext.broadcast(Vocabulary.read(path, pattern))
-    rows = docs.select(F.col(text_col).alias("__text"), *keep)
+    """The columns ``keep`` of ``docs`` and those of ``OUTPUTS`` that ``outputs`` names; an output replaces a column of its name."""
+    keep = [k for k in keep if k not in outputs]
+    shared = docs.sparkSession.sparkContext.broadcast(Vocabulary.read(path, pattern))
+    rows = docs.select(C.col(text_col).alias("text"), *[C.col(k).alias(f"k{i}") for i, k in enumerate(keep)])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         coder = Coder(shared.value)
         gc.freeze()  # the tables and what is remembered hold no cycles; collecting over them took half of the time
         gc.disable()
-        for batch in C.slices(batches, "__text", 4 << 20):
-            out: dict[str, list] = {k: [] for k in outputs}
-            for text in C.texts(batch, "__text"):
-                ids = coder.encode(text)
-                decoded = coder.decode(ids) if {"decoded", "decoded_sha256"} & set(outputs) else b""
-                for k in outputs:
-                    if k == "n_tokens":
-                        out[k].append(len(ids))
-                    elif k == "ids":
-                        out[k].append(np.array(ids, np.int32))
-                    elif k == "decoded":
-                        out[k].append(decoded)
-                    elif k == "ids_sha256":
-                        out[k].append(hashlib.sha256(",".join(map(str, ids)).encode()).hexdigest())
-                    else:
-                        out[k].append(hashlib.sha256(decoded).hexdigest())
-            made = [pa.array(out[k], {"n_tokens": pa.int64(), "ids": pa.list_(pa.int32()), "decoded": pa.binary()}.get(k, pa.string())) for k in outputs]
-            yield pa.RecordBatch.from_arrays([*[batch.column(k) for k in keep], *made], [*keep, *outputs])
+        for batch in C.slices(batches, most_bytes=4 << 20, most_rows=4096):
+            found = coder.batch(pc.fill_null(batch.column("text"), ""))
+            yield pa.RecordBatch.from_arrays([*batch.columns[1:], *[found.column(k) for k in outputs]], [*keep, *outputs])
         gc.enable()
         gc.unfreeze()
 
-    fields = [rows.schema[k] for k in keep] + [T.StructField(k, OUTPUTS[k]) for k in outputs]
-    return rows.mapInArrow(run, T.StructType(fields))
+    fields = [T.StructField(k, docs.schema[k].dataType) for k in keep] + [T.StructField(k, OUTPUTS[k]) for k in outputs]
+    return C.map_arrow(rows, run, T.StructType(fields))
 
 
 def decode(rows: DataFrame, path: str, ids_col: str = "ids", out_col: str = "decoded", pattern: str = _tokenizer_assets.PATTERN) -> DataFrame:
     """``rows`` with the bytes that their ids stand for; a null list gives null."""
     shared = rows.sparkSession.sparkContext.broadcast(Vocabulary.read(path, pattern))
     columns = [c for c in rows.columns if c != out_col]
+    ids_at = rows.columns.index(ids_col)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         coder = Coder(shared.value)
         for batch in batches:
-            made = [None if x is None else coder.decode(x) for x in batch.column(ids_col).to_pylist()]
+            made = [None if x is None else coder.decode(x) for x in batch.column(ids_at).to_pylist()]
             yield pa.RecordBatch.from_arrays([*[batch.column(c) for c in columns], pa.array(made, pa.binary())], [*columns, out_col])
 
-    return rows.mapInArrow(run, T.StructType([*[rows.schema[c] for c in columns], T.StructField(out_col, T.BinaryType())]))
+    return C.map_arrow(rows, run, T.StructType([*[rows.schema[c] for c in columns], T.StructField(out_col, T.BinaryType())]))
 
 
 def op4_byte_bpe(spark, sf_dir: str) -> DataFrame:

@@ -2,28 +2,40 @@
 
 from __future__ import annotations
 
+import atexit
 import re
 import tempfile
 import uuid
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
 import pyarrow as pa
 import pyarrow.compute
-from pyspark.sql import DataFrame, SparkSession
+from pyspark import StorageLevel
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.types import StructType
 
 WORDS = re.compile(rb"[^\x20\x09-\x0D]+")
+#: Bytes of an Arrow batch on its way to a Python worker.
+BATCH_BYTES = 8 << 20
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+def col(name: str) -> Column:
+    """The column of that very name, dots and all."""
+    return F.col("`" + name.replace("`", "``") + "`")
+
+
 def shared_folder(spark: SparkSession) -> str:
-    """The folder that driver and executors share: ``spark.checkpoint.dir``, and one of our own only if that is unset."""
+    """The folder that driver and executors share: ``spark.checkpoint.dir``. One of our own only in local mode, if that is unset."""
     sc = spark.sparkContext
     found = sc.getConf().get("spark.checkpoint.dir") or spark.conf.get("spark.checkpoint.dir", None) or sc.getCheckpointDir()
     if not found:
+        if not sc.master.startswith("local") or sc.master.startswith("local-cluster"):
+            raise ValueError("spark.checkpoint.dir must name a folder that the driver and all executors share")
         sc.setCheckpointDir(f"file://{tempfile.mkdtemp(prefix='spanjoin-')}")
         found = sc.getCheckpointDir()
     return found.rstrip("/")
@@ -33,23 +45,66 @@ def fresh_path(spark: SparkSession, label: str) -> str:
     return f"{shared_folder(spark)}/{label}-{uuid.uuid4().hex}"
 
 
-def materialise(df: DataFrame, label: str) -> tuple[DataFrame, str]:
-    """Write to the shared folder and read back: lineage ends there, and any executor can read it after a loss."""
-    path = fresh_path(df.sparkSession, label)
-    df.write.option("compression", "zstd").parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path), path
+def written(df: DataFrame, label: str, files: int | None = None) -> tuple[DataFrame, str]:
+    """Write to the shared folder and read back: lineage ends there, and any executor can read it after a loss.
 
+    ``files``: as many at most, for tables known to be small. What isn't discarded before is deleted when Python ends.
+    """
+    spark, path = df.sparkSession, fresh_path(df.sparkSession, label)
+    (df if files is None else df.coalesce(files)).write.option("compression", "zstd").parquet(path)
+    _paths[path] = spark
+    return spark.read.schema(df.schema).parquet(path), path
 
-def discard(spark: SparkSession, *paths: str) -> None:
-    jvm = spark.sparkContext._jvm
-    for path in paths:
-        where = jvm.org.apache.hadoop.fs.Path(path)
-        where.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(where, True)
 
+def materialise(df: DataFrame, label: str) -> tuple[DataFrame, DataFrame]:
+    """Compute once and keep on the executors' disks. Lineage goes on, so what a lost executor held is computed again.
+
+    The second value is for ``discard``; ``release`` frees all that is left. Freeing early costs time but no result.
+    """
+    held = df.persist(StorageLevel.DISK_ONLY)
+    held.count()
+    _held.append(held)
+    return held, held
 
-def release_shuffles(spark: SparkSession) -> None:
-    """Let the context cleaner drop shuffle files of plans that nothing refers to any more."""
-    spark.sparkContext._jvm.System.gc()
+
+_held: list[DataFrame] = []
+_paths: dict[str, SparkSession] = {}
+
+
+def discard(spark: SparkSession, *used: str | DataFrame) -> None:
+    """Free what ``materialise`` or ``written`` made."""
+    jvm = spark.sparkContext._jvm
+    for x in used:
+        if isinstance(x, DataFrame):
+            x.unpersist()
+            _held[:] = [y for y in _held if y is not x]
+        else:
+            where = jvm.org.apache.hadoop.fs.Path(x)
+            where.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(where, True)
+            _paths.pop(x, None)
+
+
+def release(spark: SparkSession) -> None:
+    """Free all that operators have kept; DataFrames in use compute it again."""
+    while _held:
+        _held.pop().unpersist()
+
+
+@atexit.register
+def _delete_paths() -> None:
+    for path, spark in list(_paths.items()):
+        try:
+            discard(spark, path)
+        except Exception:  # the session may be gone, and its folder with it
+            return
+
+
+def map_arrow(df: DataFrame, run: Callable, schema: StructType | str) -> DataFrame:
+    """``mapInArrow`` with batches of bounded bytes, whatever the length of the texts; a single row may be longer."""
+    spark, name = df.sparkSession, "spark.sql.execution.arrow.maxBytesPerBatch"
+    if int(spark.conf.get(name).rstrip("b")) > BATCH_BYTES:
+        spark.conf.set(name, BATCH_BYTES)
+    return df.mapInArrow(run, schema)
 
 
 def partitions(spark: SparkSession) -> int:

@@ -185,7 +185,7 @@ def matches(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id", text_
                 kinds = (pa.int64(), pa.int32(), pa.int32(), pa.float64())
                 yield pa.RecordBatch.from_arrays([batch.column("id").take(take), *[pa.array(list(x), k) for x, k in zip(cols, kinds, strict=True)]], schema.names)
 
-        part = rows.mapInArrow(run, schema)
+        part = C.map_arrow(rows, run, schema)
         out = part if out is None else out.unionByName(part)
     return out.withColumnRenamed("id", id_col)
 
@@ -199,7 +199,7 @@ def clean(docs: DataFrame, benchmark: DataFrame, text_col: str = "text", item_co
             for batch in C.slices(batches, text_col):
                 yield batch.filter(pa.array([not held.scan(x) for x in batch.column(text_col).to_pylist()], pa.bool_()))
 
-        docs = docs.mapInArrow(run, docs.schema)
+        docs = C.map_arrow(docs, run, docs.schema)
     return docs
 
 

@@ -237,7 +237,7 @@ def compare_versions(docs: DataFrame, id_col: str = "doc_id", text_col: str = "t
             held = held[-1:]
 
     fields = [T.StructField(id_col, T.LongType()), T.StructField("n_chars", T.LongType()), *[T.StructField(c, T.StringType()) for c in names[2:5]], *[T.StructField(c, T.DoubleType()) for c in names[5:]]]
-    return rows.withColumn("id", F.col("id").cast("long")).mapInArrow(run, T.StructType(fields))
+    return C.map_arrow(rows.withColumn("id", F.col("id").cast("long")), run, T.StructType(fields))
 
 
 def op7_iblt_fingerprint(spark, sf_dir: str) -> DataFrame:

@@ -129,7 +129,7 @@ def fit(rows: DataFrame, id_col: str = "doc_id", text_col: str = "text", label_c
             at = np.flatnonzero(counts)
             yield pa.RecordBatch.from_arrays([pa.array([label] * len(at)), pa.array(at.astype(np.int32)), pa.array(counts[at].astype(np.int64))], ["label", "bucket", "n"])
 
-    found = chosen.mapInArrow(run, "label string, bucket int, n long").groupBy("label", "bucket").agg(F.sum("n").alias("n"))
+    found = C.map_arrow(chosen, run, "label string, bucket int, n long").groupBy("label", "bucket").agg(F.sum("n").alias("n"))
     labels = sorted(sizes)
     counts = np.zeros((len(labels), BUCKETS))
     place = {x: i for i, x in enumerate(labels)}
@@ -151,7 +151,7 @@ def predict(docs: DataFrame, model: Model, keep: list[str], text_col: str = "tex
             yield pa.RecordBatch.from_arrays([*[batch.column(k) for k in keep], *made], [*keep, "lang_pred", "score", "mixture"])
 
     made = [T.StructField("lang_pred", T.StringType()), T.StructField("score", T.DoubleType()), T.StructField("mixture", T.MapType(T.StringType(), T.DoubleType()))]
-    return rows.mapInArrow(run, T.StructType([*[rows.schema[k] for k in keep], *made]))
+    return C.map_arrow(rows, run, T.StructType([*[rows.schema[k] for k in keep], *made]))
 
 
 def held_out(id_col: str = "doc_id"):

@@ -119,7 +119,7 @@ def _statistics(files: DataFrame, templates: dict[str, tuple[str, ...]]) -> tupl
                 n += 1
         yield pa.RecordBatch.from_arrays([pa.array(["", *[w.decode() for w in counts]]), pa.array([n, *counts.values()], pa.int64())], ["word", "n"])
 
-    found = {x.word: x.n for x in files.select("text").mapInArrow(run, "word string, n long").groupBy("word").agg(F.sum("n").alias("n")).collect()}
+    found = {x.word: x.n for x in C.map_arrow(files.select("text"), run, "word string, n long").groupBy("word").agg(F.sum("n").alias("n")).collect()}
     return {k.encode(): n for k, n in found.items() if k}, found.get("", 0)
 
 
@@ -136,7 +136,7 @@ def scan(files: DataFrame, id_col: str = "doc_id", path_col: str = "path", text_
             yield pa.RecordBatch.from_arrays([batch.column("id"), batch.column("path"), *cols], ["id", "path", "own_licence", "score", "licence_file"])
 
     kind = rows.schema["id"].dataType.simpleString()
-    own, _ = C.materialise(rows.mapInArrow(run, f"id {kind}, path string, own_licence string, score double, licence_file boolean"), "licences")
+    own, _ = C.materialise(C.map_arrow(rows, run, f"id {kind}, path string, own_licence string, score double, licence_file boolean"), "licences")
     own = own.withColumn("dir", F.regexp_extract("path", r"^(.*)/[^/]*$", 1))
     speaks = own.where("licence_file").groupBy("dir").agg(F.min(F.struct((-F.col("score")).alias("s"), F.col("own_licence").alias("name"))).alias("best")).select(F.col("dir").alias("above"), F.col("best.name").alias("given"))
     dirs = own.select("dir").distinct()

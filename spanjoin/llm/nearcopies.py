@@ -65,7 +65,7 @@ def sketches(rows: DataFrame) -> DataFrame:
             held = pa.ListArray.from_arrays(pa.array(np.arange(0, len(flat) + 1, BANDS, dtype=np.int32)), pa.array(flat))
             yield pa.RecordBatch.from_arrays([batch.column("id"), pa.array([k for _, k in made], pa.binary()), held], ["id", "key", "bands"])
 
-    return rows.mapInArrow(run, f"id {rows.schema['id'].dataType.simpleString()}, key binary, bands array<long>")
+    return C.map_arrow(rows, run, f"id {rows.schema['id'].dataType.simpleString()}, key binary, bands array<long>")
 
 
 def stars(dealt: DataFrame) -> DataFrame:
@@ -91,7 +91,7 @@ def stars(dealt: DataFrame) -> DataFrame:
             if not goes_on or first[-1] > 0:
                 last, hub = shard[-1], key[int(first[-1])].as_py()
 
-    return dealt.mapInArrow(run, "a binary, b binary")
+    return C.map_arrow(dealt, run, "a binary, b binary")
 
 
 def similarity(a: np.ndarray, b: np.ndarray) -> float:
@@ -137,7 +137,7 @@ def verified(members: DataFrame, similar: float = SIMILAR) -> DataFrame:
         if len(held) > 1:
             yield links(held)
 
-    return members.mapInArrow(run, "a binary, b binary")
+    return C.map_arrow(members, run, "a binary, b binary")
 
 
 def dedup(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", similar: float = SIMILAR) -> DataFrame:

@@ -135,7 +135,7 @@ def pack(docs: DataFrame, encoder: Callable[[], Callable[[str], list[int]]], id_
         if pieces:
             yield from packed(pieces, first)
 
-    return rows.mapInArrow(run, SCHEMA)
+    return C.map_arrow(rows, run, SCHEMA)
 
 
 def unpack(packed: DataFrame, dtype: str = "<u2") -> DataFrame:
@@ -151,7 +151,7 @@ def unpack(packed: DataFrame, dtype: str = "<u2") -> DataFrame:
                         col.append(x)
             yield pa.RecordBatch.from_arrays([pa.array(out[0], pa.int64()), pa.array(out[1], pa.int64()), pa.array(out[2], pa.list_(pa.int32()))], ["doc_id", "start", "ids"])
 
-    return packed.mapInArrow(run, "doc_id long, start long, ids array<int>")
+    return C.map_arrow(packed, run, "doc_id long, start long, ids array<int>")
 
 
 def write_packed(packed: DataFrame, path: str) -> None:

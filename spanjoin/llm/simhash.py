@@ -59,7 +59,7 @@ def fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
             yield pa.RecordBatch.from_arrays([batch.column("id"), pa.array(np.frombuffer(found, ">i8").astype(np.int64))], ["id", "fp"])
 
     schema = T.StructType([rows.schema["id"], T.StructField("fp", T.LongType())])
-    return rows.mapInArrow(run, schema)
+    return C.map_arrow(rows, run, schema)
 
 
 class BKTree:
@@ -171,7 +171,7 @@ def links(fps: DataFrame, radius: int = 2, shard_bound: int = 4096) -> DataFrame
         if len(held) > 1 and (found := forest(held, radius)):
             yield _edges(found)
 
-    return dealt.mapInArrow(run, "a long, b long")
+    return C.map_arrow(dealt, run, "a long, b long")
 
 
 def _edges(found: list[tuple[int, int]]) -> pa.RecordBatch:

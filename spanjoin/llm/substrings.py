@@ -132,7 +132,7 @@ def occurrences(rows: DataFrame, window: int = WINDOW, k: int = K) -> DataFrame:
                 keyed = pa.array([p[0] for p in parts], pa.binary()).take(pa.array(owner))
                 yield pa.RecordBatch.from_arrays([keyed, *map(pa.array, cols[:3]), pa.array(packed)], ["key", "node", "way_in", "way_out", "at"])
 
-    return rows.mapInArrow(run, "key binary, node long, way_in long, way_out long, at long")
+    return C.map_arrow(rows, run, "key binary, node long, way_in long, way_out long, at long")
 
 
 def _windows(rows: DataFrame, window: int) -> DataFrame:
@@ -160,7 +160,7 @@ def _windows(rows: DataFrame, window: int) -> DataFrame:
                 at = pa.array(np.concatenate([p[1] for p in parts]).astype(np.int32), mask=~back)
                 yield pa.RecordBatch.from_arrays([*[pa.array(np.concatenate([p[j] for p in parts]).view(np.int64)) for j in (3, 4)], keyed, at], ["h1", "h2", "key", "at"])
 
-    return rows.mapInArrow(run, "h1 long, h2 long, key binary, at int")
+    return C.map_arrow(rows, run, "h1 long, h2 long, key binary, at int")
 
 
 def repeated(rows: DataFrame, window: int = WINDOW, k: int = K) -> tuple[DataFrame, list[str]]:
@@ -168,12 +168,11 @@ def repeated(rows: DataFrame, window: int = WINDOW, k: int = K) -> tuple[DataFra
     spark = rows.sparkSession
     if not k < window <= k + 128:
         raise ValueError("a window must be longer than a k-mer, by 128 words at most")
-    seen, seen_path = C.materialise(occurrences(rows, window, k), "nodes")
+    seen, seen_path = C.written(occurrences(rows, window, k), "nodes")
     # written first, so that the join's sides are plain exchanges, whose hot nodes Spark can split
     again, again_path = C.materialise(seen.groupBy("node").agg(F.count("*").alias("n")).where("n > 1").select("node"), "met-again")
     kept, kept_path = C.materialise(seen.join(again, "node", "left_semi"), "repeated-nodes")
     C.discard(spark, seen_path, again_path)
-    C.release_shuffles(spark)
 
     paths, paths_path = C.materialise(kept.groupBy("node", "way_in", "way_out").agg(F.count("*").alias("n"), F.min(F.struct("key", "at")).alias("first")), "paths")
     ways, ways_path = C.materialise(paths.groupBy("node").agg(F.count("*").alias("ways")).where("ways > 1").select("node", F.lit(True).alias("branching")), "branching")
@@ -183,18 +182,15 @@ def repeated(rows: DataFrame, window: int = WINDOW, k: int = K) -> tuple[DataFra
     marked = marked.select("key", "at", (F.col("branches") & (F.col("n") == 1)).alias("alone"), (F.col("branches") & ((F.col("n") == 1) | (F.col("first") == F.struct("key", "at")))).alias("ask"))
     marked, marked_path = C.materialise(marked, "marks")
     C.discard(spark, kept_path, paths_path, ways_path, told_path)
-    C.release_shuffles(spark)
 
     asked = marked.where("ask").groupBy("key").agg(F.collect_list(F.struct("at", "alone")).alias("open"))
-    hashed, hashed_path = C.materialise(_windows(rows.join(asked, "key").select("key", "text", "open"), window), "windows")
-    C.release_shuffles(spark)
+    hashed, hashed_path = C.written(_windows(rows.join(asked, "key").select("key", "text", "open"), window), "windows")
     # a shared path's windows are hashed from one row but stand for two at least
     met, met_path = C.materialise(hashed.groupBy("h1", "h2").agg(F.sum(F.when(F.col("key").isNull(), 2).otherwise(1)).alias("n"), F.count("key").alias("asking")).where("n > 1 and asking > 0").select("h1", "h2"), "met-windows")
     found = hashed.where("key is not null").join(met, ["h1", "h2"], "left_semi").select("key", F.col("at").alias("first"), F.col("at").alias("last"))
     sure = marked.where("not alone").select("key", (F.shiftright("at", 16) - F.shiftright("at", 8).bitwiseAND(255)).cast("int").alias("first"), (F.shiftright("at", 16) - F.col("at").bitwiseAND(255)).cast("int").alias("last"))
     spans, spans_path = C.materialise(sure.unionByName(found), "spans")
     C.discard(spark, hashed_path, met_path, marked_path)
-    C.release_shuffles(spark)
     return spans.groupBy("key").agg(F.collect_list(F.struct("first", "last")).alias("spans")), [spans_path]
 
 
@@ -230,7 +226,7 @@ def remove_repeated(docs: DataFrame, keep: list[str], outputs: list[str], id_col
             kinds = {"n_words": pa.int64(), "n_removed": pa.int64(), "removed": pa.list_(pa.struct([("first", pa.int32()), ("stop", pa.int32())]))}
             yield pa.RecordBatch.from_arrays([*[batch.column(c) for c in keep], *[pa.array(out[c], kinds.get(c, pa.string())) for c in outputs]], [*keep, *outputs])
 
-    return full.mapInArrow(run, T.StructType([*[full.schema[c] for c in keep], *[T.StructField(c, OUTPUTS[c]) for c in outputs]]))
+    return C.map_arrow(full, run, T.StructType([*[full.schema[c] for c in keep], *[T.StructField(c, OUTPUTS[c]) for c in outputs]]))
 
 
 def op9_substring_dedup(spark, sf_dir: str) -> DataFrame:

@@ -57,8 +57,7 @@ def count_tokens(docs: DataFrame, path: str, cache: str, id_col: str = "doc_id",
             yield pa.RecordBatch.from_arrays([batch.column("digest"), pa.array([edition] * len(made)), made], ["digest", "version", "n_tokens"])
 
     misses = rows.select("digest", "text").join(stored().select("digest"), "digest", "left_anti") if not stored().isEmpty() else rows.select("digest", "text")
-    misses.groupBy("digest").agg(F.first("text").alias("text")).mapInArrow(run, CACHE_SCHEMA).write.mode("append").parquet(cache)
-    C.release_shuffles(spark)
+    C.map_arrow(misses.groupBy("digest").agg(F.first("text").alias("text")), run, CACHE_SCHEMA).write.mode("append").parquet(cache)
     sized = rows.select("id", "digest", F.octet_length("text").cast("long").alias("n_bytes"))
     counts, _ = C.materialise(stored(), "counts")  # so that the join's sides are plain exchanges, whose hot digests Spark can split
     return sized.join(counts, "digest", "left").select(F.col("id").alias(id_col), "n_bytes", "n_tokens")

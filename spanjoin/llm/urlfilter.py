@@ -94,7 +94,7 @@ def segment(labels: DataFrame, words: DataFrame, total: int) -> DataFrame:
             made = [viterbi(x, {(k["start"] - 1, k["size"]): k["n"] for k in ks or ()}, total) for x, ks in zip(names, batch.column("known").to_pylist(), strict=True)]
             yield pa.RecordBatch.from_arrays([batch.column("label"), pa.array(made, pa.list_(pa.string()))], ["label", "words"])
 
-    return labels.join(hits, "label", "left").select("label", "known").mapInArrow(run, "label string, words array<string>")
+    return C.map_arrow(labels.join(hits, "label", "left").select("label", "known"), run, "label string, words array<string>")
 
 
 def _bucket(token: str) -> int:
@@ -134,7 +134,7 @@ def fit(rows: DataFrame, sample: int = SAMPLE) -> Bayes:
         yield pa.RecordBatch.from_arrays([pa.array(side.tolist(), pa.int32()), pa.array(at.tolist(), pa.int32()), pa.array(counts[side, at].tolist(), pa.int64())], ["side", "at", "n"])
 
     counts = np.zeros((2, FEATURES), np.int64)
-    for x in chosen.mapInArrow(run, "side int, at int, n long").groupBy("side", "at").agg(F.sum("n").alias("n")).collect():
+    for x in C.map_arrow(chosen, run, "side int, at int, n long").groupBy("side", "at").agg(F.sum("n").alias("n")).collect():
         counts[x.side, x["at"]] = x.n
     # the sample is drawn by verdict, so its ratio isn't that of the verdicts
     return Bayes(counts, (sizes.get(False, 0), sizes.get(True, 0)))
@@ -168,8 +168,8 @@ def judge(pages: DataFrame, rules: tuple[tuple[str, str], ...] = RULES, id_col:
             yield pa.RecordBatch.from_arrays([*[batch.column(c) for c in names], made], [*names, "path_odds"])
 
     kind = rows.schema["id"].dataType.simpleString()
-    scored = rows.mapInArrow(of_paths, f"id {kind}, host string, path string, rule string, ruled string, path_odds double")
-    scored = scored.join(split.mapInArrow(of_hosts, "host string, words array<string>, host_odds double"), "host", "left")
+    scored = C.map_arrow(rows, of_paths, f"id {kind}, host string, path string, rule string, ruled string, path_odds double")
+    scored = scored.join(C.map_arrow(split, of_hosts, "host string, words array<string>, host_odds double"), "host", "left")
     odds = F.lit(model.prior) + F.coalesce("host_odds", F.lit(0.0)) + F.col("path_odds")
     verdict = F.coalesce("ruled", F.when(odds > 0, "block").otherwise("allow"))
     return scored.select(F.col("id").alias(id_col), "host", "path", "rule", verdict.alias("verdict"), F.col("words").alias("host_words"), F.round(odds, 9).alias("odds"))
