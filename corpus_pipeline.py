@@ -63,5 +63,9 @@ def run(spark: SparkSession, sf_dir: str) -> DataFrame:
     for i, (_, stage) in enumerate(STAGES):
         docs = stage(spark, docs, sf_dir)
         if i < len(STAGES) - 1:
-            docs, _ = common.materialise(docs, f"stage{i}")
+            docs, path = common.written(docs, f"stage{i}")
+            common.release(spark)
+            if i:
+                common.discard(spark, before)
+            before = path
     return docs
