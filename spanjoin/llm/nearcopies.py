@@ -1,12 +1,16 @@
-"""Near copies by exact similarity of five-word shingles, for the pipeline.
+"""Near copies by exact similarity of five-word shingles: the SimHash operator at the pipeline's similarity.
 
 Two texts are near copies if the Jaccard similarity of their sets of shingles is ``similar`` (0.8) or more; a group is a
 connected component of such pairs. At that similarity two SimHash fingerprints differ in about ten of 64 bits, and in up
 to 24; blocks that guarantee an equal one are then two or three bits wide and part nothing. So the shards are named by
 bands of min-hashes instead: ``BANDS`` bands of ``ROWS``, and a pair at 0.8 shares none with probability
-(1 - 0.8^4)^28 = 4e-7. Members of a shard are linked in a star, the stars' components are candidate groups, and each
-candidate group's texts meet once in one task. There pairs within ``RADIUS`` bits of SimHash, nearest first, are verified
-by their shingle sets until the group has all its links; nothing counts as a copy that isn't verified.
+(1 - 0.8^4)^28 = 4e-7. Members of a shard are linked in a star, and the stars' components are candidate groups.
+
+A candidate group is dealt to blocks of about ``BLOCK`` members and ``BLOCK_BYTES`` of text. In each block a BK-tree over the
+fingerprints names the pairs within ``RADIUS`` bits, and, nearest first, they are verified by their shingle sets until the
+block has all its links. A group of several blocks has ``PIVOTS`` members in every block, so that one dense group comes
+out linked. What is still apart then meets once more, block against block, but for the largest part, which is whole
+already: exact, and no task holds more than two blocks. Nothing counts as a copy that isn't verified.
 
 Rows: words are parted by ASCII blanks, A-Z lower-cased. Texts of fewer words than a shingle are one shingle, and texts
 without words are equal. Rows without an id can't be told apart: they stay, and take no part.
@@ -19,17 +23,18 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from . import common as C
 from .decontam import _mix, bits_of, shingles, simhash
-from .simhash import components
+from .simhash import BKTree, components
 
 SHINGLE = 5
 SIMILAR = 0.8
 BANDS, ROWS = 28, 4
 RADIUS = 24
+BLOCK, BLOCK_BYTES, PIVOTS = 512, 4 << 20, 32
 AT_ONCE = 1024
 _SEEDS = _mix(np.arange(1, BANDS * ROWS + 1, dtype=np.uint64) * np.uint64(0x9E3779B97F4A7C15))
 
@@ -50,22 +55,31 @@ def bands(found: np.ndarray) -> np.ndarray:
     return out.view(np.int64)
 
 
+def fingerprint(found: np.ndarray) -> int:
+    """SimHash of a set of shingles."""
+    sums = np.zeros(64, np.int64)
+    for i in range(0, len(found), 4 * AT_ONCE):
+        sums += bits_of(found[i : i + 4 * AT_ONCE]).sum(axis=0)
+    return int(simhash(sums[None, :])[0])
+
+
 def _words(text: bytes) -> tuple[list[bytes], bytes]:
     words = text.lower().split()
     return words, xxhash.xxh3_128_digest(b" ".join(words))
 
 
 def sketches(rows: DataFrame) -> DataFrame:
-    """``id``, ``key``, the digest of the words, and ``bands``."""
+    """``id``, ``key``, the digest of the words, ``bands`` and ``n_bytes``."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in C.slices(batches):
-            made = [_words(x) for x in C.raw_texts(batch)]
+            texts = C.raw_texts(batch)
+            made = [_words(x) for x in texts]
             flat = np.concatenate([bands(shingle_set(w)) for w, _ in made])
             held = pa.ListArray.from_arrays(pa.array(np.arange(0, len(flat) + 1, BANDS, dtype=np.int32)), pa.array(flat))
-            yield pa.RecordBatch.from_arrays([batch.column("id"), pa.array([k for _, k in made], pa.binary()), held], ["id", "key", "bands"])
+            yield pa.RecordBatch.from_arrays([batch.column("id"), pa.array([k for _, k in made], pa.binary()), held, pa.array([len(x) for x in texts], pa.int64())], ["id", "key", "bands", "n_bytes"])
 
-    return C.map_arrow(rows, run, f"id {rows.schema['id'].dataType.simpleString()}, key binary, bands array<long>")
+    return C.map_arrow(rows, run, f"id {rows.schema['id'].dataType.simpleString()}, key binary, bands array<long>, n_bytes long")
 
 
 def stars(dealt: DataFrame) -> DataFrame:
@@ -99,58 +113,102 @@ def similarity(a: np.ndarray, b: np.ndarray) -> float:
     return both / (len(a) + len(b) - both)
 
 
-def forest(sets: list[np.ndarray], similar: float = SIMILAR, radius: int = RADIUS) -> list[tuple[int, int]]:
-    """Verified links that connect each group of ``sets``."""
-    prints = np.concatenate([simhash(bits_of(x).sum(axis=0)[None, :]) for x in sets])
-    sizes = np.array([len(x) for x in sets])
-    root, found = np.arange(len(sets)), []
-    for i in range(1, len(sets)):
-        apart = np.bitwise_count(prints[:i] ^ prints[i]).astype(int)
-        fits = np.minimum(sizes[:i], sizes[i]) >= similar * np.maximum(sizes[:i], sizes[i]) - 1e-9
-        near = np.flatnonzero((apart <= radius) & fits)
-        for j in near[np.argsort(apart[near], kind="stable")].tolist():
-            if root[j] != root[i] and similarity(sets[i], sets[j]) >= similar:
+def forest(sets: list[np.ndarray], known: list | None = None, similar: float = SIMILAR, radius: int = RADIUS) -> list[tuple[int, int]]:
+    """Verified links that connect each group of ``sets``; those that share a ``known`` part count as connected."""
+    prints, sizes = [fingerprint(x) for x in sets], [len(x) for x in sets]
+    tree, found = BKTree(), []
+    first: dict = {}
+    root = list(range(len(sets))) if known is None else [first.setdefault(x, i) for i, x in enumerate(known)]
+
+    def find(i: int) -> int:
+        while root[i] != i:
+            root[i] = i = root[root[i]]
+        return i
+
+    for i, value in enumerate(prints):
+        for j in sorted(tree.within(value, radius), key=lambda j: (prints[j] ^ value).bit_count()):
+            a, b = find(i), find(j)
+            if a != b and min(sizes[i], sizes[j]) >= similar * max(sizes[i], sizes[j]) - 1e-9 and similarity(sets[i], sets[j]) >= similar:
+                root[max(a, b)] = min(a, b)
                 found.append((j, i))
-                root[root == root[i]] = root[j]
+        tree.add(value)
     return found
 
 
 def verified(members: DataFrame, similar: float = SIMILAR) -> DataFrame:
-    """``a``, ``b`` from ``root``, ``key`` and ``text``: the links within each candidate group that hold."""
-    members = members.repartition(C.partitions(members.sparkSession), "root").sortWithinPartitions("root", "key")
+    """``a``, ``b`` from ``block``, ``key``, ``part`` and ``text``: links that hold between members of a block in different parts."""
+    members = members.repartition(C.partitions(members.sparkSession), "block").sortWithinPartitions("block", "key")
 
-    def links(held: list[tuple[bytes, np.ndarray]]) -> pa.RecordBatch:
-        made = forest([x for _, x in held], similar)
+    def links(held: list[tuple[bytes, bytes, np.ndarray]]) -> pa.RecordBatch:
+        made = forest([x for _, _, x in held], [p for _, p, _ in held], similar)
         return pa.RecordBatch.from_arrays([pa.array([held[p[s]][0] for p in made], pa.binary()) for s in (0, 1)], ["a", "b"])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         last, held = None, []
         for batch in C.slices(batches):
-            for root, key, text in zip(batch.column("root").to_pylist(), batch.column("key").to_pylist(), C.raw_texts(batch), strict=True):
-                if root != last:
+            for block, key, part, text in zip(*(batch.column(c).to_pylist() for c in ("block", "key", "part")), C.raw_texts(batch), strict=True):
+                if block != last:
                     if len(held) > 1:
                         yield links(held)
-                    last, held = root, []
+                    last, held = block, []
                 words, own = _words(text)
                 if own == key and (not held or held[-1][0] != key):  # an id may stand for two texts
-                    held.append((key, shingle_set(words)))
+                    held.append((key, part, shingle_set(words)))
         if len(held) > 1:
             yield links(held)
 
     return C.map_arrow(members, run, "a binary, b binary")
 
 
-def dedup(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", similar: float = SIMILAR) -> DataFrame:
+def _named(*parts) -> Column:
+    return F.concat_ws("-", *[x.cast("string") for x in parts])
+
+
+def links_within(members: DataFrame, rows: DataFrame, similar: float = SIMILAR, block: int = BLOCK) -> DataFrame:
+    """``a``, ``b``: all links that hold within candidate groups. ``members``: ``root``, ``key``, ``id`` and ``n_bytes``; ``rows``: ``id``, ``text``."""
+    spark = members.sparkSession
+    whole = F.hex("root")
+    of = lambda c, n: F.pmod(F.xxhash64("key", F.lit(c)), n)
+    blocks = lambda n, size: F.greatest(F.ceil(n / block), F.ceil(size / BLOCK_BYTES), F.lit(1))
+    sizes = members.groupBy("root").agg(F.count("*").alias("n"), F.sum("n_bytes").alias("size"))
+    sizes = sizes.where("n > 1").select("root", "n", blocks(F.col("n"), F.col("size")).alias("blocks"))
+    dealt, dealt_used = C.materialise(members.join(sizes, "root"), "members")
+    pivot = (F.col("blocks") > 1) & (of(1, F.col("n")) < PIVOTS)
+    at = F.when(pivot, F.sequence(F.lit(0).cast("bigint"), F.col("blocks") - 1)).otherwise(F.array(of(0, F.col("blocks"))))
+    inside = dealt.select("root", "id", "key", F.explode(at).alias("at")).select("id", _named(whole, F.col("at")).alias("block"), "key", F.col("key").alias("part"))
+    found, _ = C.materialise(verified(inside.join(rows, "id"), similar), "links-within")
+    large = dealt.where("blocks > 1")
+    if large.isEmpty():
+        C.discard(spark, dealt_used)
+        return found
+    part = components(found).withColumnRenamed("node", "key").withColumnRenamed("root", "part")
+    large = large.join(part, "key", "left").withColumn("part", F.coalesce("part", "key"))
+    parts = large.groupBy("root", "part").agg(F.count("*").alias("n"), F.sum("n_bytes").alias("size"))
+    most = parts.groupBy("root").agg(F.max(F.struct("n", "part")).alias("most"), F.count("*").alias("parts")).where("parts > 1").select("root", F.col("most.part").alias("main"))
+    apart = parts.join(most, "root").groupBy("root").agg(*[blocks(F.sum(F.when(x, F.col("n")).otherwise(0)), F.sum(F.when(x, F.col("size")).otherwise(0))).alias(y) for x, y in ((F.col("part") == F.col("main"), "m"), (F.col("part") != F.col("main"), "r"))])
+    large = large.select("root", "key", "id", "part").join(most, "root").join(apart, "root")
+    # blocks 0..m-1 hold the main part, the others the rest; the main part's blocks don't meet each other
+    ours = F.when(F.col("part") == F.col("main"), of(2, F.col("m"))).otherwise(F.col("m") + of(2, F.col("r")))
+    others = F.when(F.col("part") == F.col("main"), F.sequence(F.col("m"), F.col("m") + F.col("r") - 1)).otherwise(F.sequence(F.lit(0).cast("bigint"), F.col("m") + F.col("r") - 1))
+    met = large.select("root", "key", "id", "part", ours.alias("own"), F.explode(others).alias("other"))
+    across = met.select("id", _named(whole, F.least("own", "other"), F.greatest("own", "other")).alias("block"), "key", "part")
+    second, _ = C.materialise(verified(across.join(rows, "id"), similar), "links-across")
+    C.discard(spark, dealt_used)
+    return found.unionByName(second)
+
+
+def dedup(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", similar: float = SIMILAR, block: int = BLOCK) -> DataFrame:
     """The documents less those whose group holds a smaller id."""
-    rows = docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text")).where("id is not null")
-    drawn, drawn_path = C.materialise(sketches(rows), "sketches")
-    distinct, _ = C.materialise(drawn.groupBy("key").agg(F.min("id").alias("first"), F.count("*").alias("copies"), F.first("bands").alias("bands")), "sketches-distinct")
+    spark = docs.sparkSession
+    rows = docs.select(C.col(id_col).alias("id"), C.col(text_col).alias("text")).where("id is not null")
+    drawn, drawn_used = C.materialise(sketches(rows), "sketches")
+    distinct, distinct_used = C.materialise(drawn.groupBy("key").agg(F.min("id").alias("first"), F.count("*").alias("copies"), F.first("bands").alias("bands"), F.max("n_bytes").alias("n_bytes")), "sketches-distinct")
     roots = components(stars(distinct.select(F.explode("bands").alias("shard"), "key"))).withColumnRenamed("node", "key")
-    members = distinct.select("key", F.col("first").alias("id")).join(roots, "key").join(rows, "id").select("root", "key", "text")
-    roots = components(verified(members, similar)).withColumnRenamed("node", "key")
+    members = distinct.select("key", F.col("first").alias("id"), "n_bytes").join(roots, "key")
+    roots = components(links_within(members, rows, similar, block)).withColumnRenamed("node", "key")
     linked = distinct.select("key", "first", "copies").join(roots, "key", "left").withColumn("root", F.coalesce("root", "key"))
     smallest = linked.groupBy("root").agg(F.min("first").alias("least"))
     known = linked.join(smallest, "root").where("copies > 1 or least < first").select("key", "least")
     gone, _ = C.materialise(drawn.select("id", "key").join(known, "key").where("id > least").select("id").distinct(), "near-copies")
-    C.discard(docs.sparkSession, drawn_path)
-    return docs.join(gone.withColumnRenamed("id", id_col), id_col, "left_anti").select(*docs.columns)
+    C.discard(spark, drawn_used, distinct_used)
+    return docs.join(gone.withColumnRenamed("id", id_col), id_col, "left_anti").select(*[C.col(c) for c in docs.columns])

@@ -5,7 +5,8 @@ from collections import Counter
 
 import corpus_pipeline as pipeline
 import pytest
-from test_operators import WORD, documents, plain_components, plain_fingerprint
+from test_operators import WORD, documents
+from test_round1 import plain_near_copies
 
 from spanjoin.llm import common, decontam
 
@@ -16,7 +17,7 @@ def stages(spark, tiny):
     docs = common.table(spark, tiny, "documents")
     out = [docs.collect()]
     for i, (_, stage) in enumerate(pipeline.STAGES):
-        docs, _ = common.materialise(stage(spark, docs, tiny), f"test-stage{i}")
+        docs, _ = common.written(stage(spark, docs, tiny), f"test-stage{i}")
         if i < len(pipeline.STAGES) - 1:
             assert sorted(docs.columns) == sorted(pipeline.COLUMNS)
         out.append(docs.collect())
@@ -30,8 +31,8 @@ def test_language(stages):
 
 
 def test_near_copies(stages):
-    groups = plain_components([(x.doc_id, plain_fingerprint(x.text)) for x in stages[1]])
-    assert {x.doc_id for x in stages[2]} == {i for i, _, c in groups if i == c}
+    """The stage's rule is five words and a similarity of 0.8, not the two bits of ``op10``."""
+    assert {x.doc_id for x in stages[2]} == plain_near_copies([(x.doc_id, x.text) for x in stages[1]])
 
 
 def test_passages(stages):

@@ -5,6 +5,7 @@ import random
 
 import corpus_pipeline as pipeline
 import numpy as np
+import pytest
 
 from spanjoin.llm import decontam, licences, nearcopies, urlfilter
 
@@ -42,6 +43,18 @@ def test_stage_catches_every_near_copy(spark, tiny):
     assert {x.doc_id for x in pipeline.near_copies(spark, docs, tiny).collect()} == expected
 
 
+@pytest.mark.parametrize("block", [7, 40])
+def test_large_candidate_groups_are_dealt(spark, block):
+    """Dense groups, and groups that fall apart, over many small blocks."""
+    rng, rows = random.Random(8), []
+    for k in range(4):
+        base = [f"w{rng.randrange(5000)}" for _ in range(200)]
+        rows += [" ".join(edited(base, n, rng)) for n in [0, *([1, 2, 3, 4, 8, 14][: 2 + k] * 8)]]
+    rows = list(enumerate(rows))
+    docs = spark.createDataFrame([(i, t, "en", "s", len(t)) for i, t in rows], "doc_id long, text string, lang string, source string, n_chars long")
+    assert {x.doc_id for x in nearcopies.dedup(docs, block=block).collect()} == plain_near_copies(rows)
+
+
 def test_bands_and_radius_cover_the_similarity():
     rng = np.random.default_rng(4)
     for common, other in ((8, 1), (32, 4), (240, 30)):  # similarity 0.8
