@@ -250,7 +250,7 @@ def encode(docs: DataFrame, path: str, keep: list[str], outputs: list[str], text
         coder = Coder(shared.value)
         gc.freeze()  # the tables and what is remembered hold no cycles; collecting over them took half of the time
         gc.disable()
-        for batch in C.slices(batches, most_bytes=4 << 20, most_rows=4096):
+        for batch in C.slices(batches, most_rows=4096):
             found = coder.batch(pc.fill_null(batch.column("text"), ""))
             yield pa.RecordBatch.from_arrays([*batch.columns[1:], *[found.column(k) for k in outputs]], [*keep, *outputs])
         gc.enable()

@@ -45,13 +45,13 @@ def fresh_path(spark: SparkSession, label: str) -> str:
     return f"{shared_folder(spark)}/{label}-{uuid.uuid4().hex}"
 
 
-def written(df: DataFrame, label: str, files: int | None = None) -> tuple[DataFrame, str]:
+def written(df: DataFrame, label: str) -> tuple[DataFrame, str]:
     """Write to the shared folder and read back: lineage ends there, and any executor can read it after a loss.
 
-    ``files``: as many at most, for tables known to be small. What isn't discarded before is deleted when Python ends.
+    What isn't discarded before is deleted when Python ends.
     """
     spark, path = df.sparkSession, fresh_path(df.sparkSession, label)
-    (df if files is None else df.coalesce(files)).write.option("compression", "zstd").parquet(path)
+    df.write.option("compression", "zstd").parquet(path)
     _paths[path] = spark
     return spark.read.schema(df.schema).parquet(path), path
 
@@ -59,12 +59,15 @@ def written(df: DataFrame, label: str, files: int | None = None) -> tuple[DataFr
 def materialise(df: DataFrame, label: str) -> tuple[DataFrame, DataFrame]:
     """Compute once and keep on the executors' disks. Lineage goes on, so what a lost executor held is computed again.
 
-    The second value is for ``discard``; ``release`` frees all that is left. Freeing early costs time but no result.
+    The first value reads the kept rows by a plan of its own, so that plans don't grow with rounds. The second value is
+    for ``discard``; ``release`` frees all that is left. Freeing early costs time but no result.
     """
-    held = df.persist(StorageLevel.DISK_ONLY)
-    held.count()
+    spark, held = df.sparkSession, df.persist(StorageLevel.DISK_ONLY)
+    kept = held.select("*")
+    kept.count()
     _held.append(held)
-    return held, held
+    rows = kept._jdf.queryExecution().toRdd()
+    return DataFrame(spark._jsparkSession.internalCreateDataFrame(rows, kept._jdf.schema(), False), spark), held
 
 
 _held: list[DataFrame] = []

@@ -179,22 +179,19 @@ def _edges(found: list[tuple[int, int]]) -> pa.RecordBatch:
     return pa.RecordBatch.from_arrays([pa.array(both[:, 0]), pa.array(both[:, 1])], ["a", "b"])
 
 
-#: Links of a round that one file takes.
-LINKS_OF_FILE = 500_000
+#: Rounds after which lineage is cut by a written table.
+ROUNDS = 8
 
 
 def components(edges: DataFrame) -> DataFrame:
-    """``node``, ``root``: each node of the links and the smallest node of its component. Nodes without links don't show.
-
-    Each round is a written table, so that lineage doesn't grow with the rounds.
-    """
+    """``node``, ``root``: each node of the links and the smallest node of its component. Nodes without links don't show."""
     spark = edges.sparkSession
 
     def mark(df: DataFrame) -> tuple:
         return tuple(df.agg(F.count("*"), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first())
 
     now, used = C.materialise(edges.select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).where("u != v").distinct(), "links")
-    before = mark(now)
+    before, rounds = mark(now), 0
     while before[0]:
         both = now.unionByName(now.select(F.col("v").alias("u"), F.col("u").alias("v")))
         least = both.groupBy("u").agg(F.least(F.min("v"), F.first("u")).alias("m"))
@@ -202,9 +199,10 @@ def components(edges: DataFrame) -> DataFrame:
         least = wide.groupBy("u").agg(F.min("v").alias("m"))
         near = wide.join(least, "u")
         star = near.select("u", F.col("m").alias("v")).unionByName(near.where("v != m").select(F.col("v").alias("u"), F.col("m").alias("v"))).distinct()
-        new, path = C.written(star, "links", 1 + before[0] // LINKS_OF_FILE)
+        rounds += 1
+        new, new_used = (C.materialise if rounds % ROUNDS else C.written)(star, "links")
         C.discard(spark, used)
-        after, now, used = mark(new), new, path
+        now, used, after = new, new_used, mark(new)
         if after == before:
             break
         before = after
