@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import atexit
+import gc
 import re
 import tempfile
 import uuid
@@ -87,10 +88,17 @@ def discard(spark: SparkSession, *used: str | DataFrame) -> None:
             _paths.pop(x, None)
 
 
+def release_shuffles(spark: SparkSession) -> None:
+    """Let the context cleaner drop shuffle files of plans that nothing refers to any more."""
+    gc.collect()
+    spark.sparkContext._jvm.System.gc()
+
+
 def release(spark: SparkSession) -> None:
     """Free all that operators have kept; DataFrames in use compute it again."""
     while _held:
         _held.pop().unpersist()
+    release_shuffles(spark)
 
 
 @atexit.register
@@ -116,7 +124,7 @@ def partitions(spark: SparkSession) -> int:
 
 def row_key(*cols: str):
     """A digest of the named columns. Rows that agree in all of them share it, and get the same result anyway."""
-    return F.unhex(F.md5(F.concat_ws("\x1f", *[F.coalesce(F.col(c).cast("string"), F.lit("\x00")) for c in cols])))
+    return F.unhex(F.md5(F.concat_ws("\x1f", *[F.coalesce(col(c).cast("string"), F.lit("\x00")) for c in cols])))
 
 
 def slices(batches: Iterator[pa.RecordBatch], column: str = "text", most_bytes: int = 8 << 20, most_rows: int = 1024) -> Iterator[pa.RecordBatch]:

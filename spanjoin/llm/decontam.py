@@ -6,11 +6,12 @@ A window passes if the weighted Jaccard similarity of the shingles is ``similar`
 
 That takes a fixed share of shingles in common, so windows with fewer of the benchmark's are not looked at; and of an item
 only its rarest shingles are indexed, as many as leave too few for the share if all of them are missing. Neither loses a match. Items
-are taken in blocks of bounded size, and each block is broadcast; the documents are read once for each block and never
-shuffled.
+are taken in blocks of bounded number and bytes, and each block is broadcast; the documents are read once for each block
+and never shuffled. Long texts are gone through in pieces that overlap by the longest item.
 
 Rows: null texts and items have no words; items without words match nothing. Repeated rows are each reported. One row for
-each document and item: the most similar window, the first among equals.
+each document and item: the most similar window, the first among equals. An item beyond ``ITEM_BYTES`` characters is
+looked for in parts of that length, each of which counts as the item.
 """
 
 from __future__ import annotations
@@ -29,12 +30,14 @@ from pyspark.sql import types as T
 
 from . import common as C
 
-WORD = re.compile(r"[^\W_]+")
+WORD, BETWEEN = re.compile(r"[^\W_]+"), re.compile(r"[\W_]")
 SHINGLE = 5
 SIMILAR = 0.8
-#: Items of a block, and so the most that is broadcast at a time; an item beyond ITEM_BYTES is refused.
-BLOCK = 20_000
+#: Items of a block and its bytes on average, and so about the most that is broadcast at a time.
+BLOCK, BLOCK_BYTES = 20_000, 16 << 20
 ITEM_BYTES = 1 << 20
+#: Characters of a text that are looked at in one go, at least.
+PIECE = 1 << 20
 MULTIPLIER = 0x9E3779B97F4A7C15
 
 
@@ -82,10 +85,12 @@ class Benchmark:
         self.number: dict[str, int] = {}
         self.groups: dict[int, dict[int, list[Item]]] = defaultdict(lambda: defaultdict(list))
         known: dict[int, set[int]] = defaultdict(set)
+        self.piece, self.longest = PIECE, 1
         for item_id, text in items:
             words = words_of(text)
             if not words:
                 continue
+            self.piece, self.longest = max(self.piece, 4 * len(text)), max(self.longest, len(words))
             numbers = np.array([self.number.setdefault(w, xxhash.xxh64_intdigest(w) | 1) for w in words], np.uint64)
             size = min(shingle, len(words))
             item = Item(item_id, shingles(numbers, size))
@@ -109,7 +114,24 @@ class Benchmark:
 
     def scan(self, text: str | None) -> list[tuple[int, int, int, float]]:
         """Item, first word, number of words and similarity of the best window for each item that the text holds."""
-        words = words_of(text)
+        if not text or len(text) <= self.piece:
+            return self._scan(words_of(text))
+        best: dict[int, tuple[int, int, int, float]] = {}
+        words, at, first = [], 0, 0
+        while at < len(text):
+            end = min(len(text), at + self.piece)
+            if end < len(text):
+                found = BETWEEN.search(text, end)
+                end = found.start() if found else len(text)
+            words += words_of(text[at:end])
+            for item, start, n, alike in self._scan(words):
+                if item not in best or alike > best[item][3]:
+                    best[item] = (item, first + start, n, alike)
+            # the next piece starts with as many words as the longest item has
+            first, words, at = first + max(0, len(words) - self.longest), words[-self.longest :], end
+        return [best[k] for k in sorted(best)]
+
+    def _scan(self, words: list[str]) -> list[tuple[int, int, int, float]]:
         numbers = np.fromiter((self.number.get(w, 0) for w in words), np.uint64, len(words))
         in_any = numbers != 0
         best: dict[int, tuple[int, int, int, float]] = {}
@@ -156,21 +178,20 @@ class Benchmark:
 
 
 def _blocks(benchmark: DataFrame, item_col: str, item_text: str, block: int) -> Iterator:
-    """Broadcasts of the items, ``block`` of them at a time on average."""
+    """Broadcasts of the items, ``block`` of them and ``BLOCK_BYTES`` at a time on average."""
     spark = benchmark.sparkSession
-    items = benchmark.select(F.col(item_col).cast("long").alias("item"), F.col(item_text).alias("text"))
-    sizes = items.agg(F.count("*").alias("n"), F.max(F.octet_length("text")).alias("most")).first()
-    if (sizes.most or 0) > ITEM_BYTES:
-        raise ValueError(f"an item has {sizes.most} bytes; the most is {ITEM_BYTES}")
-    blocks = max(1, -(-sizes.n // block))
+    parts = F.transform(F.sequence(F.lit(0), F.greatest(F.lit(0), F.floor((F.char_length("text") - 1) / ITEM_BYTES).cast("int"))), lambda i: F.substring("text", i * ITEM_BYTES + 1, F.lit(ITEM_BYTES)))
+    items = benchmark.select(C.col(item_col).cast("long").alias("item"), C.col(item_text).alias("text")).where("text is not null").select("item", F.explode(parts).alias("text"))
+    sizes = items.agg(F.count("*").alias("n"), F.sum(F.octet_length("text")).alias("bytes")).first()
+    blocks = max(1, -(-sizes.n // block), -(-(sizes.bytes or 0) // BLOCK_BYTES))
     for b in range(blocks):
-        own = items.where(F.pmod(F.xxhash64("item"), F.lit(blocks)) == b).orderBy("item", "text").collect()
+        own = items.where(F.pmod(F.xxhash64("item", "text"), F.lit(blocks)) == b).orderBy("item", "text").collect()
         yield spark.sparkContext.broadcast([(x.item, x.text) for x in own])
 
 
 def matches(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id", text_col: str = "text", item_col: str = "item_id", item_text: str = "text", block: int = BLOCK, **how) -> DataFrame:
     """``id_col``, ``item_id``, ``start``, ``n_words``, ``similarity``."""
-    rows = docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text"))
+    rows = docs.select(C.col(id_col).alias("id"), C.col(text_col).alias("text"))
     schema = T.StructType([rows.schema["id"], *(T.StructField(*x) for x in (("item_id", T.LongType()), ("start", T.IntegerType()), ("n_words", T.IntegerType()), ("similarity", T.DoubleType())))])
     out = None
     for shared in _blocks(benchmark, item_col, item_text, block):

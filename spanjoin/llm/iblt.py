@@ -31,6 +31,8 @@ from . import common as C
 CUT = 4
 BASE = 24
 GROWTH = 4
+#: Retries end at so many cells for each paragraph; by then only digests that collide everywhere are left.
+SPARE = 64
 TABLES = 3
 MULTIPLIER = 0x9E3779B97F4A7C15
 INVERSE = pow(MULTIPLIER, -1, 1 << 64)
@@ -141,10 +143,17 @@ def peel(count: np.ndarray, key: np.ndarray, check: np.ndarray, n: int, size: in
 def likeness(owner: np.ndarray, keys: np.ndarray, n_texts: int, left: np.ndarray, right: np.ndarray, base: tuple | None = None, size: int = BASE) -> np.ndarray:
     """For each pair of texts by number: the share of paragraphs in common. ``base``: their sketches at ``size`` cells."""
     totals = np.bincount(owner, minlength=n_texts)
+    most = SPARE * TABLES * max(1, int(totals.max(initial=0)))
     starts = np.concatenate([[0], np.cumsum(totals)])
     out, open_ = np.zeros(len(left)), np.arange(len(left))
     while len(open_):
         n, a, b = len(open_), left[open_], right[open_]
+        if size > most * GROWTH:  # digests that share all their cells at every size; compared as they are
+            for i, x, y in zip(open_.tolist(), a.tolist(), b.tolist(), strict=True):
+                mine, theirs = (keys[starts[j] : starts[j + 1]] for j in (x, y))
+                common = len(np.intersect1d(mine, theirs))
+                out[i] = common / (len(mine) + len(theirs) - common)
+            break
         if base is not None and size == BASE:
             parts = [x.reshape(-1, size)[a].reshape(-1) - x.reshape(-1, size)[b].reshape(-1) for x in base]
         else:

@@ -223,7 +223,7 @@ def groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", shin
 def dedup(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", **how) -> DataFrame:
     """The documents less those whose group holds a smaller id. Rows without an id can't be told apart and stay."""
     gone = groups(docs, id_col, text_col, **how).where(F.col(id_col) > F.col("component_id")).select(id_col).distinct()
-    return docs.join(gone, id_col, "left_anti").select(*docs.columns)
+    return docs.join(gone, id_col, "left_anti").select(*[C.col(c) for c in docs.columns])
 
 
 def op10_simhash_near_dedup(spark, sf_dir: str) -> DataFrame:

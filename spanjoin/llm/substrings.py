@@ -171,8 +171,9 @@ def repeated(rows: DataFrame, window: int = WINDOW, k: int = K) -> tuple[DataFra
     seen, seen_path = C.materialise(occurrences(rows, window, k), "nodes")
     # written first, so that the join's sides are plain exchanges, whose hot nodes Spark can split
     again, again_path = C.materialise(seen.groupBy("node").agg(F.count("*").alias("n")).where("n > 1").select("node"), "met-again")
-    kept, kept_path = C.materialise(seen.join(again, "node", "left_semi"), "repeated-nodes")
+    kept, kept_path = C.written(seen.join(again, "node", "left_semi"), "repeated-nodes")
     C.discard(spark, seen_path, again_path)
+    C.release_shuffles(spark)
 
     paths, paths_path = C.materialise(kept.groupBy("node", "way_in", "way_out").agg(F.count("*").alias("n"), F.min(F.struct("key", "at")).alias("first")), "paths")
     ways, ways_path = C.materialise(paths.groupBy("node").agg(F.count("*").alias("ways")).where("ways > 1").select("node", F.lit(True).alias("branching")), "branching")
@@ -180,8 +181,9 @@ def repeated(rows: DataFrame, window: int = WINDOW, k: int = K) -> tuple[DataFra
     told, told_path = C.materialise(told, "paths-told")
     marked = kept.join(told, ["node", "way_in", "way_out"])
     marked = marked.select("key", "at", (F.col("branches") & (F.col("n") == 1)).alias("alone"), (F.col("branches") & ((F.col("n") == 1) | (F.col("first") == F.struct("key", "at")))).alias("ask"))
-    marked, marked_path = C.materialise(marked, "marks")
+    marked, marked_path = C.written(marked, "marks")
     C.discard(spark, kept_path, paths_path, ways_path, told_path)
+    C.release_shuffles(spark)
 
     asked = marked.where("ask").groupBy("key").agg(F.collect_list(F.struct("at", "alone")).alias("open"))
     hashed, hashed_path = C.materialise(_windows(rows.join(asked, "key").select("key", "text", "open"), window), "windows")
@@ -189,8 +191,9 @@ def repeated(rows: DataFrame, window: int = WINDOW, k: int = K) -> tuple[DataFra
     met, met_path = C.materialise(hashed.groupBy("h1", "h2").agg(F.sum(F.when(F.col("key").isNull(), 2).otherwise(1)).alias("n"), F.count("key").alias("asking")).where("n > 1 and asking > 0").select("h1", "h2"), "met-windows")
     found = hashed.where("key is not null").join(met, ["h1", "h2"], "left_semi").select("key", F.col("at").alias("first"), F.col("at").alias("last"))
     sure = marked.where("not alone").select("key", (F.shiftright("at", 16) - F.shiftright("at", 8).bitwiseAND(255)).cast("int").alias("first"), (F.shiftright("at", 16) - F.col("at").bitwiseAND(255)).cast("int").alias("last"))
-    spans, spans_path = C.materialise(sure.unionByName(found), "spans")
+    spans, spans_path = C.written(sure.unionByName(found), "spans")
     C.discard(spark, hashed_path, met_path, marked_path)
+    C.release_shuffles(spark)
     return spans.groupBy("key").agg(F.collect_list(F.struct("first", "last")).alias("spans")), [spans_path]
 
 
@@ -198,15 +201,17 @@ OUTPUTS = {"n_words": T.LongType(), "n_removed": T.LongType(), "kept": T.StringT
 
 
 def remove_repeated(docs: DataFrame, keep: list[str], outputs: list[str], id_col: str = "doc_id", text_col: str = "text", window: int = WINDOW, k: int = K) -> DataFrame:
-    """The columns ``keep`` and those of ``OUTPUTS`` that ``outputs`` names; ``removed`` are spans of word places."""
-    rows = docs.select(C.row_key(id_col, text_col).alias("key"), F.col(text_col).alias("text"))
+    """The columns ``keep`` and those of ``OUTPUTS`` that ``outputs`` names, which replace columns of their names; ``removed`` are spans of word places."""
+    keep = [c for c in keep if c not in outputs]
+    rows = docs.select(C.row_key(id_col, text_col).alias("key"), C.col(text_col).alias("text"))
     spans, _ = repeated(rows, window, k)
-    full = docs.select(C.row_key(id_col, text_col).alias("__key"), F.col(text_col).alias("__text"), *keep).join(spans.withColumnRenamed("key", "__key"), "__key", "left").select("__text", F.col("spans").alias("__spans"), *keep)
+    full = docs.select(C.row_key(id_col, text_col).alias("key"), C.col(text_col).alias("text"), *[C.col(c).alias(f"k{i}") for i, c in enumerate(keep)])
+    full = full.join(spans, "key", "left").select("text", "spans", *[f"k{i}" for i in range(len(keep))])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in C.slices(batches, "__text"):
+        for batch in C.slices(batches):
             out: dict[str, list] = {c: [] for c in outputs}
-            for text, spans in zip(C.raw_texts(batch, "__text"), batch.column("__spans"), strict=True):
+            for text, spans in zip(C.raw_texts(batch), batch.column("spans"), strict=True):
                 words = text.split()
                 n, gone, left = len(words), [], words
                 if spans.is_valid:
@@ -224,9 +229,9 @@ def remove_repeated(docs: DataFrame, keep: list[str], outputs: list[str], id_col
                     else:
                         out[c].append(n if c == "n_words" else n - len(left) if c == "n_removed" else b" ".join(left).decode() if c == "kept" else hashlib.sha256(b" ".join(left)).hexdigest())
             kinds = {"n_words": pa.int64(), "n_removed": pa.int64(), "removed": pa.list_(pa.struct([("first", pa.int32()), ("stop", pa.int32())]))}
-            yield pa.RecordBatch.from_arrays([*[batch.column(c) for c in keep], *[pa.array(out[c], kinds.get(c, pa.string())) for c in outputs]], [*keep, *outputs])
+            yield pa.RecordBatch.from_arrays([*batch.columns[2:], *[pa.array(out[c], kinds.get(c, pa.string())) for c in outputs]], [*keep, *outputs])
 
-    return C.map_arrow(full, run, T.StructType([*[full.schema[c] for c in keep], *[T.StructField(c, OUTPUTS[c]) for c in outputs]]))
+    return C.map_arrow(full, run, T.StructType([*[T.StructField(c, docs.schema[c].dataType) for c in keep], *[T.StructField(c, OUTPUTS[c]) for c in outputs]]))
 
 
 def op9_substring_dedup(spark, sf_dir: str) -> DataFrame:

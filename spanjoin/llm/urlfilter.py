@@ -1,7 +1,7 @@
 """URL filters: rules first, else naive Bayes over segmented host and path tokens.
 
-Host labels are concatenated words. Each distinct label's substrings are joined to a unigram table, counted over all page
-texts, and Viterbi search finds the split with the highest product of word probabilities; unknown pieces cost ten times
+Host labels are concatenated words. They are parted at anything but letters first, and digits fold into one token. Each
+distinct run of letters' substrings are joined to a unigram table, counted over all page texts, and Viterbi search finds the split with the highest product of word probabilities; unknown pieces cost ten times
 more for each further letter. A multinomial naive Bayes then scores the label words and the path tokens, hashed into
 ``FEATURES`` buckets, digits folded into one token. It learns from the pages that a rule decides.
 
@@ -28,7 +28,8 @@ from . import common as C
 
 RULES = (("block", "com/en/"), ("allow", "example.com/en/7"), ("allow", "net/de/"), ("block", "example.net/de/8"), ("block", "org/es/"))
 UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
-LONGEST_WORD = 20
+#: Letters of a host label at most, by the rules of the name system; no longer word fits into one.
+LONGEST_WORD = 63
 FEATURES = 1 << 16
 #: Labelled rows of each verdict that naive Bayes is fitted on, in expectation.
 SAMPLE = 100_000
@@ -133,7 +134,7 @@ def fit(rows: DataFrame, sample: int = SAMPLE) -> Bayes:
         side, at = np.nonzero(counts)
         yield pa.RecordBatch.from_arrays([pa.array(side.tolist(), pa.int32()), pa.array(at.tolist(), pa.int32()), pa.array(counts[side, at].tolist(), pa.int64())], ["side", "at", "n"])
 
-    counts = np.zeros((2, FEATURES), np.int64)
+    counts = np.zeros((2, FEATURES), np.int64)  # what reaches the driver
     for x in C.map_arrow(chosen, run, "side int, at int, n long").groupBy("side", "at").agg(F.sum("n").alias("n")).collect():
         counts[x.side, x["at"]] = x.n
     # the sample is drawn by verdict, so its ratio isn't that of the verdicts
@@ -148,9 +149,11 @@ def judge(pages: DataFrame, rules: tuple[tuple[str, str], ...] = RULES, id_col:
     words, _ = C.materialise(word_counts(pages.select(text_col), text_col), "words")
     total = words.agg(F.sum("n")).first()[0] or 0
     hosts, _ = C.materialise(rows.select("host").distinct(), "hosts")
-    labelled = hosts.select("host", F.posexplode(F.split("host", r"\.")).alias("i", "label")).where("label != ''")
-    pieces = segment(labelled.select("label").distinct(), words, total)
-    split = labelled.join(pieces, "label").groupBy("host").agg(F.flatten(F.transform(F.array_sort(F.collect_list(F.struct("i", "words"))), lambda x: x["words"])).alias("words"))
+    labelled = hosts.select("host", F.posexplode(F.regexp_extract_all("host", F.lit(r"(\p{L}+|\p{Nd}+)"))).alias("i", "label"))
+    digits = F.col("label").rlike(r"^\p{Nd}")
+    pieces = segment(labelled.where(~digits).select("label").distinct(), words, total)
+    pieces = labelled.join(pieces, "label").unionByName(labelled.where(digits).withColumn("words", F.array(F.lit("0"))))
+    split = pieces.groupBy("host").agg(F.flatten(F.transform(F.array_sort(F.collect_list(F.struct("i", "words"))), lambda x: x["words"])).alias("words"))
     split, _ = C.materialise(split, "host-words")
     model = fit(rows.where("rule is not null").join(split, "host", "left").select("id", "words", "path", (F.col("ruled") == "block").alias("blocked")))
     shared = pages.sparkSession.sparkContext.broadcast(model)
