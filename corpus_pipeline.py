@@ -1,7 +1,7 @@
 """A training-corpus pipeline over ``documents``: five stages, each written as Parquet and read again by the next.
 
-Each stage is ``(name, function)``; a function takes ``(spark, docs, sf_dir)``. All but the last return the columns of
-``documents``. ``ORACLE_SQL`` is None: SQL can't express the stages, so the tests hold them against brute force.
+Each stage is ``(name, function)`` and first frees what the one before has kept; a function takes ``(spark, docs, sf_dir)``.
+All but the last return the columns of ``documents``. ``ORACLE_SQL`` is None: SQL can't express the stages, so the tests hold them against brute force.
 """
 
 from __future__ import annotations
@@ -19,6 +19,7 @@ LEAST_SHARE = 0.5
 
 def language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Keep documents in a known language; the labels of four fifths of them teach the model."""
+    common.release(spark)
     model = langmix.fit(docs.where(~langmix.held_out()))
     judged = langmix.predict(docs, model, COLUMNS)
     return judged.where((F.col("lang_pred") != "und") & (F.col("score") >= LEAST_SHARE)).select(*COLUMNS)
@@ -26,11 +27,13 @@ def language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 def near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Keep the document with the smallest id of each group of near copies (five-word similarity of 0.8 or more)."""
+    common.release(spark)
     return nearcopies.dedup(docs).select(*COLUMNS)
 
 
 def passages(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Cut passages of 35 words or more that occur more than once; other texts stay as they are, and emptied ones go."""
+    common.release(spark)
     cut = substrings.remove_repeated(docs, COLUMNS, ["n_words", "n_removed", "kept"])
     cut = cut.where((F.col("n_removed") == 0) | (F.col("n_removed") < F.col("n_words")))
     text = F.when(F.col("n_removed") > 0, F.col("kept")).otherwise(F.col("text"))
@@ -40,11 +43,13 @@ def passages(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 def leaks(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Drop documents that hold a benchmark item."""
+    common.release(spark)
     return decontam.clean(docs.select(*COLUMNS), common.table(spark, sf_dir, "benchmark"))
 
 
 def token_ids(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Add token ids, their number and the digest of the decoded bytes."""
+    common.release(spark)
     return bpe.encode(docs, _tokenizer_assets.path("byte_bpe_multi_50k.tiktoken"), COLUMNS, ["n_tokens", "ids", "decoded_sha256"])
 
 
@@ -64,7 +69,6 @@ def run(spark: SparkSession, sf_dir: str) -> DataFrame:
         docs = stage(spark, docs, sf_dir)
         if i < len(STAGES) - 1:
             docs, path = common.written(docs, f"stage{i}")
-            common.release(spark)
             if i:
                 common.discard(spark, before)
             before = path
