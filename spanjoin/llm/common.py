@@ -71,6 +71,19 @@ def materialise(df: DataFrame, label: str) -> tuple[DataFrame, DataFrame]:
     return DataFrame(spark._jsparkSession.internalCreateDataFrame(rows, kept._jdf.schema(), False), spark), held
 
 
+#: Rows of a file that ``compact`` writes.
+ROWS_OF_FILE = 500_000
+
+
+def compact(df: DataFrame, label: str) -> tuple[DataFrame, str]:
+    """``written`` in as few files as its rows need, however many tasks made them: for what many tasks make little of."""
+    held, used = materialise(df, label)
+    found = written(held.coalesce(1 + held.count() // ROWS_OF_FILE), label)
+    discard(df.sparkSession, used)
+    release_shuffles(df.sparkSession)
+    return found
+
+
 _held: list[DataFrame] = []
 _paths: dict[str, SparkSession] = {}
 

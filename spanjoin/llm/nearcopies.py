@@ -176,8 +176,7 @@ def links_within(members: DataFrame, rows: DataFrame, similar: float = SIMILAR,
     pivot = (F.col("blocks") > 1) & (of(1, F.col("n")) < PIVOTS)
     at = F.when(pivot, F.sequence(F.lit(0).cast("bigint"), F.col("blocks") - 1)).otherwise(F.array(of(0, F.col("blocks"))))
     inside = dealt.select("root", "id", "key", F.explode(at).alias("at")).select("id", _named(whole, F.col("at")).alias("block"), "key", F.col("key").alias("part"))
-    found, _ = C.written(verified(inside.join(rows, "id"), similar), "links-within")
-    C.release_shuffles(spark)
+    found, _ = C.compact(verified(inside.join(rows, "id"), similar), "links-within")
     large = dealt.where("blocks > 1")
     if large.isEmpty():
         C.discard(spark, dealt_used)
@@ -193,7 +192,7 @@ def links_within(members: DataFrame, rows: DataFrame, similar: float = SIMILAR,
     others = F.when(F.col("part") == F.col("main"), F.sequence(F.col("m"), F.col("m") + F.col("r") - 1)).otherwise(F.sequence(F.lit(0).cast("bigint"), F.col("m") + F.col("r") - 1))
     met = large.select("root", "key", "id", "part", ours.alias("own"), F.explode(others).alias("other"))
     across = met.select("id", _named(whole, F.least("own", "other"), F.greatest("own", "other")).alias("block"), "key", "part")
-    second, _ = C.written(verified(across.join(rows, "id"), similar), "links-across")
+    second, _ = C.compact(verified(across.join(rows, "id"), similar), "links-across")
     C.discard(spark, dealt_used)
     return found.unionByName(second)
 
@@ -210,7 +209,7 @@ def dedup(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", simil
     linked = distinct.select("key", "first", "copies").join(roots, "key", "left").withColumn("root", F.coalesce("root", "key"))
     smallest = linked.groupBy("root").agg(F.min("first").alias("least"))
     known = linked.join(smallest, "root").where("copies > 1 or least < first").select("key", "least")
-    gone, _ = C.written(drawn.select("id", "key").join(known, "key").where("id > least").select("id").distinct(), "near-copies")
+    gone, _ = C.compact(drawn.select("id", "key").join(known, "key").where("id > least").select("id").distinct(), "near-copies")
     C.discard(spark, drawn_used, distinct_used)
     C.release_shuffles(spark)
     return docs.join(gone.withColumnRenamed("id", id_col), id_col, "left_anti").select(*[C.col(c) for c in docs.columns])

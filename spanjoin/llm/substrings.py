@@ -181,7 +181,7 @@ def repeated(rows: DataFrame, window: int = WINDOW, k: int = K) -> tuple[DataFra
     told, told_path = C.materialise(told, "paths-told")
     marked = kept.join(told, ["node", "way_in", "way_out"])
     marked = marked.select("key", "at", (F.col("branches") & (F.col("n") == 1)).alias("alone"), (F.col("branches") & ((F.col("n") == 1) | (F.col("first") == F.struct("key", "at")))).alias("ask"))
-    marked, marked_path = C.written(marked, "marks")
+    marked, marked_path = C.compact(marked, "marks")
     C.discard(spark, kept_path, paths_path, ways_path, told_path)
     C.release_shuffles(spark)
 
@@ -191,7 +191,7 @@ def repeated(rows: DataFrame, window: int = WINDOW, k: int = K) -> tuple[DataFra
     met, met_path = C.materialise(hashed.groupBy("h1", "h2").agg(F.sum(F.when(F.col("key").isNull(), 2).otherwise(1)).alias("n"), F.count("key").alias("asking")).where("n > 1 and asking > 0").select("h1", "h2"), "met-windows")
     found = hashed.where("key is not null").join(met, ["h1", "h2"], "left_semi").select("key", F.col("at").alias("first"), F.col("at").alias("last"))
     sure = marked.where("not alone").select("key", (F.shiftright("at", 16) - F.shiftright("at", 8).bitwiseAND(255)).cast("int").alias("first"), (F.shiftright("at", 16) - F.col("at").bitwiseAND(255)).cast("int").alias("last"))
-    spans, spans_path = C.written(sure.unionByName(found), "spans")
+    spans, spans_path = C.compact(sure.unionByName(found), "spans")
     C.discard(spark, hashed_path, met_path, marked_path)
     C.release_shuffles(spark)
     return spans.groupBy("key").agg(F.collect_list(F.struct("first", "last")).alias("spans")), [spans_path]

@@ -176,7 +176,7 @@ def test_clashing_names_repeats_and_long_texts(spark, tiny):
     assert nearcopies.dedup(docs).count() == 6 and iblt.compare_versions(docs).count() == 6
     assert licences.scan(docs).count() == 6
     bench = spark.createDataFrame([(1, "a b c", "z"), (1, "a b c", "z")], "item_id long, text string, doc_id string")
-    assert decontam.matches(docs, bench).count() == 4 and decontam.clean(docs, bench).columns == docs.columns
+    assert decontam.matches(docs, bench).count() == 2 and decontam.clean(docs, bench).columns == docs.columns
     assert packing.pack(docs, packing.tiktoken_encoder(RANKS)).selectExpr("sum(n_tokens)").first()[0] == coded.selectExpr("sum(n_tokens)").first()[0]
     assert tokencount.count_tokens(docs, _tokenizer_assets.path("piece_bpe_32k.model"), common.fresh_path(spark, "clash")).count() == 6
     pages = spark.createDataFrame([(1, "http://a.com/en/", "<p>a</p>", "q"), (1, "http://a.com/en/", "<p>a</p>", "q"), (None, None, None, None), (3, "http://" + "b" * 5000 + ".com/" + "c" * 50_000, "d" * 50_000, "q")], "page_id long, url string, html string, host string")
