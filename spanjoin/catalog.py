@@ -219,13 +219,41 @@ def m06(spark, d):
     return store.read_nested(spark, path, ["seq", "lo", "hi", "gap"]).select(F.lit(0).alias("one"), "id", "seq", "lo", "hi", "gap")
 
 
-@query("m06b_split_store_w2", f"WITH {heads_sql(W2, CUTS['gap256'])} SELECT id, seq, {BYTES} AS raw_len FROM heads WHERE cls = 1 AND id % 7 = 0")
+MET = "EXISTS (SELECT 1 FROM heads r WHERE r.cls = 0 AND r.lo <= s.hi AND s.lo <= r.hi)"
+
+
+@query("m06b_split_store_w2", f"WITH {heads_sql(W2, CUTS['gap256'])} SELECT id, seq, {BYTES} AS raw_len FROM heads s WHERE cls = 1 AND {MET}")
 def m06b(spark, d):
-    """Bodies are read only of the containers asked for."""
+    """Bodies are read only of the containers that meet one of the other relation."""
+    path = store.shared_path(spark, "split")
+    heads = store.materialise(heads_of(W2.cells(spark, d), "gap256", nested=True), "heads")
+    store.write_split(heads.where("cls = 1"), "gaplz", path)
+    head, body = store.read_split(spark, path)
+    met = tiles.hull_candidates(heads.where("cls = 0").select(*store.HEAD), head)
+    return store.load_body(body, met.select(F.col("s_id").alias("id"), F.col("s_seq").alias("seq"))).select("id", "seq", "raw_len")
+
+
+@query("sink_nested", f"WITH {heads_sql(W3, CUTS['gap256'])} SELECT id, count(*) AS containers, CAST(sum({BYTES}) AS BIGINT) AS raw_bytes, CAST(sum(n_white) AS BIGINT) AS white FROM heads WHERE cls = 0 GROUP BY id")
+def sink_nested(spark, d):
+    """A nested store written, its packed bitmaps read back and opened."""
+    from .functions.udfs import unpack_blob
+
+    heads = heads_of(W3.cells(spark, d), "gap256", nested=True).where("cls = 0").drop("cls")
+    path = store.shared_path(spark, "nested")
+    store.write_nested(store.nested(heads, refine.bitmaps(heads, ["id", "seq"], "zlib")), path)
+    rows = store.read_nested(spark, path, ["n_white", "packer", "raw_len", "blob"])
+    return rows.groupBy("id").agg(F.count("*").alias("containers"), F.sum(F.octet_length(unpack_blob("packer", "raw_len", "blob"))).cast("bigint").alias("raw_bytes"), F.sum("n_white").alias("white"))
+
+
+@query("sink_split", f"WITH {spans_sql(W3)} SELECT id, lo, hi FROM spans WHERE cls = 1")
+def sink_split(spark, d):
+    """Heads and bodies written apart, and all bodies decoded to spans again."""
+    from .functions.udfs import bitmap_spans
+
     path = store.shared_path(spark, "split")
-    store.write_split(heads_of(W2.cells(spark, d), "gap256", nested=True).where("cls = 1"), "gaplz", path)
+    store.write_split(heads_of(W3.cells(spark, d), "gap2048", nested=True).where("cls = 1"), "bz2", path)
     head, body = store.read_split(spark, path)
-    return store.load_body(body, head.where("id % 7 = 0")).select("id", "seq", "raw_len")
+    return body.join(head.select("id", "seq", "lo"), ["id", "seq"]).select("id", F.explode(bitmap_spans("lo", "packer", "raw_len", "blob")).alias("s")).select("id", "s.lo", "s.hi")
 
 
 def packed(spark, d, packer):
@@ -244,13 +272,20 @@ for p in ("raw", "bz2", "gaplz", "zlib"):
     ORACLES[name] = f"WITH {heads_sql(W2, CUTS['gap16384'])} SELECT cls, id, seq, {BYTES} AS raw_len, TRUE AS lossless FROM heads"
 
 
-@query("w6_blobs_gaplz", "SELECT page_id, strlen(html) AS raw_len, TRUE AS lossless FROM pages")
-def w6(spark, d):
+def blobs(spark, d, name, key, text, packer):
+    """Texts as plain bytes, packed and unpacked again."""
     from .functions.udfs import pack_blob, unpack_blob
 
-    rows = spark.read.parquet(f"{d}/pages.parquet").select("page_id", F.col("html").cast("binary").alias("raw"))
-    sized = rows.select("page_id", "raw", F.octet_length("raw").cast("long").alias("raw_len"))
-    return sized.select("page_id", "raw_len", (unpack_blob(F.lit("gaplz"), "raw_len", pack_blob(F.lit("gaplz"), "raw")) == F.col("raw")).alias("lossless"))
+    rows = spark.read.parquet(f"{d}/{name}.parquet").select(key, F.col(text).cast("binary").alias("raw"))
+    sized = rows.select(key, "raw", F.octet_length("raw").cast("long").alias("raw_len"))
+    return sized.select(key, "raw_len", (unpack_blob(F.lit(packer), "raw_len", pack_blob(F.lit(packer), "raw")) == F.col("raw")).alias("lossless"))
+
+
+for p in ("raw", "bz2", "gaplz", "zlib"):
+    for name, k, text in (("pages", "page_id", "html"), ("documents", "doc_id", "text")):
+        label = f"w6_blobs_{p}" if name == "pages" else f"w6_{name}_{p}"
+        QUERIES[label] = lambda spark, d, x=(name, k, text, p): blobs(spark, d, *x)
+        ORACLES[label] = f"SELECT {k}, strlen({text}) AS raw_len, CASE WHEN {text} IS NOT NULL THEN TRUE END AS lossless FROM {name}"
 
 
 for key in ("w1", "w2", "w3"):
@@ -265,7 +300,7 @@ for key in ("w1", "w2", "w3"):
 
     QUERIES[f"m09_selectivity_{key}"] = lambda spark, d, f=sigma: f(spark, d).select("cls", "id", "seq", F.round("sigma", 9).alias("sigma"))
     ORACLES[f"m09_selectivity_{key}"] = f"{SIGMA} SELECT cls, id, seq, round(sigma, 9) AS sigma FROM priced"
-    for p in ("raw", "gaplz"):
+    for p in ("raw", "bz2", "gaplz", "zlib"):
         c = cost.CURVES[p]
 
         def priced(spark, d, f=sigma, c=c):
@@ -304,18 +339,17 @@ def cost_group_sql(w: Workload, packer: str) -> str:
         FROM leaf l JOIN p ON p.cls = l.cls AND p.id = l.id AND p.ix BETWEEN l.s AND l.e LEFT JOIN gaps ON gaps.cls = l.cls AND gaps.id = l.id AND gaps.s = l.s GROUP BY l.cls, l.id, l.s"""
 
 
-for key in ("w2", "w3"):
-    for p in ("raw", "gaplz"):
+for key in ("w1", "w2", "w3"):
+    for p in ("raw", "bz2", "gaplz", "zlib"):
         ORACLES[f"m14_cost_group_{p}_{key}"] = cost_group_sql(SMALL[key], p)
 
 
-@query("m15_sql_decompose_w3")
+@query("m15_sql_decompose_w3", f"SELECT * EXCLUDE (cls) FROM ({cost_group_sql(W3, 'gaplz')}) WHERE cls = 0")
 def m15(spark, d):
     """The grouper as an aggregate within SQL."""
     cells = W3.cells(spark, d)
-    spans.coalesce(cells).createOrReplaceTempView("m15_spans")
-    sqlapi.register(spark, cost.CostModel.of(stats.quantile_array(cells.where("cls = 1"))))
-    return spark.sql("SELECT id, c.lo, c.hi, c.n_black, c.gap FROM (SELECT id, explode(decompose(array_agg(struct(lo, hi)))) AS c FROM m15_spans WHERE cls = 0 GROUP BY id)")
+    model = cost.CostModel.of(stats.quantile_array(cells.where("cls = 1")))
+    return rounded(sqlapi.decompose_sql(spans.coalesce(cells).where("cls = 0"), model), "density")
 
 
 @query("m16_prepare_w3", f"WITH {spans_sql(W3)} SELECT id, count(*) AS n_spans, CAST(sum(hi - lo + 1) AS BIGINT) AS n_black FROM spans WHERE cls = 1 GROUP BY id")
@@ -425,6 +459,8 @@ for key in ("w2", "w3"):
     QUERIES[f"b06_size_bound_{key}"] = lambda spark, d, w=SMALL[key]: rounded(grouping.size_bound(spans.coalesce(w.cells(spark, d)), 8), "density")
     ranked = "(SELECT *, row_number() OVER (PARTITION BY cls, id ORDER BY before DESC NULLS LAST, lo) AS k FROM gapped)"
     ORACLES[f"b06_size_bound_{key}"] = f"WITH {heads_sql(SMALL[key], 'before IS NOT NULL AND k < 8', ranked)} SELECT {HEAD_OUT} FROM heads"
+    falling = "(SELECT *, sum(before) OVER (PARTITION BY cls, id ORDER BY before DESC NULLS LAST, lo ROWS UNBOUNDED PRECEDING) - before AS gone, sum(hi - lo + 1) OVER (PARTITION BY cls, id) AS black, max(hi) OVER (PARTITION BY cls, id) - min(lo) OVER (PARTITION BY cls, id) + 1 AS long FROM gapped)"
+    ORACLES[f"b07_error_bound_{key}"] = f"WITH {heads_sql(SMALL[key], 'before IS NOT NULL AND 2 * (long - gone - black) > long - gone', falling)} SELECT {HEAD_OUT} FROM heads"
     QUERIES[f"b07_error_bound_{key}"] = lambda spark, d, w=SMALL[key]: rounded(grouping.error_bound(spans.coalesce(w.cells(spark, d)), 0.5), "density")
     QUERIES[f"b13_equi_width_{key}"] = lambda spark, d, w=SMALL[key]: stats.equi_width(w.cells(spark, d).where("cls = 0"))
     ORACLES[f"b13_equi_width_{key}"] = f"WITH {cells_sql(SMALL[key])}, e AS (SELECT min(z) AS lo, max(z) AS hi FROM cells WHERE cls = 0) SELECT CAST(least({V - 1}, (z - lo) * {V} // (hi - lo + 1)) AS INTEGER) AS b, count(*) AS n FROM cells, e WHERE cls = 0 GROUP BY 1"
@@ -450,22 +486,81 @@ QUERIES["a14_regret_w3"] = lambda spark, d: metrics.regret(*both(W3, spark, d),
 QUERIES["a15_calibrate_w2"] = lambda spark, d: metrics.calibration(heads_of(W2.cells(spark, d), "gap16384", nested=True))
 QUERIES["a16_calibrate_cf_w2"] = lambda spark, d: metrics.calibration_cf(heads_of(W2.cells(spark, d), "gap32"))
 QUERIES["x7_selectivity_by_v_w2"] = lambda spark, d: metrics.selectivity_by_v(W2.cells(spark, d), heads_of(W2.cells(spark, d), "gap256"))
-QUERIES["m08_approx_quantiles_w2"] = lambda spark, d: stats.z_quantiles(W2.cells(spark, d).where("cls = 0"), mode="approx")
+ORACLES["x7_selectivity_by_v_w2"] = " UNION ALL ".join(
+    f"""SELECT {v} AS v, round(avg(abs(estimated - observed)), 9) AS mean_error FROM (WITH {heads_sql(W2, CUTS['gap256'])}, {quantiles_sql(v)}, n AS (SELECT count(*) AS n FROM heads WHERE cls = 1),
+        o AS (SELECT r.id, r.seq, count(s.id) AS met FROM heads r LEFT JOIN heads s ON {OVER} WHERE r.cls = 0 GROUP BY ALL)
+        SELECT round({sigma_sql('h.lo', 'h.hi', 'h.cls', v)}, 9) AS estimated, round(CAST(met AS DOUBLE) / CAST(n AS DOUBLE), 9) AS observed FROM heads h JOIN o ON h.id = o.id AND h.seq = o.seq, n WHERE h.cls = 0)"""
+    for v in (10, 100, 1000)
+)
+DECIDED = f"SELECT DISTINCT r.id AS r_id, s.id AS s_id FROM heads r JOIN heads s ON {OVER} WHERE {ANY}"
+ORACLES["a12_pages_w2"] = f"""WITH {heads_sql(W2, CUTS['gap32'])}, decided AS ({DECIDED}),
+    asked AS (SELECT DISTINCT s.id, s.seq, s.lo, s.hi FROM heads r JOIN heads s ON {OVER} WHERE NOT EXISTS (SELECT 1 FROM decided d WHERE d.r_id = r.id AND d.s_id = s.id))
+    SELECT count(*) AS bodies, CAST(sum(ceil({BYTES} / 8192.0)) AS BIGINT) AS pages FROM asked"""
+def rank_error(spark, d, found) -> DataFrame:
+    """Whether each of 101 approximate quantiles lies within two hundredths of its rank."""
+    rows = W2.cells(spark, d).where("cls = 0").select("z")
+    n = rows.agg(F.count("*").alias("n"))
+    ranks = rows.join(F.broadcast(found), F.col("z") <= F.col("q")).groupBy("i", "q").agg(F.count("*").alias("upto"), F.count_if(F.col("z") < F.col("q")).alias("below"))
+    wanted = F.col("i") * F.col("n") / V
+    near = (F.col("below") <= wanted + F.col("n") / 50) & (F.col("upto") >= wanted - F.col("n") / 50)
+    return found.select("i").join(ranks, "i", "left").crossJoin(F.broadcast(n)).select(F.col("i").cast("int").alias("i"), F.coalesce(near, F.lit(False)).alias("near"))
+
+
+NEAR = f"SELECT CAST(range AS INTEGER) AS i, TRUE AS near FROM range({V + 1})"
+
+
+@query("m08_approx_quantiles_w2", NEAR)
+def m08_approx(spark, d):
+    return rank_error(spark, d, stats.z_quantiles(W2.cells(spark, d).where("cls = 0"), mode="approx"))
+
+
 
 for w in (W1_9, W1_10, W1_11, W2_HI):
     QUERIES[f"a01_dataset_{w.name}"] = lambda spark, d, w=w: metrics.dataset(w.cells(spark, d), w.bits, w.dims)
     ORACLES[f"a01_dataset_{w.name}"] = f"WITH {cells_sql(w)} SELECT cls, count(*) AS n_cells, count(DISTINCT id) AS n_objects, CAST({1 << w.bits * w.dims} AS BIGINT) AS space FROM cells GROUP BY cls"
 
 
-@query("m08_catalog_quantiles_w2")
+@query("m08_catalog_quantiles_w2", NEAR)
 def m08_catalog(spark, d):
-    """The engine's own histogram as quantiles; approximate, so rows only."""
+    """The engine's own histogram as quantiles."""
     q = stats.catalog_quantiles(W2.cells(spark, d).where("cls = 0"), "spanjoin_column_statistics")
-    return spark.createDataFrame(list(enumerate(q)), "i int, q long")
+    return rank_error(spark, d, spark.createDataFrame(list(enumerate(q)), "i int, q long"))
+
+
+for label, how in {"no_certainty": {"certainty": False}, "no_density_order": {"order_by_density": False}}.items():
+    QUERIES[f"b12_{label}_w2"] = lambda spark, d, how=how: join.intersect_join(*both(W2, spark, d), checked=True, grouper="gap", max_gap=2048, **how)
+    ORACLES[f"b12_{label}_w2"] = f"WITH {cells_sql(W2)} {PAIRS_SQL}"
+
+# ---- experiments over the large workloads: what is exact, by gap limit ----
+
+STEPS = (0, 256, 4096, 65536, 1 << 20, 1 << 40)
+
+
+def steps_sql(w: Workload, steps: tuple[int, ...], body: str) -> str:
+    return " UNION ALL ".join(f"SELECT * FROM (WITH {heads_sql(w, f'before > {x}')} {body.format(x=x)})" for x in steps)
+
+
+for key, w in {"w1_9": W1_9, "w2_hi": W2_HI}.items():
+    QUERIES[f"x02_storage_by_limit_{key}"] = lambda spark, d, w=w: metrics.sweep_gap(store.materialise(spans.coalesce(w.cells(spark, d)), "spans"), STEPS)
+    ORACLES[f"x02_storage_by_limit_{key}"] = steps_sql(w, STEPS, f"SELECT CAST({{x}} AS BIGINT) AS max_gap, count(*) AS containers, CAST(sum({BYTES}) AS BIGINT) AS raw_bytes FROM heads")
+    QUERIES[f"x03_x04_candidates_by_limit_{key}"] = lambda spark, d, w=w: metrics.sweep_candidates(store.materialise(spans.coalesce(w.cells(spark, d)), "spans"), STEPS[2:])
+    ORACLES[f"x03_x04_candidates_by_limit_{key}"] = steps_sql(w, STEPS[2:], f"SELECT CAST({{x}} AS BIGINT) AS max_gap, count(*) AS candidates, count(DISTINCT (r.id, s.id)) AS pairs FROM heads r JOIN heads s ON {OVER}")
+
+
+@query("x02_storage_by_packer_w1_9")
+def x02_packers(spark, d):
+    """Bytes of all bitmaps of S by limit and packer; ``raw`` is checked by ``x02_storage_by_limit``."""
+    found, out = store.materialise(spans.coalesce(W1_9.cells(spark, d)).where("cls = 1"), "spans"), None
+    for x in STEPS:
+        one = metrics.storage(grouping.gap_group(found, x, nested=True), ["raw", "bz2", "gaplz", "zlib"]).withColumn("max_gap", F.lit(x).cast("bigint"))
+        out = one if out is None else out.unionByName(one)
+    return out
+
 
+@query("x05_speedup_w2_hi")
+def x05(spark, d):
+    return metrics.speedup(*both(W2_HI, spark, d))
 
-for alias, name in {"sink_nested": "m06_nested_store_w2", "sink_split": "m06b_split_store_w2", "b12_no_certainty_w3": "m21_variant_no_certainty_w3", "b12_no_density_order_w3": "m21_variant_no_density_order_w3"}.items():
-    QUERIES[alias], ORACLES[alias] = QUERIES[name], ORACLES[name]
 
 for found in (relational, activity):
     QUERIES.update(found.QUERIES)

@@ -10,16 +10,20 @@ def raw_length(lo: int, hi: int) -> int:
 
 
 def encode(lo: np.ndarray, hi: np.ndarray) -> bytes:
-    """The bitmap of ascending disjoint spans."""
+    """The bitmap of ascending disjoint spans, made from their bytes, not from their cells."""
     lo, hi = np.asarray(lo, np.int64), np.asarray(hi, np.int64)
     if not len(lo):
         return b""
     start = int(lo[0]) // 8
-    n = raw_length(int(lo[0]), int(hi[-1]))
-    change = np.zeros(n * 8 + 1, np.int8)
-    change[lo - start * 8] = 1
-    np.add.at(change, hi + 1 - start * 8, -1)
-    return np.packbits(np.cumsum(change[:-1], dtype=np.int8).view(np.uint8)).tobytes()
+    out = np.zeros(raw_length(int(lo[0]), int(hi[-1])), np.uint8)
+    a, b = (lo >> 3) - start, (hi >> 3) - start
+    head, tail = (0xFF >> (lo & 7)).astype(np.uint8), (0xFF << (7 - (hi & 7)) & 0xFF).astype(np.uint8)
+    one = a == b
+    np.bitwise_or.at(out, a, np.where(one, head & tail, head))
+    np.bitwise_or.at(out, b[~one], tail[~one])
+    for i in np.flatnonzero(b - a > 1).tolist():
+        out[a[i] + 1 : b[i]] = 0xFF
+    return out.tobytes()
 
 
 def decode(lo: int, blob: bytes) -> tuple[np.ndarray, np.ndarray]:
@@ -41,22 +45,30 @@ def intersect(lo_a: int, a: bytes, lo_b: int, b: bytes) -> bool:
     return bool(np.bitwise_and(x, y).any())
 
 
-def holds_any(first: int, blob: bytes, lo: np.ndarray, hi: np.ndarray) -> bool:
-    """Whether a bitmap that starts in cell ``first``'s byte has a one within ascending spans.
+def holds(first: int, blob: bytes, lo: np.ndarray, hi: np.ndarray) -> np.ndarray:
+    """For each span, whether a bitmap that starts in cell ``first``'s byte has a one within it.
 
     The spans' bitmap is anded byte by byte too, but only bytes with a one in it are made: the first and last of each span,
     and what lies between them is asked for as a whole.
     """
     raw = np.frombuffer(blob, np.uint8)
     start = first // 8 * 8
-    keep = (hi >= start) & (lo < start + 8 * len(raw))
-    lo, hi = np.maximum(lo[keep] - start, 0), np.minimum(hi[keep] - start, 8 * len(raw) - 1)
-    if not len(lo):
-        return False
+    found = (hi >= start) & (lo < start + 8 * len(raw))
+    at = np.flatnonzero(found)
+    if not len(at):
+        return found
+    lo, hi = np.maximum(lo[at] - start, 0), np.minimum(hi[at] - start, 8 * len(raw) - 1)
     a, b = lo >> 3, hi >> 3
     head, tail = (0xFF >> (lo & 7)).astype(np.uint8), (0xFF << (7 - (hi & 7)) & 0xFF).astype(np.uint8)
     one = a == b
-    if (raw[a] & np.where(one, head & tail, head)).any() or (raw[b] & np.where(one, 0, tail).astype(np.uint8)).any():
-        return True
-    wide = np.flatnonzero(b - a > 1)
-    return any(raw[i + 1 : j].any() for i, j in zip(a[wide].tolist(), b[wide].tolist(), strict=True))
+    hit = ((raw[a] & np.where(one, head & tail, head)) | (raw[b] & np.where(one, 0, tail).astype(np.uint8))) != 0
+    wide = np.flatnonzero(~hit & (b - a > 1))
+    if len(wide):
+        ones = np.flatnonzero(raw)
+        hit[wide] = np.searchsorted(ones, a[wide] + 1) < np.searchsorted(ones, b[wide])
+    found[at] = hit
+    return found
+
+
+def holds_any(first: int, blob: bytes, lo: np.ndarray, hi: np.ndarray) -> bool:
+    return bool(holds(first, blob, lo, hi).any())

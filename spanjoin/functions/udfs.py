@@ -44,12 +44,48 @@ def bitmap_and(lo_a: pa.Array, a: pa.Array, lo_b: pa.Array, b: pa.Array) -> pa.A
     return pa.array([bitmap.intersect(*x) for x in zip(lo_a.to_pylist(), a.to_pylist(), lo_b.to_pylist(), b.to_pylist(), strict=True)], pa.bool_())
 
 
-@arrow_udf(T.BooleanType())
-def covers_hit(a: pa.Array, b: pa.Array) -> pa.Array:
-    """Whether two nested covers (structs with ``lo``, ``hi``, ``blob``, raw and ascending) share a cell."""
-    from ..operators.refine import covers_intersect
+def _surely(a: dict, b: dict) -> bool:
+    """The tests of ``operators.certainty`` on two containers whose hulls overlap."""
+    overlap = min(a["hi"], b["hi"]) - max(a["lo"], b["lo"]) + 1
+    if a["n_white"] + b["n_white"] < overlap or a["lo"] in (b["lo"], b["hi"]) or a["hi"] in (b["lo"], b["hi"]):
+        return True
+    return any(x["n_white"] == 0 and (x["hi"] - x["lo"] + 1 > y["gap"] or x["lo"] <= y["lo"] <= x["hi"] or x["lo"] <= y["hi"] <= x["hi"]) for x, y in ((a, b), (b, a)))
+
+
+def _pairs(a: list[dict], b: list[dict]) -> list[tuple[int, int]]:
+    """Containers of two ascending covers whose hulls overlap."""
+    i = j = 0
+    out = []
+    while i < len(a) and j < len(b):
+        if a[i]["lo"] <= b[j]["hi"] and b[j]["lo"] <= a[i]["hi"]:
+            out.append((i, j))
+        if a[i]["hi"] <= b[j]["hi"]:
+            i += 1
+        else:
+            j += 1
+    return out
+
+
+def _hit(a: list[dict], b: list[dict]) -> bool:
+    """All pairs' heads first; then bitmaps, the densest pair first, each unpacked once."""
+    met = _pairs(a, b)
+    if any(_surely(a[i], b[j]) for i, j in met):
+        return True
+    raw: dict[tuple[int, int], bytes] = {}
+
+    def opened(side: int, cover: list[dict], i: int) -> bytes:
+        if (side, i) not in raw:
+            c = cover[i]
+            raw[side, i] = packers.unpack(c["packer"], c["blob"], c["raw_len"])
+        return raw[side, i]
+
+    for i, j in sorted(met, key=lambda x: -a[x[0]]["density"] * b[x[1]]["density"]):
+        if bitmap.intersect(a[i]["lo"], opened(0, a, i), b[j]["lo"], opened(1, b, j)):
+            return True
+    return False
 
-    def plain(cover: list[dict]) -> list[tuple[int, int, bytes]]:
-        return [(c["lo"], c["hi"], c["blob"]) for c in cover]
 
-    return pa.array([covers_intersect(plain(x), plain(y)) for x, y in zip(a.to_pylist(), b.to_pylist(), strict=True)], pa.bool_())
+@arrow_udf(T.BooleanType())
+def covers_hit(a: pa.Array, b: pa.Array) -> pa.Array:
+    """Whether two nested covers (structs of a head, ``packer``, ``raw_len`` and ``blob``, ascending) share a cell."""
+    return pa.array([_hit(x, y) for x, y in zip(a.to_pylist(), b.to_pylist(), strict=True)], pa.bool_())

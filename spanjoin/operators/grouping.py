@@ -3,7 +3,7 @@
 from __future__ import annotations
 
 import heapq
-from collections.abc import Callable, Sequence
+from collections.abc import Callable, Iterator, Sequence
 
 import numpy as np
 import pyarrow as pa
@@ -70,13 +70,13 @@ def gap_tree(lo: Sequence[int], hi: Sequence[int]) -> tuple[list[int], list[int]
 def cost_cuts(lo: Sequence[int], hi: Sequence[int], model: CostModel) -> list[int]:
     """Places to cut (after span i): from the top, cut at the largest gap while both parts together are cheaper."""
     left, right, root = gap_tree(lo, hi)
-    price, cuts = model.price, []
-    open_ = [(root, 0, len(lo) - 1, price(lo[0], hi[-1]))]
+    price, cuts = model.pricer(np.asarray(lo, np.int64), np.asarray(hi, np.int64)), []
+    open_ = [(root, 0, len(lo) - 1, price(0, len(lo) - 1))]
     while open_:
         g, s, e, whole = open_.pop()
         if g < 0:
             continue
-        a, b = price(lo[s], hi[g]), price(lo[g + 1], hi[e])
+        a, b = price(s, g), price(g + 1, e)
         if a + b < whole:
             cuts.append(g)
             open_.append((left[g], s, g, a))
@@ -115,50 +115,88 @@ def capped_cuts(lo: Sequence[int], hi: Sequence[int], cuts: list[int], most_byte
     return sorted(out)
 
 
-def _heads(lo: np.ndarray, hi: np.ndarray, cuts: list[int]) -> dict[str, np.ndarray]:
-    first = np.array([0, *(c + 1 for c in cuts)])
-    last = np.array([*cuts, len(lo) - 1])
+def _heads(lo: np.ndarray, hi: np.ndarray, first: np.ndarray) -> dict[str, np.ndarray]:
+    """Heads of the containers that start at the spans ``first``."""
+    if not len(first):
+        return {n: np.zeros(0, np.float64 if n == "density" else np.int64) for n, _ in HEAD[1:]}
+    last = np.append(first[1:], len(lo)) - 1
     black = np.concatenate([[0], np.cumsum(hi - lo + 1)])
-    gaps = np.concatenate([lo[1:] - hi[:-1] - 1, [0]])
-    inner = gaps.copy()
+    inner = np.concatenate([lo[1:] - hi[:-1] - 1, [0]])
     inner[last] = 0
     n_black, length = black[last + 1] - black[first], hi[last] - lo[first] + 1
     return {
-        "seq": np.arange(len(first), dtype=np.int32), "lo": lo[first], "hi": hi[last], "n_black": n_black, "n_white": length - n_black,
+        "lo": lo[first], "hi": hi[last], "n_black": n_black, "n_white": length - n_black,
         "gap": np.maximum.reduceat(inner, first), "n_spans": last - first + 1, "density": n_black / length,
     }
 
 
-def cut_group(spans: DataFrame, cuts_of: Callable[..., list[int]], keys: Sequence[str] = KEYS, nested: bool = False) -> DataFrame:
-    """Containers of each object, one object at a time in a worker; ``cuts_of`` takes its spans and its keys."""
-    fields = [spans.schema[k] for k in keys] + [T.StructField(n, t) for n, t in HEAD] + ([T.StructField("spans", SPANS)] if nested else [])
-    schema = T.StructType(fields)
+def shortened(lo: np.ndarray, hi: np.ndarray, most_bytes: int, *along: np.ndarray) -> list[np.ndarray]:
+    """Spans, and what goes along with them, cut at whole multiples of ``most_bytes`` where they pass one."""
+    first, last = (lo >> 3) // most_bytes, (hi >> 3) // most_bytes
+    many = last - first + 1
+    take = np.repeat(np.arange(len(lo)), many)
+    nth = np.arange(len(take)) - np.repeat(np.cumsum(many) - many, many)
+    block = (first[take] + nth) * most_bytes * 8
+    return [np.maximum(lo[take], block), np.minimum(hi[take], block + most_bytes * 8 - 1), *(x[take] for x in along)]
+
 
-    def run(key: tuple, table: pa.Table) -> pa.Table:
-        lo, hi = table.column("lo").to_numpy(), table.column("hi").to_numpy()
-        order = np.argsort(lo)
-        lo, hi = lo[order], hi[order]
-        cuts = cuts_of(lo.tolist(), hi.tolist(), *(k.as_py() for k in key))
-        found = _heads(lo, hi, cuts)
-        n = len(found["seq"])
-        cols = [pa.array([k.as_py()] * n, k.type) for k in key] + [pa.array(x) for x in found.values()]
-        if nested:
-            at = pa.array(np.concatenate([[0], np.array([*cuts, len(lo) - 1]) + 1]).astype(np.int32))
-            cols.append(pa.ListArray.from_arrays(at, pa.StructArray.from_arrays([pa.array(lo), pa.array(hi)], ["lo", "hi"])))
-        return pa.Table.from_arrays(cols, schema.names)
+def cut_group(spans: DataFrame, cuts_of: Callable[..., list[int]], keys: Sequence[str] = KEYS, nested: bool = False, most_bytes: int | None = None) -> DataFrame:
+    """Containers of each object; ``cuts_of`` takes its spans and its keys, and its spans' ``seq`` if they have one.
 
-    return spans.select(*keys, "lo", "hi").groupBy(*keys).applyInArrow(run, schema)
+    No container's byte sequence passes ``most_bytes``: it is cut at its largest gaps, and spans at whole multiples.
+    """
+    fields = [spans.schema[k] for k in keys] + [T.StructField(n, t) for n, t in HEAD] + ([T.StructField("spans", SPANS)] if nested else [])
+    schema, of_span = T.StructType(fields), ["lo", "hi", *(["seq"] if "seq" in spans.columns else [])]
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            lists = batch.column("spans")
+            ends, flat = lists.offsets.to_numpy().tolist(), lists.values
+            values = [flat.field(c).to_numpy() for c in of_span]
+            owners = list(zip(*(batch.column(k).to_pylist() for k in keys), strict=True))
+            parts, firsts, counts, at = [], [], [], 0
+            for own, s, e in zip(owners, ends, ends[1:], strict=False):
+                order = np.argsort(values[0][s:e], kind="stable")
+                lo, hi, *seq = (x[s:e][order] for x in values)
+                if most_bytes is not None and (hi[-1] >> 3) // most_bytes != (lo[0] >> 3) // most_bytes:
+                    lo, hi, *seq = shortened(lo, hi, most_bytes, *seq)
+                cuts = cuts_of(lo.tolist(), hi.tolist(), *own, *(x.tolist() for x in seq))
+                if most_bytes is not None and (hi[-1] >> 3) - (lo[0] >> 3) >= most_bytes:
+                    cuts = capped_cuts(lo.tolist(), hi.tolist(), cuts, most_bytes)
+                parts.append((lo, hi))
+                firsts.append(np.array([0, *(c + 1 for c in cuts)]) + at)
+                counts.append(len(cuts) + 1)
+                at += len(lo)
+            if not parts:
+                continue
+            lo, hi = (np.concatenate([x[i] for x in parts]) for i in (0, 1))
+            first, counts = np.concatenate(firsts), np.array(counts)
+            seq = np.arange(len(first)) - np.repeat(np.cumsum(counts) - counts, counts)
+            take = pa.array(np.repeat(np.arange(len(counts)), counts))
+            cols = [*[batch.column(k).take(take) for k in keys], pa.array(seq.astype(np.int32)), *map(pa.array, _heads(lo, hi, first).values())]
+            if nested:
+                cols.append(pa.ListArray.from_arrays(pa.array(np.append(first, len(lo)).astype(np.int32)), pa.StructArray.from_arrays([pa.array(lo), pa.array(hi)], ["lo", "hi"])))
+            yield pa.RecordBatch.from_arrays(cols, schema.names)
+
+    # a row for each object, dealt as the spans are already
+    return spans.groupBy(*keys).agg(F.collect_list(F.struct(*of_span)).alias("spans")).mapInArrow(run, schema)
+
+
+def capped(heads: DataFrame, most_bytes: int, keys: Sequence[str] = KEYS) -> DataFrame:
+    """Nested ``heads`` with every container cut to ``most_bytes``; other containers stay, but for their numbers."""
+    spans = heads.select(*keys, "seq", F.explode("spans").alias("s")).select(*keys, "seq", "s.lo", "s.hi")
+
+    def cuts(lo: list[int], hi: list[int], *rest) -> list[int]:
+        seq = rest[-1]
+        return [i for i in range(len(lo) - 1) if seq[i] != seq[i + 1]]
+
+    return cut_group(spans, cuts, keys, True, most_bytes)
 
 
 def cost_group(spans: DataFrame, models: dict[int, CostModel], keys: Sequence[str] = KEYS, nested: bool = False, most_bytes: int | None = None) -> DataFrame:
     """The cost-based grouper; ``models`` by class, each made from the partner's quantiles."""
-
-    def cuts(lo: list[int], hi: list[int], cls: int, *rest) -> list[int]:
-        found = cost_cuts(lo, hi, models[cls])
-        return found if most_bytes is None else capped_cuts(lo, hi, found, most_bytes)
-
-    return cut_group(spans, cuts, keys, nested)
+    return cut_group(spans, lambda lo, hi, cls, *rest: cost_cuts(lo, hi, models[cls]), keys, nested, most_bytes)
 
 
-def error_bound(spans: DataFrame, eps: float, keys: Sequence[str] = KEYS, nested: bool = False) -> DataFrame:
-    return cut_group(spans, lambda lo, hi, *key: error_cuts(lo, hi, eps), keys, nested)
+def error_bound(spans: DataFrame, eps: float, keys: Sequence[str] = KEYS, nested: bool = False, most_bytes: int | None = None) -> DataFrame:
+    return cut_group(spans, lambda lo, hi, *key: error_cuts(lo, hi, eps), keys, nested, most_bytes)

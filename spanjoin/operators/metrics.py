@@ -7,14 +7,14 @@ from collections.abc import Iterator, Sequence
 from dataclasses import replace
 
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions import bitmap, packers
 from . import certainty, grouping, stats
 from .cost import C_F, CURVES, PAGE, Curve, calibrate, calibrate_cf, n_bytes
 from .refine import bitmaps
-from .spans import KEYS, with_gap
+from .spans import KEYS, coalesce, with_gap
 
 #: Gap limits of the sweep, on a logarithmic scale; the last stands for no limit.
 LIMITS = (0, 4, 32, 256, 2048, 16384, 131072, 1 << 40)
@@ -98,7 +98,7 @@ def selectivity_error(cells: DataFrame, heads: DataFrame, v: int = stats.V) -> D
 def selectivity_by_v(cells: DataFrame, heads: DataFrame, resolutions: Sequence[int] = (10, 100, 1000)) -> DataFrame:
     out = None
     for v in resolutions:
-        one = selectivity_error(cells, heads, v).agg(F.lit(v).alias("v"), F.avg(F.abs(F.col("estimated") - F.col("observed"))).alias("mean_error"))
+        one = selectivity_error(cells, heads, v).agg(F.lit(v).alias("v"), F.round(F.avg(F.abs(F.col("estimated") - F.col("observed"))), 9).alias("mean_error"))
         out = one if out is None else out.unionByName(one)
     return out
 
@@ -118,7 +118,7 @@ def pages(run) -> DataFrame:
 
 
 class PhaseTimer:
-    """Wall clock of each phase; a phase ends when its DataFrame is written to nowhere."""
+    """Wall clock of each phase; a phase ends when its table is written."""
 
     def __init__(self) -> None:
         self.seconds: dict[str, float] = {}
@@ -126,8 +126,6 @@ class PhaseTimer:
     def run(self, phase: str, make):
         start = time.perf_counter()
         made = make()
-        if isinstance(made, DataFrame):
-            made.write.format("noop").mode("overwrite").save()
         self.seconds[phase] = self.seconds.get(phase, 0.0) + time.perf_counter() - start
         return made
 
@@ -135,25 +133,27 @@ class PhaseTimer:
 def timed_join(r: DataFrame, s: DataFrame, config) -> tuple[dict[str, float], dict[str, int]]:
     """Seconds of preparation, grouping on the fly, filter and refinement; numbers of pairs, stored containers and bytes, and candidates."""
     from ..plans import join
-    from ..plans.store import materialise
-
-    timer = PhaseTimer()
-    q_r = stats.quantile_array(r, v=config.v)
-    inner = timer.run("preparation", lambda: join.prepare(s, q_r, config, checked=True))
-    outer = timer.run("grouping", lambda: materialise(join.cover_outer(r, inner.q, config, checked=True), "outer")).drop("cls")
-    heads = outer.select(*join.HEAD)
-    candidates = timer.run("filter", lambda: materialise(join.hull_candidates(heads, inner.head, config.strategy, inner.q), "timed"))
-
-    def refined() -> DataFrame:
-        decided = join.decided_pairs(candidates)
-        left = candidates.join(decided, ["r_id", "s_id"], "left_anti") if config.certainty else candidates
-        hits = join._opened(left, outer, inner).distinct()
-        return materialise(decided.unionByName(hits) if config.certainty else hits, "pairs")
-
-    pairs = timer.run("refinement", refined)
+    from ..plans.store import discard, written
+
+    timer, used = PhaseTimer(), []
+
+    def kept(df: DataFrame, label: str) -> DataFrame:
+        found, path = written(df, label)
+        used.append(path)
+        return found
+
+    spans_r, spans_s = timer.run("spans", lambda: kept(coalesce(r, ("id",)), "outer-spans")), timer.run("spans", lambda: kept(coalesce(s, ("id",)), "inner-spans"))
+    q_r = stats.quantile_array(spans_r, v=config.v)
+    inner = timer.run("preparation", lambda: join.prepare_spans(spans_s, q_r, config))
+    outer = timer.run("grouping", lambda: kept(join.group(spans_r, config, inner.q).drop("cls"), "outer"))
+    candidates = timer.run("filter", lambda: kept(join.hull_candidates(outer.select(*join.HEAD), inner.head, config.strategy, inner.q), "candidates"))
+    run = timer.run("refinement", lambda: join.refined(candidates, outer, inner, None, config, kept))
+    pairs = timer.run("refinement", lambda: kept(run.pairs, "pairs"))
     timer.seconds["total"] = sum(timer.seconds.values())
     stored = inner.body.agg(F.count("*").alias("containers"), F.coalesce(F.sum(F.octet_length("blob")), F.lit(0)).alias("bytes")).first()
-    return timer.seconds, {"pairs": pairs.count(), "containers": stored.containers, "bytes": stored.bytes, "candidates": candidates.count()}
+    facts = {"pairs": pairs.count(), "containers": stored.containers, "bytes": stored.bytes, "candidates": candidates.count(), "waves": run.waves}
+    discard(*used, inner.path)
+    return timer.seconds, facts
 
 
 def phases(r: DataFrame, s: DataFrame, config) -> DataFrame:
@@ -179,6 +179,19 @@ def sweep_gap(spans: DataFrame, limits: Sequence[int]) -> DataFrame:
     return out
 
 
+def sweep_candidates(spans: DataFrame, limits: Sequence[int]) -> DataFrame:
+    """Hull candidates and the object pairs among them for each limit."""
+    from ..plans.tiles import hull_candidates
+
+    out = None
+    for x in limits:
+        heads = grouping.gap_group(spans, x)
+        r, s = (heads.where(F.col("cls") == c).select("id", "seq", "lo", "hi") for c in (0, 1))
+        one = hull_candidates(r, s).agg(F.lit(x).cast("bigint").alias("max_gap"), F.count("*").alias("candidates"), F.countDistinct("r_id", "s_id").alias("pairs"))
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
 def regret(r: DataFrame, s: DataFrame, packer: str, limits: Sequence[int | None]) -> DataFrame:
     """Join seconds for each gap limit and for the cost-based grouper, and their ratio to the best limit."""
     from ..plans.join import Config
@@ -191,11 +204,18 @@ def regret(r: DataFrame, s: DataFrame, packer: str, limits: Sequence[int | None]
     return r.sparkSession.createDataFrame([(*x, x[2] / best) for x in rows], "grouper string, max_gap long, seconds double, to_best double")
 
 
-def calibration(heads: DataFrame, samples: int = 64) -> DataFrame:
-    """Measured unpacking time by byte length, next to the fixed curve. ``samples`` bitmaps are looked at."""
-    raw = [bytes(x.blob) for x in bitmaps(heads.orderBy("id", "seq").limit(samples), ["id", "seq"]).collect()]
-    rows = [(name, n, t, float(CURVES[name].cost(n))) for name in packers.PACKERS for n, t in calibrate(name, raw)]
-    return heads.sparkSession.createDataFrame(rows, "packer string, n_bytes long, seconds double, fixed_cost double")
+def calibrated(heads: DataFrame, names: Sequence[str] = tuple(packers.PACKERS), each: int = 48) -> dict[str, Curve]:
+    """Look-up tables measured on this machine, over ``each`` bitmaps of every octave of length; feed them to ``Config.curve``."""
+    octave = F.length(F.bin(n_bytes(F.col("lo"), F.col("hi"))))
+    ranked = heads.withColumn("n", F.row_number().over(Window.partitionBy(octave).orderBy(F.xxhash64("id", "seq"))))
+    raw = [bytes(x.blob) for x in bitmaps(ranked.where(F.col("n") <= each), ["id", "seq"]).select("blob").collect()]
+    return {name: Curve.fitted(name, calibrate(name, raw)) for name in names} if raw else {}
+
+
+def calibration(heads: DataFrame) -> DataFrame:
+    """The measured look-up tables as rows, next to the fixed ones' cost at the same lengths."""
+    rows = [(p, *x, float(CURVES[p].cost(x[0]))) for p, c in calibrated(heads).items() for x in c.points]
+    return heads.sparkSession.createDataFrame(rows, "packer string, n_bytes long, cost_io double, cost_cpu double, fixed_cost double")
 
 
 def calibration_cf(heads: DataFrame) -> DataFrame:

@@ -45,12 +45,11 @@ def bitmaps(heads: DataFrame, keys: Sequence[str], packer: str = "raw") -> DataF
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
+            lists = batch.column("spans")
+            ends, lo, hi = lists.offsets.to_numpy(), lists.values.field("lo").to_numpy(), lists.values.field("hi").to_numpy()
             for at in range(0, batch.num_rows, 256):
-                part = batch.slice(at, 256)
-                raw = []
-                for spans in part.column("spans"):
-                    flat = spans.values
-                    raw.append(bitmap.encode(flat.field("lo").to_numpy(), flat.field("hi").to_numpy()))
+                part, own = batch.slice(at, 256), ends[at : at + 257].tolist()
+                raw = [bitmap.encode(lo[a:b], hi[a:b]) for a, b in zip(own, own[1:], strict=False)]
                 yield pa.RecordBatch.from_arrays([*[part.column(k) for k in keys], pa.array([packer] * len(raw)), pa.array([len(x) for x in raw], pa.int64()), pa.array([packers.pack(packer, x) for x in raw], pa.binary())], schema.names)
 
     return heads.select(*keys, "spans").mapInArrow(run, schema)
@@ -60,41 +59,42 @@ def bitmaps(heads: DataFrame, keys: Sequence[str], packer: str = "raw") -> DataF
 RUN = 8192
 
 
-def refine_bitmaps(candidates: DataFrame, bodies: DataFrame) -> DataFrame:
+def refine_bitmaps(candidates: DataFrame, outer: DataFrame, bodies: DataFrame) -> DataFrame:
     """``r_id``, ``s_id`` of pairs that share a cell.
 
-    ``candidates``: ``r_id``, ``r_spans``, ``s_id``, ``s_seq``, ``s_lo``, ``s_hi``; ``bodies``: ``id``, ``seq``, ``packer``, ``raw_len``,
-    ``blob``. Each packed body is sent once, ahead of its sorted candidates, and unpacked once; R's side, made on the fly,
-    goes as the spans within the other hull, whose bytes are anded with the body's. A body with many
-    candidates goes to several runs, so that no task has to take them all.
+    ``candidates``: ``r_id``, ``r_seq``, ``s_id``, ``s_seq``, ``s_lo``, ``s_hi``; ``outer``: R's containers with ``spans``; ``bodies``:
+    ``id``, ``seq``, ``packer``, ``raw_len``, ``blob``. Each packed body is sent once, ahead of the spans that meet its hull, and
+    unpacked once; all its spans' bytes are anded with it in one go. R's spans are rows, not lists that each candidate would
+    carry. A body with many candidates goes to several runs, so that no task has to take them all.
     """
     spark = candidates.sparkSession
     asked = candidates.groupBy(F.col("s_id").alias("id"), F.col("s_seq").alias("seq")).agg((F.count("*") / RUN).cast("int").alias("more"))
     sent = bodies.join(asked, ["id", "seq"]).select(F.col("id").alias("s_id"), F.col("seq").alias("s_seq"), F.explode(F.sequence(F.lit(0), F.col("more"))).alias("salt"), "packer", "raw_len", "blob")
     many = asked.where("more > 0").select(F.col("id").alias("s_id"), F.col("seq").alias("s_seq"), "more")
-    near = F.filter("r_spans", lambda x: (x["lo"] <= F.col("s_hi")) & (x["hi"] >= F.col("s_lo")))
-    rows = candidates.join(many, ["s_id", "s_seq"], "left").select("s_id", "s_seq", F.pmod(F.xxhash64("r_id"), F.coalesce("more", F.lit(0)) + 1).cast("int").alias("salt"), "r_id", near.alias("near"), "s_lo").where("size(near) > 0")
-    both = sent.unionByName(rows, allowMissingColumns=True)
+    named = candidates.select("r_id", "r_seq", "s_id", "s_seq", "s_lo", "s_hi").join(many, ["s_id", "s_seq"], "left")
+    named = named.select("r_id", "r_seq", "s_id", "s_seq", F.pmod(F.xxhash64("r_id"), F.coalesce("more", F.lit(0)) + 1).cast("int").alias("salt"), "s_lo", "s_hi")
+    ours = outer.select(F.col("id").alias("r_id"), F.col("seq").alias("r_seq"), F.explode("spans").alias("s")).select("r_id", "r_seq", "s.lo", "s.hi")
+    met = named.join(ours, ["r_id", "r_seq"]).where("lo <= s_hi and hi >= s_lo").select("s_id", "s_seq", "salt", "r_id", "s_lo", "lo", "hi")
     keys = ["s_id", "s_seq", "salt"]
+    both = sent.unionByName(met, allowMissingColumns=True)
     both = both.repartition(int(spark.conf.get("spark.sql.shuffle.partitions")), *keys).sortWithinPartitions(*keys, F.col("r_id").asc_nulls_first())
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         raw = b""
         for batch in batches:
-            hits, seen = [], set()
-            plain = {c: batch.column(c).to_pylist() for c in ("s_id", "r_id", "s_lo", "packer", "raw_len")}
-            blobs, near = batch.column("blob"), batch.column("near")
-            for i, (s_id, r_id, s_lo, packer, raw_len) in enumerate(zip(*plain.values(), strict=True)):
-                if r_id is None:
-                    raw = packers.unpack(packer, blobs[i].as_py(), raw_len)
-                    continue
-                if (r_id, s_id) in seen:
-                    continue
-                spans = near[i].values
-                if bitmap.holds_any(s_lo, raw, spans.field("lo").to_numpy(), spans.field("hi").to_numpy()):
-                    seen.add((r_id, s_id))
-                    hits.append((r_id, s_id))
-            yield pa.RecordBatch.from_arrays([pa.array([x[0] for x in hits], pa.int64()), pa.array([x[1] for x in hits], pa.int64())], ["r_id", "s_id"])
+            r_id, s_id = batch.column("r_id"), batch.column("s_id").to_numpy()
+            body = r_id.is_null().to_numpy(zero_copy_only=False)
+            r_id, s_lo, lo, hi = (batch.column(c).fill_null(0).to_numpy() for c in ("r_id", "s_lo", "lo", "hi"))
+            hit = np.zeros(len(s_id), bool)
+            starts = np.flatnonzero(body).tolist()
+            for a, b in zip([0, *starts], [*starts, len(s_id)], strict=True):
+                if a < len(s_id) and body[a]:
+                    raw = packers.unpack(batch.column("packer")[a].as_py(), batch.column("blob")[a].as_py(), batch.column("raw_len")[a].as_py())
+                    a += 1
+                if a < b:
+                    hit[a:b] = bitmap.holds(int(s_lo[a]), raw, lo[a:b], hi[a:b])
+            pairs = np.unique(np.stack([r_id[hit], s_id[hit]], axis=1), axis=0)
+            yield pa.RecordBatch.from_arrays([pa.array(pairs[:, 0]), pa.array(pairs[:, 1])], ["r_id", "s_id"])
 
     return both.mapInArrow(run, "r_id long, s_id long")
 
@@ -104,9 +104,12 @@ def refine_spans(pairs: DataFrame) -> DataFrame:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
+            r, s = batch.column("r_spans"), batch.column("s_spans")
+            ends = [x.offsets.to_numpy().tolist() for x in (r, s)]
+            flat = [x.values.field(n).to_numpy() for x in (r, s) for n in ("lo", "hi")]
             keep = []
-            for a, b in zip(batch.column("r_spans"), batch.column("s_spans"), strict=True):
-                lo_a, hi_a, lo_b, hi_b = (x.values.field(n).to_numpy() for x in (a, b) for n in ("lo", "hi"))
+            for a, b, c, d in zip(ends[0], ends[0][1:], ends[1], ends[1][1:], strict=False):
+                lo_a, hi_a, lo_b, hi_b = flat[0][a:b], flat[1][a:b], flat[2][c:d], flat[3][c:d]
                 at = np.searchsorted(hi_b, lo_a)
                 keep.append(bool((lo_b[np.minimum(at, len(lo_b) - 1)] <= hi_a)[at < len(lo_b)].any()))
             yield pa.RecordBatch.from_arrays([batch.column("r_id"), batch.column("s_id")], ["r_id", "s_id"]).filter(pa.array(keep, pa.bool_()))

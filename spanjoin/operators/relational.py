@@ -56,8 +56,8 @@ def sizes(cells: DataFrame) -> DataFrame:
 # ---- scans: pruned columns, pushed filters ----
 
 SCANS = {
-    "region": ("r_regionkey, r_name", None), "nation": ("n_nationkey, n_name, n_regionkey", None), "customer": ("c_custkey, c_mktsegment", "c_custkey < 500"),
-    "supplier": ("s_suppkey, s_nationkey", None), "part": ("p_partkey, p_type", "p_partkey < 900"), "orders": ("o_orderkey, o_custkey, o_totalprice", "o_totalprice > 100000"),
+    "region": ("r_regionkey, r_name", None), "nation": ("n_nationkey, n_name, n_regionkey", None), "customer": ("c_custkey, c_mktsegment", "c_mktsegment = 'BUILDING'"),
+    "supplier": ("s_suppkey, s_nationkey", None), "part": ("p_partkey, p_type", "p_size > 25"), "orders": ("o_orderkey, o_custkey, o_totalprice", "o_totalprice > 100000"),
     "lineitem": ("l_orderkey, l_suppkey, l_extendedprice", "l_returnflag = 'R'"), "events": ("user_id, event_type, value", "event_type = 'error'"),
     "documents": ("doc_id, lang, n_chars", "lang = 'fr'"), "embeddings": ("vec_id, label", "label < 5"), "pages": ("page_id, url", None), "benchmark": ("item_id, text", None),
     "labels": ("doc_id, quality, toxic", "quality = 1"), "conversations": ("conv_id, turn, role", "turn = 0"),

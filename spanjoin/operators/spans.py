@@ -11,13 +11,13 @@ KEYS = ("cls", "id")
 
 
 def coalesce(cells: DataFrame, keys: Sequence[str] = KEYS, block_bits: int | None = None) -> DataFrame:
-    """``keys``, ``lo``, ``hi``: the runs of each object's distinct cells.
+    """``keys``, ``lo``, ``hi``: the runs of each object's cells, which may repeat.
 
     With ``block_bits``, runs are formed within blocks of the curve first and joined over the seams afterwards, so that
     one huge object is spread over tasks while it is still cells.
     """
     part = [*keys] if block_bits is None else [*keys, F.shiftright("z", block_bits)]
-    numbered = cells.withColumn("run", F.col("z") - F.row_number().over(Window.partitionBy(*part).orderBy("z")))
+    numbered = cells.withColumn("run", F.col("z") - F.dense_rank().over(Window.partitionBy(*part).orderBy("z")))
     by = [*keys, "run"] if block_bits is None else [*keys, F.shiftright("z", block_bits).alias("block"), "run"]
     found = numbered.groupBy(*by).agg(F.min("z").alias("lo"), F.max("z").alias("hi")).select(*keys, "lo", "hi")
     return found if block_bits is None else normalise(found, keys)

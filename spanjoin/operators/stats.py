@@ -3,12 +3,15 @@
 from __future__ import annotations
 
 import numpy as np
+from pyspark import StorageLevel
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 V = 100
-#: Buckets of the first pass, and so the rows that reach the driver.
-BUCKETS = 4096
+#: Buckets of the first pass, and of each interval that has to be looked at again; both bound the rows that reach the driver.
+BUCKETS, FINER = 4096, 64
+#: Cells that one task sorts at most.
+SORTED = 1 << 18
 
 
 def _targets(n: int, v: int) -> list[int]:
@@ -16,34 +19,83 @@ def _targets(n: int, v: int) -> list[int]:
     return [1, *((i * n + v - 1) // v for i in range(1, v + 1))]
 
 
-def z_quantiles(cells: DataFrame, v: int = V, mode: str = "exact", accuracy: int = 10_000) -> DataFrame:
-    """``i`` (0..v) and ``q``; no rows for an empty relation. ``mode``: ``exact`` or ``approx``.
+def _counts(spans: DataFrame, bits: int, step: int) -> dict[tuple[int, int], int]:
+    """Cells of ``spans`` (``iv``, the start of an interval of ``bits`` bits that holds ``lo`` and ``hi``) by interval and bucket of ``step`` bits."""
+    place = F.explode(F.sequence(F.shiftright(F.col("lo") - F.col("iv"), step), F.shiftright(F.col("hi") - F.col("iv"), step)))
+    cut = spans.select("iv", "lo", "hi", place.alias("b"))
+    start = F.col("iv") + F.shiftleft("b", step)
+    n = F.least("hi", start + ((1 << step) - 1)) - F.greatest("lo", start) + 1
+    return {(x.iv, x.b): x.n for x in cut.groupBy("iv", "b").agg(F.sum(n).alias("n")).collect()}
 
-    Exact needs two passes: bucket counts first (a bounded number of rows to the driver), then row numbers within only
-    those buckets that hold a wanted rank, so no single task sorts everything.
+
+def _within(spans: DataFrame, step: int, wanted: list[int]) -> DataFrame:
+    """``spans`` cut to the intervals of ``step`` bits that start at ``wanted``, whose intervals start all at the like places."""
+    base = F.col("iv")
+    place = F.explode(F.sequence(F.shiftright(F.col("lo") - base, step), F.shiftright(F.col("hi") - base, step)))
+    cut = spans.select("lo", "hi", "iv", place.alias("b")).select("lo", "hi", (base + F.shiftleft("b", step)).alias("iv"))
+    cut = cut.where(F.col("iv").isin(wanted))
+    return cut.select("iv", F.greatest("lo", "iv").alias("lo"), F.least("hi", F.col("iv") + ((1 << step) - 1)).alias("hi"))
+
+
+def _exact(spans: DataFrame, v: int, most: int) -> list[int]:
+    """The quantiles of the cells of ``spans`` (``lo``, ``hi``), by counts in buckets; crowded buckets are parted further."""
+    ends = spans.agg(F.min("lo").alias("lo"), F.max("hi").alias("hi"), F.sum(F.col("hi") - F.col("lo") + 1).alias("n")).first()
+    if not ends.n:
+        return []
+    ranks = _targets(ends.n, v)
+    out: list[int | None] = [None] * len(ranks)
+    bits = max(1, int(ends.hi - ends.lo).bit_length())
+    now = spans.select(F.lit(ends.lo).cast("bigint").alias("iv"), "lo", "hi")
+    open_ = {ends.lo: list(enumerate(ranks))}  # wanted ranks, counted within the interval
+    while open_:
+        step = max(0, bits - (BUCKETS if len(open_) == 1 else FINER).bit_length() + 1)
+        counts = _counts(now, bits, step)
+        small: dict[int, list[tuple[int, int]]] = {}
+        crowded: dict[int, list[tuple[int, int]]] = {}
+        for iv, wanted in open_.items():
+            found = sorted((b, n) for (i, b), n in counts.items() if i == iv)
+            passed = np.cumsum([0, *(n for _, n in found)])
+            for i, rank in wanted:
+                at = int(np.searchsorted(passed, rank, side="left")) - 1
+                start, rest = iv + (found[at][0] << step), int(rank - passed[at])
+                if not step:
+                    out[i] = start
+                else:
+                    (crowded if found[at][1] > most else small).setdefault(start, []).append((i, rest))
+        if small:
+            places = now.sparkSession.createDataFrame([(iv, r, i) for iv, own in small.items() for i, r in own], "iv long, r long, i int")
+            cells = _within(now, step, list(small)).select("iv", F.explode(F.sequence("lo", "hi")).alias("z"))
+            numbered = cells.withColumn("r", F.row_number().over(Window.partitionBy("iv").orderBy("z")).cast("long"))
+            for x in numbered.join(F.broadcast(places), ["iv", "r"]).collect():
+                out[x.i] = x.z
+        if crowded:
+            now = _within(now, step, list(crowded))
+        bits, open_ = step, crowded
+    return out
+
+
+def z_quantiles(cells: DataFrame, v: int = V, mode: str = "exact", accuracy: int = 10_000, most: int = SORTED) -> DataFrame:
+    """``i`` (0..v) and ``q``; no rows for an empty relation. ``cells`` have ``z``, or ``lo`` and ``hi`` for spans of cells.
+
+    Exact: the cells are counted in buckets (a bounded number of rows reach the driver), and only buckets with a wanted
+    rank are looked into. Those of more than ``most`` cells are parted again, down to single cells, so that neither an
+    outlier nor a crowded place makes one task sort more than that. ``approx``: within ``1 / accuracy`` of the rank.
     """
+    spark = cells.sparkSession
     if mode == "approx":
-        shares = [i / v for i in range(v + 1)]
-        found = cells.agg(F.percentile_approx("z", shares, accuracy).alias("q"))
+        if "z" not in cells.columns:
+            cells = cells.select(F.explode(F.sequence("lo", "hi")).alias("z"))
+        found = cells.agg(F.percentile_approx("z", [i / v for i in range(v + 1)], accuracy).alias("q"))
         return found.select(F.posexplode("q").alias("i", "q"))
     if mode != "exact":
         raise ValueError(f"mode {mode!r}")
-    spark = cells.sparkSession
-    ends = cells.agg(F.min("z").alias("lo"), F.max("z").alias("hi"), F.count("z").alias("n")).first()
-    if not ends.n:
-        return spark.createDataFrame([], "i int, q long")
-    shift = max(0, int(ends.hi - ends.lo).bit_length() - BUCKETS.bit_length() + 1)
-    bucket = F.shiftright(F.col("z") - F.lit(ends.lo), shift)
-    counts = sorted((x.b, x["count"]) for x in cells.groupBy(bucket.alias("b")).count().collect())
-    passed = np.cumsum([0, *(c for _, c in counts)])
-    wanted = []
-    for i, rank in enumerate(_targets(ends.n, v)):
-        at = int(np.searchsorted(passed, rank, side="left")) - 1
-        wanted.append((i, counts[at][0], int(rank - passed[at])))
-    places = spark.createDataFrame(wanted, "i int, b long, r long")
-    few = [b for b in {b for _, b, _ in wanted}]
-    numbered = cells.select(bucket.alias("b"), "z").where(F.col("b").isin(few)).withColumn("r", F.row_number().over(Window.partitionBy("b").orderBy("z")).cast("long"))
-    return numbered.join(F.broadcast(places), ["b", "r"]).select("i", F.col("z").alias("q"))
+    spans = cells.select(F.col("z").alias("lo"), F.col("z").alias("hi")) if "z" in cells.columns else cells.select("lo", "hi")
+    kept = spans.persist(StorageLevel.DISK_ONLY)  # read once for each pass, derived once
+    try:
+        found = _exact(kept, v, most)
+    finally:
+        kept.unpersist()
+    return spark.createDataFrame(list(enumerate(found)), "i int, q long")
 
 
 def quantile_array(cells: DataFrame, **how) -> list[int]:
@@ -92,6 +144,14 @@ class Distribution:
             self.share += np.clip((self.points - a) / (b - a), 0, 1)
         self.jumps = np.sort(lo[~wide])
 
+    def ends(self, lo: np.ndarray, hi: np.ndarray) -> tuple[tuple[np.ndarray, np.ndarray], tuple[np.ndarray, np.ndarray]]:
+        """What ``selectivity`` takes off at the lower end, and what it has reached at the upper: share and jumps."""
+        if self.v < 1:
+            return (np.zeros(len(lo)),) * 2, (np.zeros(len(hi)),) * 2
+        low, high = np.asarray(lo, np.float64), np.asarray(hi, np.float64)
+        before = np.interp(low - 1 if self.overlap == "cells" else low, self.points, self.share)
+        return (before, np.searchsorted(self.jumps, low, side="left")), (np.interp(high, self.points, self.share), np.searchsorted(self.jumps, high, side="right"))
+
     def selectivity(self, lo, hi) -> np.ndarray:
         """The mean over the v ranges of the part that [lo, hi] covers; an empty range counts if it lies inside."""
         if self.v < 1:

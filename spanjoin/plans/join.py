@@ -2,7 +2,10 @@
 
 Preparation decomposes S by R's statistics, packs its bitmaps and stores heads and bodies. The join decomposes R on the
 fly by S's statistics, finds hull candidates, lets the certainty tests decide pairs from heads alone, and opens bitmaps
-only of what is left: first the densest candidate of each open pair, then the rest of the pairs that stay open.
+only of what is left, the densest candidates of each open pair first, until it has a hit.
+
+Cells are read once a side: their spans are written, and statistics and covers are made of those. R's cover is made once
+and written beside the candidates, unpacked, since several steps read it; only S's is packed.
 """
 
 from __future__ import annotations
@@ -13,9 +16,9 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..operators import certainty, grouping, refine, stats
-from ..operators.cost import C_F, CostModel
+from ..operators.cost import C_F, CostModel, Curve
 from ..operators.spans import coalesce
-from .store import HEAD, materialise, read_split, shared_path, write_split
+from .store import HEAD, discard, materialise, read_split, shared_path, write_split, written
 from .tiles import hull_candidates
 
 GROUPERS = ("cost", "gap", "hull", "black", "size", "error")
@@ -38,51 +41,50 @@ class Config:
     order_by_density: bool = True
     refine_on: str = "bitmap"
     max_container_bytes: int | None = 16 << 20
+    curve: Curve | None = None
+    block_bits: int | None = None
 
     def __post_init__(self) -> None:
         if self.grouper not in GROUPERS or self.refine_on not in ("bitmap", "spans"):
             raise ValueError(f"grouper {self.grouper!r}, refine_on {self.refine_on!r}")
 
 
+#: Candidates that a wave opens for each pair, as multiples of the wave before; fewer open ones than SMALL make one wave.
+WAVE, SMALL = 4, 1_000_000
+
+
 def clean(cells: DataFrame) -> DataFrame:
-    """Distinct ``id`` and ``z``; a null or negative value anywhere is an error."""
+    """``id`` and ``z``; a null or negative value anywhere is an error. Cells may repeat."""
     bad = cells.where("id is null or z is null or z < 0").limit(1).count()
     if bad:
         raise ValueError("ids and cell numbers must not be null, nor cell numbers negative")
-    return cells.select(F.col("id").cast("bigint").alias("id"), F.col("z").cast("bigint").alias("z")).distinct()
+    return cells.select(F.col("id").cast("bigint").alias("id"), F.col("z").cast("bigint").alias("z"))
 
 
 def group(spans: DataFrame, config: Config, q: list[int] | None) -> DataFrame:
-    """Containers with spans by the configured grouper; ``q`` are the partner's quantiles. A limit on bytes cuts further."""
+    """Containers with spans by the configured grouper; ``q`` are the partner's quantiles. ``max_container_bytes`` bounds each."""
     spans = spans.withColumn("cls", F.lit(0)) if "cls" not in spans.columns else spans
     keys, most = ("cls", "id"), config.max_container_bytes
     if config.grouper == "cost":
-        model = CostModel.of(q or [], config.packer, config.c_f, config.overlap)
+        model = CostModel.of(q or [], config.packer, config.c_f, config.overlap, config.curve)
         return grouping.cost_group(spans, {0: model, 1: model}, keys, True, most)
-    if most is not None and config.grouper in ("hull", "error", "size"):
-        # these may make containers of any length, so they run where lengths can be cut
-
-        def cuts(lo: list[int], hi: list[int], *key) -> list[int]:
-            if config.grouper == "error":
-                found = grouping.error_cuts(lo, hi, config.eps)
-            elif config.grouper == "size":
-                order = sorted(range(len(lo) - 1), key=lambda i: (hi[i] - lo[i + 1], i))
-                found = sorted(order[: config.k - 1])
-            else:
-                found = []
-            return grouping.capped_cuts(lo, hi, found, most)
-
-        return grouping.cut_group(spans, cuts, keys, True)
-    if config.grouper == "gap":
-        if most is not None and (config.max_gap is None or config.max_gap > most):
-            limit = config.max_gap
-            return grouping.cut_group(spans, lambda lo, hi, *key: grouping.capped_cuts(lo, hi, [i for i in range(len(lo) - 1) if limit is not None and lo[i + 1] - hi[i] - 1 > limit], most), keys, True)
-        return grouping.gap_group(spans, config.max_gap, keys, True)
-    if config.grouper == "size":
-        return grouping.size_bound(spans, config.k, keys, True)
     if config.grouper == "error":
-        return grouping.error_bound(spans, config.eps, keys, True)
-    return (grouping.hull_group if config.grouper == "hull" else grouping.black_group)(spans, keys, True)
+        return grouping.error_bound(spans, config.eps, keys, True, most)
+    if config.grouper == "gap":
+        found = grouping.gap_group(spans, config.max_gap, keys, True)
+    elif config.grouper == "size":
+        found = grouping.size_bound(spans, config.k, keys, True)
+    else:
+        found = (grouping.hull_group if config.grouper == "hull" else grouping.black_group)(spans, keys, True)
+    if most is None or not _passes(spans, most):
+        return found
+    return grouping.capped(found, most, keys)
+
+
+def _passes(spans: DataFrame, most: int) -> bool:
+    """Whether any object's hull is longer than ``most`` bytes; else no container can be."""
+    hulls = spans.groupBy("cls", "id").agg(F.min("lo").alias("lo"), F.max("hi").alias("hi"))
+    return not hulls.where((F.shiftright("hi", 3) - F.shiftright("lo", 3)) >= most).limit(1).isEmpty()
 
 
 @dataclass
@@ -98,18 +100,24 @@ class Prepared:
 
 def prepare(s: DataFrame, stats_of: list[int], config: Config, path: str | None = None, checked: bool = False) -> Prepared:
     """Decompose S by R's quantiles, pack and store."""
-    s = s if checked else clean(s)
-    heads = group(coalesce(s, ("id",)), config, stats_of)
-    path = path or shared_path(s.sparkSession, "prepared")
-    write_split(heads, config.packer, path)
-    head, body = read_split(s.sparkSession, path)
-    return Prepared(head, body, stats.quantile_array(s, v=config.v, mode=config.statistics), config, path)
+    spans, used = written(coalesce(s if checked else clean(s), ("id",), config.block_bits), "inner-spans")
+    made = prepare_spans(spans, stats_of, config, path)
+    discard(used)
+    return made
+
+
+def prepare_spans(spans: DataFrame, stats_of: list[int], config: Config, path: str | None = None) -> Prepared:
+    path = path or shared_path(spans.sparkSession, "prepared")
+    nested, used = written(group(spans, config, stats_of).drop("cls"), "inner")
+    write_split(nested, config.packer, path)
+    discard(used)
+    head, body = read_split(spans.sparkSession, path)
+    return Prepared(head, body, stats.quantile_array(spans, v=config.v, mode=config.statistics), config, path)
 
 
 def cover_outer(r: DataFrame, stats_of: list[int], config: Config, checked: bool = False) -> DataFrame:
-    """R's containers with spans, lazily: neither stored nor packed."""
-    r = r if checked else clean(r)
-    return group(coalesce(r, ("id",)), config, stats_of)
+    """R's containers with spans, neither stored nor packed."""
+    return group(coalesce(r if checked else clean(r), ("id",), config.block_bits), config, stats_of)
 
 
 def decided_pairs(candidates: DataFrame) -> DataFrame:
@@ -123,11 +131,10 @@ def density_rank(candidates: DataFrame) -> DataFrame:
     return candidates.withColumn("turn", F.row_number().over(order))
 
 
-def _opened(candidates: DataFrame, outer: DataFrame, inner: Prepared) -> DataFrame:
-    """Hits among candidates, by R's spans and S's stored bitmaps."""
-    ours = outer.select(F.col("id").alias("r_id"), F.col("seq").alias("r_seq"), F.col("spans").alias("r_spans"))
-    named = candidates.select("r_id", "r_seq", "s_id", "s_seq", "s_lo", "s_hi").join(ours, ["r_id", "r_seq"])
-    return refine.refine_bitmaps(named, inner.body)
+def first_candidates(candidates: DataFrame) -> DataFrame:
+    """The one with ``turn`` 1 of each pair, without sorting the others."""
+    best = F.struct(F.col("r_density") * F.col("s_density"), -F.col("r_seq"), -F.col("s_seq"))
+    return candidates.groupBy("r_id", "s_id").agg(F.max_by(F.struct("r_seq", "s_seq", "s_lo", "s_hi"), best).alias("c")).select("r_id", "s_id", "c.*")
 
 
 def _opened_spans(candidates: DataFrame, outer: DataFrame, inner_spans: DataFrame) -> DataFrame:
@@ -147,53 +154,86 @@ class Run:
     pairs: DataFrame
     outer: DataFrame
     inner: Prepared
-    notes: dict = field(default_factory=dict)
+    waves: int = 0
+    used: list[str] = field(default_factory=list)
+
+    def close(self) -> None:
+        """Delete the tables that the parts are read from."""
+        discard(*self.used)
 
 
 def plan_join(r: DataFrame, s: DataFrame | Prepared, config: Config = Config(), checked: bool = False) -> Run:
     """Join R with S, or with S as prepared before. ``r`` and ``s`` have ``id`` and ``z``."""
-    r = r if checked else clean(r)
-    q_r = stats.quantile_array(r, v=config.v, mode=config.statistics) if config.grouper == "cost" else []
-    spans_s = None
+    used: list[str] = []
+
+    def kept(df: DataFrame, label: str) -> DataFrame:
+        found, path = written(df, label)
+        used.append(path)
+        return found
+
+    spans_r = kept(coalesce(r if checked else clean(r), ("id",), config.block_bits), "outer-spans")
+    cost = config.grouper == "cost"
+    q_r = stats.quantile_array(spans_r, v=config.v, mode=config.statistics) if cost else []
+    nested_s = None
     if isinstance(s, Prepared):
         inner = s
     else:
-        s = s if checked else clean(s)
+        spans_s = kept(coalesce(s if checked else clean(s), ("id",), config.block_bits), "inner-spans")
         if config.refine_on == "spans":
-            heads = materialise(group(coalesce(s, ("id",)), config, q_r).drop("cls"), "cover")
-            spans_s = heads
-            q_s = stats.quantile_array(s, v=config.v, mode=config.statistics) if config.grouper == "cost" else []
-            inner = Prepared(heads.select(*HEAD), heads.select("id", "seq"), q_s, config, "")
+            nested_s = kept(group(spans_s, config, q_r).drop("cls"), "inner")
+            q_s = stats.quantile_array(spans_s, v=config.v, mode=config.statistics) if cost or config.strategy == "range_partition" else []
+            inner = Prepared(nested_s.select(*HEAD), nested_s.select("id", "seq"), q_s, config, "")
         else:
-            inner = prepare(s, q_r, config, checked=True)
-    outer = cover_outer(r, inner.q, config, checked=True).drop("cls")
+            inner = prepare_spans(spans_s, q_r, config)
+            used.append(inner.path)
+    outer = kept(group(spans_r, config, inner.q).drop("cls"), "outer")
     heads = outer.select(*HEAD)
     if config.hull:
         candidates = hull_candidates(heads, inner.head, config.strategy, inner.q)
     else:
-        every = {c: "r_" + c for c in HEAD}, {c: "s_" + c for c in HEAD}
-        candidates = heads.withColumnsRenamed(every[0]).crossJoin(inner.head.select(*HEAD).withColumnsRenamed(every[1]))
-    candidates = materialise(candidates, "candidates")
-    none = candidates.select("r_id", "s_id").limit(0)
-    decided = decided_pairs(candidates) if config.certainty else none
-    open_ = candidates.join(decided, ["r_id", "s_id"], "left_anti") if config.certainty else candidates
+        candidates = heads.withColumnsRenamed({c: "r_" + c for c in HEAD}).crossJoin(inner.head.select(*HEAD).withColumnsRenamed({c: "s_" + c for c in HEAD}))
+    candidates = kept(candidates, "candidates")
+    run = refined(candidates, outer, inner, nested_s, config, kept)
+    run.used += used
+    return run
 
-    def opened(part: DataFrame) -> DataFrame:
-        return (_opened_spans(part, outer, spans_s) if spans_s is not None else _opened(part, outer, inner)).distinct()
 
-    if config.order_by_density:
-        ranked = density_rank(open_)
-        first = materialise(opened(ranked.where("turn = 1")), "first-hits")
-        rest = ranked.where("turn > 1").join(first, ["r_id", "s_id"], "left_anti")
-        hits = first.unionByName(opened(rest))
-    else:
-        hits = opened(open_)
-    return Run(candidates, decided, open_, hits, decided.unionByName(hits), outer, inner)
+def refined(candidates: DataFrame, outer: DataFrame, inner: Prepared, nested_s: DataFrame | None, config: Config, kept) -> Run:
+    """Decide candidates from heads, then open what is left in waves of falling density."""
+    pair = ["r_id", "s_id"]
+    decided = kept(decided_pairs(candidates), "decided") if config.certainty else candidates.select(*pair).limit(0)
+    open_ = candidates.join(decided, pair, "left_anti") if config.certainty else candidates
+
+    def opened(part: DataFrame) -> DataFrame:
+        found = _opened_spans(part, outer, nested_s) if nested_s is not None else refine.refine_bitmaps(part, outer, inner.body)
+        return found.distinct()
+
+    if not config.order_by_density:
+        hits = kept(opened(open_), "hits")
+        return Run(candidates, decided, open_, hits, decided.unionByName(hits), outer, inner, 1)
+    first = first_candidates(open_)
+    hits = kept(opened(first), "hits")
+    left = density_rank(open_.join(hits, pair, "left_anti")).where("turn > 1").select(*pair, "r_seq", "s_seq", "s_lo", "s_hi", "turn")
+    left, waves, bound = kept(left, "open"), 1, 1
+    counts = left.agg(F.count("*").alias("n"), F.max("turn").alias("last")).first()
+    while counts.n:
+        # few candidates aren't worth a wave of their own
+        bound = counts.last if counts.n <= SMALL else bound * (WAVE + 1)
+        found = kept(opened(left.where(F.col("turn") <= bound)), "hits")
+        hits, waves = hits.unionByName(found), waves + 1
+        if bound >= counts.last:
+            break
+        left = kept(left.where(F.col("turn") > bound).join(found, pair, "left_anti"), "open")
+        counts = left.agg(F.count("*").alias("n"), F.max("turn").alias("last")).first()
+    return Run(candidates, decided, open_, hits, decided.unionByName(hits), outer, inner, waves)
 
 
 def intersect_join(r: DataFrame, s: DataFrame | Prepared, config: Config = Config(), checked: bool = False, **changes) -> DataFrame:
-    """``r_id``, ``s_id`` of all objects that share a cell."""
-    return plan_join(r, s, replace(config, **changes) if changes else config, checked).pairs
+    """``r_id``, ``s_id`` of all objects that share a cell, from a table of their own; what led there is deleted."""
+    run = plan_join(r, s, replace(config, **changes) if changes else config, checked)
+    pairs = materialise(run.pairs, "pairs")
+    run.close()
+    return pairs
 
 
 def cell_join(r: DataFrame, s: DataFrame) -> DataFrame:

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import atexit
 import tempfile
 import uuid
 from collections.abc import Sequence
@@ -14,28 +15,59 @@ from ..operators.refine import bitmaps
 HEAD = ["id", "seq", "lo", "hi", "n_black", "n_white", "gap", "n_spans", "density"]
 
 
+_made: dict[str, SparkSession] = {}
+
+
 def shared_path(spark: SparkSession, label: str) -> str:
-    """A new path in the folder that ``spark.checkpoint.dir`` names; one of our own only where that is unset."""
+    """A new path in the folder that ``spark.checkpoint.dir`` names; one of our own only in local mode, where that is unset.
+
+    What lies there is deleted when Python ends, if ``discard`` didn't before.
+    """
     sc = spark.sparkContext
     found = sc.getConf().get("spark.checkpoint.dir") or spark.conf.get("spark.checkpoint.dir", None) or sc.getCheckpointDir()
     if not found:
+        if not sc.master.startswith("local") or sc.master.startswith("local-cluster"):
+            raise ValueError("spark.checkpoint.dir must name a folder that the driver and all executors share")
         sc.setCheckpointDir(f"file://{tempfile.mkdtemp(prefix='spanjoin-')}")
         found = sc.getCheckpointDir()
-    return f"{found.rstrip('/')}/{label}-{uuid.uuid4().hex}"
+    path = f"{found.rstrip('/')}/{label}-{uuid.uuid4().hex}"
+    _made[path] = spark
+    return path
 
 
-def materialise(df: DataFrame, label: str) -> DataFrame:
+def discard(*paths: str) -> None:
+    for path in paths:
+        if spark := _made.pop(path, None):
+            where = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+            where.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(where, True)
+
+
+@atexit.register
+def _discard_all() -> None:
+    try:
+        discard(*list(_made))
+    except Exception:  # the session may be gone, and its folder with it
+        return
+
+
+def written(df: DataFrame, label: str) -> tuple[DataFrame, str]:
+    """Write to the shared folder and read back; lineage ends there."""
     path = shared_path(df.sparkSession, label)
     df.write.parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
+    return df.sparkSession.read.schema(df.schema).parquet(path), path
+
+
+def materialise(df: DataFrame, label: str) -> DataFrame:
+    return written(df, label)[0]
 
 
 def nested(heads: DataFrame, body: DataFrame | None = None, keys: Sequence[str] = ("id",)) -> DataFrame:
     """One row for each object: its containers in order, each with its blob if ``body`` is given."""
-    fields = ["seq", "lo", "hi", "n_black", "n_spans", "gap", "density"]
+    fields = ["seq", "lo", "hi", "n_black", "n_white", "n_spans", "gap", "density"]
     if body is not None:
-        heads = heads.join(body.select(*keys, "seq", "blob"), [*keys, "seq"])
-        fields.append("blob")
+        packed = ["packer", "raw_len", "blob"]
+        heads = heads.join(body.select(*keys, "seq", *packed), [*keys, "seq"])
+        fields += packed
     return heads.groupBy(*keys).agg(F.array_sort(F.collect_list(F.struct(*fields))).alias("cover"))
 
 

@@ -12,7 +12,8 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 STEP = 4
-LEVELS = tuple(range(0, 64, STEP))
+#: Cell numbers have 62 bits, so the last level has one tile.
+LEVELS = (*range(0, 62, STEP), 62)
 #: Heads of a side that are broadcast at most, by count; a head takes about 100 bytes.
 BROADCAST_ROWS = 200_000
 
@@ -35,7 +36,7 @@ def emit(heads: DataFrame, others: list[int]) -> DataFrame:
 
 
 def levels_used(heads: DataFrame) -> list[int]:
-    """At most sixteen numbers."""
+    """At most seventeen numbers."""
     return sorted(x[0] for x in heads.select(level_of(F.col("lo"), F.col("hi"))).distinct().collect())
 
 

@@ -94,9 +94,9 @@ def sessions(spark, d):
     return drain(found.select("user_id", plain("w.start").alias("start"), "n"), "complete", "sessions")
 
 
-@key("st_watermark_late")
+@key("st_watermark_late", "SELECT time_bucket(INTERVAL 1 HOUR, ts) AS start, count(*) AS n FROM events GROUP BY 1 HAVING time_bucket(INTERVAL 1 HOUR, any_value(ts)) + INTERVAL 1 HOUR <= (SELECT date_trunc('millisecond', max(ts)) - INTERVAL 2 HOUR FROM events)")
 def late(spark, d):
-    """Closed hourly counts; rows behind the watermark are dropped, and the last hours stay open."""
+    """Closed hourly counts; rows behind the watermark are dropped, and the last hours stay open. With one input file none is late."""
     found = source(spark, d, 1).withWatermark("at", "2 hours").groupBy(F.window("at", "1 hour").alias("w")).agg(F.count("*").alias("n"))
     return drain(found.select(plain("w.start").alias("start"), "n"), "append", "late")
 
@@ -151,9 +151,16 @@ def extend(user: tuple, frames: Iterator[pd.DataFrame], state: GroupState) -> It
     yield pd.DataFrame(done, columns=["user_id", "lo", "hi", "n"])
 
 
-@key("st_incremental_cover")
+@key(
+    "st_incremental_cover",
+    f"""WITH e AS (SELECT user_id, epoch_us(ts) // 1000000 - 1704067200 AS z FROM events),
+        c AS (SELECT *, CASE WHEN z - lag(z) OVER (PARTITION BY user_id ORDER BY z) > {QUIET} THEN 1 ELSE 0 END AS cut FROM e),
+        r AS (SELECT *, sum(cut) OVER (PARTITION BY user_id ORDER BY z) AS run FROM c),
+        s AS (SELECT user_id, run, min(z) AS lo, max(z) AS hi, count(*) AS n FROM r GROUP BY user_id, run)
+        SELECT user_id, lo, hi, n FROM s WHERE run < (SELECT max(t.run) FROM s t WHERE t.user_id = s.user_id) OR (hi + {QUIET} + 1704067200) * 1000 < (SELECT epoch_ms(max(ts)) - 3600000 FROM events)""",
+)
 def incremental_cover(spark, d):
-    """Closed activity spans of each user. Spans that only the watermark could close stay in the state."""
+    """Closed activity spans of each user: by a later event, or by the watermark's timer. The others stay in the state."""
     rows = source(spark, d).select("user_id", F.expr(SECONDS).alias("z"), "at").withWatermark("at", "1 hour")
     spans = rows.groupBy("user_id").applyInPandasWithState(extend, "user_id long, lo long, hi long, n long", "lo long, hi long, n long", "append", GroupStateTimeout.EventTimeTimeout)
     return drain(spans, "append", "cover")
