@@ -36,6 +36,8 @@ BANDS, ROWS = 28, 4
 RADIUS = 24
 BLOCK, BLOCK_BYTES, PIVOTS = 512, 4 << 20, 32
 AT_ONCE = 1024
+#: Members (about 150 bytes each) that are broadcast at most.
+SENT = 200_000
 _SEEDS = _mix(np.arange(1, BANDS * ROWS + 1, dtype=np.uint64) * np.uint64(0x9E3779B97F4A7C15))
 
 
@@ -164,6 +166,12 @@ def _named(*parts) -> Column:
     return F.concat_ws("-", *[x.cast("string") for x in parts])
 
 
+def _texts(members: DataFrame, rows: DataFrame) -> DataFrame:
+    """``members`` with their texts. Few members go to the texts, so that the others' texts aren't shuffled."""
+    few = members.limit(SENT + 1).count() <= SENT
+    return (F.broadcast(members) if few else members).join(rows, "id")
+
+
 def links_within(members: DataFrame, rows: DataFrame, similar: float = SIMILAR, block: int = BLOCK) -> DataFrame:
     """``a``, ``b``: all links that hold within candidate groups. ``members``: ``root``, ``key``, ``id`` and ``n_bytes``; ``rows``: ``id``, ``text``."""
     spark = members.sparkSession
@@ -176,7 +184,7 @@ def links_within(members: DataFrame, rows: DataFrame, similar: float = SIMILAR,
     pivot = (F.col("blocks") > 1) & (of(1, F.col("n")) < PIVOTS)
     at = F.when(pivot, F.sequence(F.lit(0).cast("bigint"), F.col("blocks") - 1)).otherwise(F.array(of(0, F.col("blocks"))))
     inside = dealt.select("root", "id", "key", F.explode(at).alias("at")).select("id", _named(whole, F.col("at")).alias("block"), "key", F.col("key").alias("part"))
-    found, _ = C.compact(verified(inside.join(rows, "id"), similar), "links-within")
+    found, _ = C.compact(verified(_texts(inside, rows), similar), "links-within")
     large = dealt.where("blocks > 1")
     if large.isEmpty():
         C.discard(spark, dealt_used)
@@ -192,7 +200,7 @@ def links_within(members: DataFrame, rows: DataFrame, similar: float = SIMILAR,
     others = F.when(F.col("part") == F.col("main"), F.sequence(F.col("m"), F.col("m") + F.col("r") - 1)).otherwise(F.sequence(F.lit(0).cast("bigint"), F.col("m") + F.col("r") - 1))
     met = large.select("root", "key", "id", "part", ours.alias("own"), F.explode(others).alias("other"))
     across = met.select("id", _named(whole, F.least("own", "other"), F.greatest("own", "other")).alias("block"), "key", "part")
-    second, _ = C.compact(verified(across.join(rows, "id"), similar), "links-across")
+    second, _ = C.compact(verified(_texts(across, rows), similar), "links-across")
     C.discard(spark, dealt_used)
     return found.unionByName(second)
 

@@ -19,6 +19,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -179,34 +180,75 @@ def _edges(found: list[tuple[int, int]]) -> pa.RecordBatch:
     return pa.RecordBatch.from_arrays([pa.array(both[:, 0]), pa.array(both[:, 1])], ["a", "b"])
 
 
-#: Rounds after which lineage is cut by a written table.
-ROUNDS = 8
+#: Links that one task can connect, some hundred bytes each.
+LINKS_OF_TASK = 1_000_000
+
+
+def _roots(u: pa.Array, v: pa.Array) -> tuple[pa.Array, pa.Array]:
+    """Nodes and the smallest node of each one's component."""
+    met = pa.chunked_array([u, v]).dictionary_encode().unify_dictionaries()
+    nodes = met.chunk(0).dictionary
+    order = pc.sort_indices(nodes).to_numpy()
+    rank = np.empty(len(order), np.int64)
+    rank[order] = np.arange(len(order))
+    a, b = (rank[x.indices.to_numpy()] for x in met.chunks)
+    label = np.arange(len(order))
+    while len(a):
+        x, y = label[a], label[b]
+        apart = x != y
+        a, b, x, y = a[apart], b[apart], x[apart], y[apart]
+        np.minimum.at(label, np.maximum(x, y), np.minimum(x, y))
+        while (label[label] != label).any():
+            label = label[label]
+    nodes = nodes.take(pa.array(order))
+    return nodes, nodes.take(pa.array(label))
+
+
+def _finished(links: DataFrame) -> DataFrame:
+    """``node`` and ``root`` of no more than ``LINKS_OF_TASK`` links, in one task."""
+    kind = links.schema["u"].dataType
+    schema = T.StructType([T.StructField("node", kind), T.StructField("root", kind)])
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held = [x for x in batches if x.num_rows]
+        if held:
+            whole = pa.Table.from_batches(held).combine_chunks()
+            found = _roots(whole.column(0).chunk(0), whole.column(1).chunk(0))
+            yield pa.RecordBatch.from_arrays(list(found), ["node", "root"])
+
+    return C.map_arrow(links.coalesce(1), run, schema)
 
 
 def components(edges: DataFrame) -> DataFrame:
-    """``node``, ``root``: each node of the links and the smallest node of its component. Nodes without links don't show."""
+    """``node``, ``root``: each node of the links and the smallest node of its component. Nodes without links don't show.
+
+    Star contractions in Spark joins, each a written table, until the links fit into one task, which finishes. Duplicates
+    and links that a round has made superfluous are gone by then.
+    """
     spark = edges.sparkSession
 
     def mark(df: DataFrame) -> tuple:
         return tuple(df.agg(F.count("*"), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first())
 
-    now, used = C.materialise(edges.select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).where("u != v").distinct(), "links")
-    before, rounds = mark(now), 0
-    while before[0]:
+    now, used = C.materialise(edges.select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).where("u != v"), "links")
+    if now.count() > LINKS_OF_TASK:
+        now, used = C.materialise(now.distinct(), "links")
+    before = mark(now)
+    while before[0] > LINKS_OF_TASK:
         both = now.unionByName(now.select(F.col("v").alias("u"), F.col("u").alias("v")))
         least = both.groupBy("u").agg(F.least(F.min("v"), F.first("u")).alias("m"))
         wide = both.join(least, "u").where("v > u").select(F.col("v").alias("u"), F.col("m").alias("v")).distinct()
         least = wide.groupBy("u").agg(F.min("v").alias("m"))
         near = wide.join(least, "u")
         star = near.select("u", F.col("m").alias("v")).unionByName(near.where("v != m").select(F.col("v").alias("u"), F.col("m").alias("v"))).distinct()
-        rounds += 1
-        new, new_used = (C.materialise if rounds % ROUNDS else C.written)(star, "links")
+        new, new_used = C.written(star, "links")
         C.discard(spark, used)
+        C.release_shuffles(spark)
         now, used, after = new, new_used, mark(new)
         if after == before:
-            break
+            return now.select(F.col("u").alias("node"), F.col("v").alias("root")).unionByName(now.select(F.col("v").alias("node"), F.col("v").alias("root")).distinct())
         before = after
-    return now.select(F.col("u").alias("node"), F.col("v").alias("root")).unionByName(now.select(F.col("v").alias("node"), F.col("v").alias("root")).distinct())
+    return _finished(now)
 
 
 def groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", shingle: int = 3, radius: int = 2, shard_bound: int = 4096) -> DataFrame:

@@ -3,14 +3,14 @@
 A window is ``window`` (35) consecutive words; it is repeated if its words also start anywhere else. Every window names
 one of its k-mers (the least in hash order), so equal windows name equal k-mers at equal places. The named k-mers are
 the graph's nodes, about two in thirty words; the words before and behind a node that its windows can reach are its
-edges. By Spark joins:
+edges, known together by one hash. By Spark joins:
 
 1. nodes met once are dropped: no window that names them can repeat;
 2. a node with one way in and one way out, or an occurrence that shares both with another, is a nonbranching path: all
    windows that name it repeat, without a look at them;
 3. at branching nodes, the windows of each distinct path are hashed from the source, the ones of shared paths once, and
    counted: a window met twice repeats;
-4. the windows found become spans of source coordinates, and the words they cover are removed.
+4. windows found that follow on each other compact to long paths, spans of source coordinates, whose words are removed.
 
 Nodes and edges are known by 64-bit hashes, counted windows by 128 bits. Nothing grows with a group's square, and what a
 task holds of a document is in proportion to that document.
@@ -27,7 +27,7 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
@@ -85,7 +85,7 @@ def _sliding(x: np.ndarray, width: int, pick) -> np.ndarray:
 
 
 def nodes(h: np.ndarray, window: int = WINDOW, k: int = K) -> tuple[np.ndarray, ...] | None:
-    """For each place that windows name: node, way in, way out, place, and the first and last window that name it."""
+    """For each place that windows name: node, the ways in and out of it, place, and the first and last window that name it."""
     n, reach = len(h), window - k
     if n < window:
         return None
@@ -102,7 +102,7 @@ def nodes(h: np.ndarray, window: int = WINDOW, k: int = K) -> tuple[np.ndarray,
     left, right = np.maximum(place - reach, 0), np.minimum(place + k + reach, n)
     way_in = _mix(runs.of(left, place) + (place - left).astype(np.uint64))
     way_out = _mix(runs.of(place + k, right) + (right - place).astype(np.uint64))
-    return own, way_in, way_out, place, first, last
+    return own, _mix(way_in * np.uint64(BASES[1]) + way_out), place, first, last
 
 
 def _named(least: np.ndarray, own: np.ndarray, place: np.ndarray, reach: int) -> tuple[np.ndarray, np.ndarray]:
@@ -126,13 +126,13 @@ def occurrences(rows: DataFrame, window: int = WINDOW, k: int = K) -> DataFrame:
                 if len(split) >= window and (found := nodes(words.read(split), window, k)) is not None:
                     parts.append((key, found))
             if parts:
-                cols = [np.concatenate([p[1][j] for p in parts]).astype(np.uint64).view(np.int64) for j in range(6)]
+                cols = [np.concatenate([p[1][j] for p in parts]).astype(np.uint64).view(np.int64) for j in range(5)]
                 owner = np.repeat(np.arange(len(parts)), [len(p[1][0]) for p in parts])
-                packed = (cols[3] << 16) | ((cols[3] - cols[4]) << 8) | (cols[3] - cols[5])
+                packed = (cols[2] << 16) | ((cols[2] - cols[3]) << 8) | (cols[2] - cols[4])
                 keyed = pa.array([p[0] for p in parts], pa.binary()).take(pa.array(owner))
-                yield pa.RecordBatch.from_arrays([keyed, *map(pa.array, cols[:3]), pa.array(packed)], ["key", "node", "way_in", "way_out", "at"])
+                yield pa.RecordBatch.from_arrays([keyed, *map(pa.array, cols[:2]), pa.array(packed)], ["key", "node", "ways", "at"])
 
-    return C.map_arrow(rows, run, "key binary, node long, way_in long, way_out long, at long")
+    return C.map_arrow(rows, run, "key binary, node long, ways long, at long")
 
 
 def _windows(rows: DataFrame, window: int) -> DataFrame:
@@ -168,21 +168,21 @@ def repeated(rows: DataFrame, window: int = WINDOW, k: int = K) -> tuple[DataFra
     spark = rows.sparkSession
     if not k < window <= k + 128:
         raise ValueError("a window must be longer than a k-mer, by 128 words at most")
-    seen, seen_path = C.materialise(occurrences(rows, window, k), "nodes")
+    seen, seen_path = C.written(occurrences(rows, window, k), "nodes")
     # written first, so that the join's sides are plain exchanges, whose hot nodes Spark can split
     again, again_path = C.materialise(seen.groupBy("node").agg(F.count("*").alias("n")).where("n > 1").select("node"), "met-again")
     kept, kept_path = C.written(seen.join(again, "node", "left_semi"), "repeated-nodes")
     C.discard(spark, seen_path, again_path)
     C.release_shuffles(spark)
 
-    paths, paths_path = C.materialise(kept.groupBy("node", "way_in", "way_out").agg(F.count("*").alias("n"), F.min(F.struct("key", "at")).alias("first")), "paths")
-    ways, ways_path = C.materialise(paths.groupBy("node").agg(F.count("*").alias("ways")).where("ways > 1").select("node", F.lit(True).alias("branching")), "branching")
-    told = paths.join(ways, "node", "left").select("node", "way_in", "way_out", "n", "first", F.col("branching").isNotNull().alias("branches"))
+    paths, paths_path = C.materialise(kept.groupBy("node", "ways").agg(F.count("*").alias("n"), F.min(F.struct("key", "at")).alias("first")), "paths")
+    forks, forks_path = C.materialise(paths.groupBy("node").agg(F.count("*").alias("m")).where("m > 1").select("node", F.lit(True).alias("branching")), "branching")
+    told = paths.join(forks, "node", "left").select("node", "ways", "n", "first", F.col("branching").isNotNull().alias("branches"))
     told, told_path = C.materialise(told, "paths-told")
-    marked = kept.join(told, ["node", "way_in", "way_out"])
+    marked = kept.join(told, ["node", "ways"])
     marked = marked.select("key", "at", (F.col("branches") & (F.col("n") == 1)).alias("alone"), (F.col("branches") & ((F.col("n") == 1) | (F.col("first") == F.struct("key", "at")))).alias("ask"))
     marked, marked_path = C.compact(marked, "marks")
-    C.discard(spark, kept_path, paths_path, ways_path, told_path)
+    C.discard(spark, kept_path, paths_path, forks_path, told_path)
     C.release_shuffles(spark)
 
     asked = marked.where("ask").groupBy("key").agg(F.collect_list(F.struct("at", "alone")).alias("open"))
@@ -191,10 +191,15 @@ def repeated(rows: DataFrame, window: int = WINDOW, k: int = K) -> tuple[DataFra
     met, met_path = C.materialise(hashed.groupBy("h1", "h2").agg(F.sum(F.when(F.col("key").isNull(), 2).otherwise(1)).alias("n"), F.count("key").alias("asking")).where("n > 1 and asking > 0").select("h1", "h2"), "met-windows")
     found = hashed.where("key is not null").join(met, ["h1", "h2"], "left_semi").select("key", F.col("at").alias("first"), F.col("at").alias("last"))
     sure = marked.where("not alone").select("key", (F.shiftright("at", 16) - F.shiftright("at", 8).bitwiseAND(255)).cast("int").alias("first"), (F.shiftright("at", 16) - F.col("at").bitwiseAND(255)).cast("int").alias("last"))
-    spans, spans_path = C.compact(sure.unionByName(found), "spans")
+    # starts that follow on each other in a document are one path: compacted to its two ends
+    every, order = sure.unionByName(found), Window.partitionBy("key").orderBy("first")
+    reach = F.max("last").over(order.rowsBetween(Window.unboundedPreceding, -1))
+    parted = every.withColumn("cut", F.when(reach.isNull() | (F.col("first") > reach + 1), 1).otherwise(0)).withColumn("path", F.sum("cut").over(order.rowsBetween(Window.unboundedPreceding, 0)))
+    spans = parted.groupBy("key", "path").agg(F.min("first").alias("first"), F.max("last").alias("last")).groupBy("key").agg(F.collect_list(F.struct("first", "last")).alias("spans"))
+    spans, spans_path = C.compact(spans, "spans")
     C.discard(spark, hashed_path, met_path, marked_path)
     C.release_shuffles(spark)
-    return spans.groupBy("key").agg(F.collect_list(F.struct("first", "last")).alias("spans")), [spans_path]
+    return spans, [spans_path]
 
 
 OUTPUTS = {"n_words": T.LongType(), "n_removed": T.LongType(), "kept": T.StringType(), "kept_sha256": T.StringType(), "removed": T.ArrayType(T.StructType([T.StructField("first", T.IntegerType()), T.StructField("stop", T.IntegerType())]))}
