@@ -128,9 +128,17 @@ def map_arrow(df: DataFrame, run: Callable, schema: StructType | str) -> DataFra
     spark, name = df.sparkSession, "spark.sql.execution.arrow.maxBytesPerBatch"
     if int(spark.conf.get(name).rstrip("b")) > BATCH_BYTES:
         spark.conf.set(name, BATCH_BYTES)
+    names = df.columns
+    if any("." in x for x in names):  # mapInArrow would take them for fields
+        return df.toDF(*[f"c{i}" for i in range(len(names))]).mapInArrow(lambda batches: run(x.rename_columns(names) for x in batches), schema)
     return df.mapInArrow(run, schema)
 
 
+def sized(df: DataFrame, fits: bool) -> DataFrame:
+    """``df``, to be broadcast if its rows were counted and fit; else the join deals both sides."""
+    return F.broadcast(df) if fits else df
+
+
 def partitions(spark: SparkSession) -> int:
     return int(spark.conf.get("spark.sql.shuffle.partitions"))
 

@@ -168,8 +168,7 @@ def _named(*parts) -> Column:
 
 def _texts(members: DataFrame, rows: DataFrame) -> DataFrame:
     """``members`` with their texts. Few members go to the texts, so that the others' texts aren't shuffled."""
-    few = members.limit(SENT + 1).count() <= SENT
-    return (F.broadcast(members) if few else members).join(rows, "id")
+    return C.sized(members, members.limit(SENT + 1).count() <= SENT).join(rows, "id")
 
 
 def links_within(members: DataFrame, rows: DataFrame, similar: float = SIMILAR, block: int = BLOCK) -> DataFrame:

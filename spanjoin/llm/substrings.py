@@ -36,6 +36,8 @@ from . import common as C
 WINDOW = 35
 K = 8
 REMEMBERED = 300_000
+#: Numbers of eight bytes that are broadcast at most: places to look at, or spans' ends and keys.
+ASKED = 4_000_000
 BASES = (0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F)
 INVERSES = tuple(pow(b, -1, 1 << 64) for b in BASES)
 
@@ -145,11 +147,11 @@ def _windows(rows: DataFrame, window: int) -> DataFrame:
             for key, text, asked in zip(batch.column("key").to_pylist(), C.raw_texts(batch), batch.column("open").to_pylist(), strict=True):
                 h = words.read(text.split())
                 start, back = [], []
-                for x in sorted(asked, key=lambda x: x["at"]):
-                    place = x["at"] >> 16
-                    own = np.arange(place - (x["at"] >> 8 & 255), place - (x["at"] & 255) + 1)
+                for x in sorted(asked):
+                    place = x >> 17
+                    own = np.arange(place - (x >> 9 & 255), place - (x >> 1 & 255) + 1)
                     start.append(own)
-                    back.append(np.full(len(own), x["alone"]))
+                    back.append(np.full(len(own), bool(x & 1)))
                 start, back = np.concatenate(start), np.concatenate(back)
                 start, pick = np.unique(start, return_index=True)
                 parts.append((key, start, back[pick], Runs(h, 0).of(start, start + window), Runs(h, 1).of(start, start + window)))
@@ -185,7 +187,8 @@ def repeated(rows: DataFrame, window: int = WINDOW, k: int = K) -> tuple[DataFra
     C.discard(spark, kept_path, paths_path, forks_path, told_path)
     C.release_shuffles(spark)
 
-    asked = marked.where("ask").groupBy("key").agg(F.collect_list(F.struct("at", "alone")).alias("open"))
+    asks = marked.where("ask").select("key", F.shiftleft("at", 1).bitwiseOR(F.col("alone").cast("long")).alias("ask"))
+    asked = C.sized(asks.groupBy("key").agg(F.collect_list("ask").alias("open")), asks.limit(ASKED + 1).count() <= ASKED)
     hashed, hashed_path = C.materialise(_windows(rows.join(asked, "key").select("key", "text", "open"), window), "windows")
     # a shared path's windows are hashed from one row but stand for two at least
     met, met_path = C.materialise(hashed.groupBy("h1", "h2").agg(F.sum(F.when(F.col("key").isNull(), 2).otherwise(1)).alias("n"), F.count("key").alias("asking")).where("n > 1 and asking > 0").select("h1", "h2"), "met-windows")
@@ -199,7 +202,8 @@ def repeated(rows: DataFrame, window: int = WINDOW, k: int = K) -> tuple[DataFra
     spans, spans_path = C.compact(spans, "spans")
     C.discard(spark, hashed_path, met_path, marked_path)
     C.release_shuffles(spark)
-    return spans, [spans_path]
+    size = spans.agg(F.count("*").alias("docs"), F.sum(F.size("spans")).alias("spans")).first()
+    return C.sized(spans, 4 * size.docs + (size.spans or 0) <= ASKED // 2), [spans_path]
 
 
 OUTPUTS = {"n_words": T.LongType(), "n_removed": T.LongType(), "kept": T.StringType(), "kept_sha256": T.StringType(), "removed": T.ArrayType(T.StructType([T.StructField("first", T.IntegerType()), T.StructField("stop", T.IntegerType())]))}
