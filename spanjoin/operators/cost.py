@@ -22,8 +22,8 @@ from .stats import Distribution
 
 PAGE = 8192
 UNIT = 1e-4
-#: Fixed default: the cost of one hull test.
-C_F = 0.1
+#: Fixed default: the cost of one hull test, which ``calibrate_cf`` measured at 30 nanoseconds of one core.
+C_F = 0.0003
 
 
 def _literal(x: float) -> str:

@@ -46,7 +46,7 @@ def test_packers_give_different_covers():
         at += rng.choice([2, 5, 60, 4000, 90_000, 2_000_000])
         lo.append(at)
     q = list(range(0, at, at // 100))[:101]
-    cuts = {p: grouping.cost_cuts(lo, lo, cost.CostModel.of(q, p)) for p in cost.CURVES}
+    cuts = {p: grouping.cost_cuts(lo, lo, cost.CostModel.of(q, p, 0.1)) for p in cost.CURVES}
     assert cuts["bz2"] != cuts["gaplz"] and cuts["raw"] != cuts["gaplz"]
     assert len(cuts["gaplz"]) < len(cuts["bz2"])
 
