@@ -557,9 +557,10 @@ def x02_packers(spark, d):
     return out
 
 
-@query("x05_speedup_w2_hi")
+@query("x05_speedup_w1_9")
 def x05(spark, d):
-    return metrics.speedup(*both(W2_HI, spark, d))
+    """Against one raw container for each object, which takes 16 MB here, and would take 2 GB over ``w2_hi``."""
+    return metrics.speedup(*both(W1_9, spark, d))
 
 
 for found in (relational, activity):

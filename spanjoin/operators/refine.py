@@ -39,6 +39,10 @@ def covers_intersect(a: Sequence[tuple[int, int, bytes]], b: Sequence[tuple[int,
     return False
 
 
+#: Bytes of bitmaps that a worker makes at a time, if they aren't those of one container.
+PACKED = 32 << 20
+
+
 def bitmaps(heads: DataFrame, keys: Sequence[str], packer: str = "raw") -> DataFrame:
     """``keys``, ``packer``, ``raw_len``, ``blob`` from heads with ``spans``."""
     schema = T.StructType([*[heads.schema[k] for k in keys], T.StructField("packer", T.StringType()), T.StructField("raw_len", T.LongType()), T.StructField("blob", T.BinaryType())])
@@ -47,8 +51,14 @@ def bitmaps(heads: DataFrame, keys: Sequence[str], packer: str = "raw") -> DataF
         for batch in batches:
             lists = batch.column("spans")
             ends, lo, hi = lists.offsets.to_numpy(), lists.values.field("lo").to_numpy(), lists.values.field("hi").to_numpy()
-            for at in range(0, batch.num_rows, 256):
-                part, own = batch.slice(at, 256), ends[at : at + 257].tolist()
+            sizes = np.cumsum((hi[ends[1:] - 1] >> 3) - (lo[ends[:-1]] >> 3) + 1)
+            at = 0
+            while at < batch.num_rows:
+                # as many as PACKED bytes, one at least
+                upto = int(np.searchsorted(sizes, (sizes[at - 1] if at else 0) + PACKED, side="right"))
+                n = max(1, min(upto - at, 256))
+                part, own = batch.slice(at, n), ends[at : at + n + 1].tolist()
+                at += n
                 raw = [bitmap.encode(lo[a:b], hi[a:b]) for a, b in zip(own, own[1:], strict=False)]
                 yield pa.RecordBatch.from_arrays([*[part.column(k) for k in keys], pa.array([packer] * len(raw)), pa.array([len(x) for x in raw], pa.int64()), pa.array([packers.pack(packer, x) for x in raw], pa.binary())], schema.names)
 
