@@ -3,6 +3,8 @@
 from __future__ import annotations
 
 import atexit
+import contextlib
+import ctypes
 import gc
 import re
 import tempfile
@@ -123,6 +125,18 @@ def _delete_paths() -> None:
             return
 
 
+def _trimmed(run: Callable) -> Callable:
+    """``run``, after which the worker gives its free memory back; workers are kept for later tasks of other kinds."""
+
+    def to_the_end(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        yield from run(batches)
+        pa.default_memory_pool().release_unused()
+        with contextlib.suppress(OSError, AttributeError):  # not every C library can
+            ctypes.CDLL(None).malloc_trim(0)
+
+    return to_the_end
+
+
 def map_arrow(df: DataFrame, run: Callable, schema: StructType | str) -> DataFrame:
     """``mapInArrow`` with batches of bounded bytes, whatever the length of the texts; a single row may be longer."""
     spark, name = df.sparkSession, "spark.sql.execution.arrow.maxBytesPerBatch"
@@ -130,8 +144,8 @@ def map_arrow(df: DataFrame, run: Callable, schema: StructType | str) -> DataFra
         spark.conf.set(name, BATCH_BYTES)
     names = df.columns
     if any("." in x for x in names):  # mapInArrow would take them for fields
-        return df.toDF(*[f"c{i}" for i in range(len(names))]).mapInArrow(lambda batches: run(x.rename_columns(names) for x in batches), schema)
-    return df.mapInArrow(run, schema)
+        return df.toDF(*[f"c{i}" for i in range(len(names))]).mapInArrow(_trimmed(lambda batches: run(x.rename_columns(names) for x in batches)), schema)
+    return df.mapInArrow(_trimmed(run), schema)
 
 
 def sized(df: DataFrame, fits: bool) -> DataFrame:
