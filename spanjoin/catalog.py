@@ -557,10 +557,10 @@ def x02_packers(spark, d):
     return out
 
 
-@query("x05_speedup_w1_9")
+@query("x05_speedup_w1_8")
 def x05(spark, d):
-    """Against one raw container for each object, which takes 16 MB here, and would take 2 GB over ``w2_hi``."""
-    return metrics.speedup(*both(W1_9, spark, d))
+    """Against one raw container for each object, which takes 2 MB here, 16 MB over ``w1_9`` and 2 GB over ``w2_hi``."""
+    return metrics.speedup(*both(W1_8, spark, d))
 
 
 for found in (relational, activity):
