@@ -25,3 +25,21 @@ def test_a_given_table_is_read(spark, tiny, name, table):
     got, expected = against_sql(spark, tiny, name)
     assert got == expected and got
     assert f"{table}.parquet" in driver.queries()[name](spark, tiny)._jdf.queryExecution().toString()
+
+
+def test_nested_loop_goes_over_blocks(spark, monkeypatch):
+    """Blocks of few heads, so that there are many, of every length; no join over single heads."""
+    import random
+
+    from spanjoin.plans import tiles
+
+    rng = random.Random(7)
+    rows = lambda: [(i, a, a + rng.randrange(1 << rng.choice([1, 5, 12, 30]))) for i in range(300) for a in [rng.randrange(1 << 30)]]
+    monkeypatch.setattr(tiles, "BLOCK", 16)
+    left, right = rows(), rows()
+    r, s = (spark.createDataFrame(x, "id long, lo long, hi long") for x in (left, right))
+    found = tiles.hull_candidates(r, s, "nested_loop")
+    assert found.columns == ["r_id", "r_lo", "r_hi", "s_id", "s_lo", "s_hi"]
+    assert sorted((x.r_id, x.s_id) for x in found.collect()) == sorted((a, b) for a, x, y in left for b, u, v in right if x <= v and u <= y)
+    assert "r_b_lo" in found._jdf.queryExecution().executedPlan().toString()
+    assert tiles.hull_candidates(r.limit(0), s, "nested_loop").count() == 0
