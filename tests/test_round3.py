@@ -43,3 +43,12 @@ def test_nested_loop_goes_over_blocks(spark, monkeypatch):
     assert sorted((x.r_id, x.s_id) for x in found.collect()) == sorted((a, b) for a, x, y in left for b, u, v in right if x <= v and u <= y)
     assert "r_b_lo" in found._jdf.queryExecution().executedPlan().toString()
     assert tiles.hull_candidates(r.limit(0), s, "nested_loop").count() == 0
+
+
+def test_a_hull_test_is_timed_over_blocks(spark):
+    from spanjoin.operators import metrics
+
+    heads = spark.createDataFrame([(c, i * 10 ** (1 + c), i * 10 ** (1 + c) + 9) for c in (0, 1) for i in range(5000)], "cls int, lo long, hi long")
+    row = metrics.calibration_cf(heads).first()
+    # blocks apart from each other are not tested head by head
+    assert 0 < row.tests < 5000 * 5000 and row.seconds_each > 0
