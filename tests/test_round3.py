@@ -52,3 +52,12 @@ def test_a_hull_test_is_timed_over_blocks(spark):
     row = metrics.calibration_cf(heads).first()
     # blocks apart from each other are not tested head by head
     assert 0 < row.tests < 5000 * 5000 and row.seconds_each > 0
+
+
+@pytest.mark.parametrize("name", ["m19_covers_intersect_w3"])
+def test_containers_meet_in_an_equi_join(spark, tiny, name):
+    got, expected = against_sql(spark, tiny, name)
+    assert got == expected and got
+    plan = driver.queries()[name](spark, tiny)._jdf.queryExecution().optimizedPlan().toString()
+    assert "_level" in plan or "level" in plan
+    assert not [x for x in plan.split("\n") if "Join Inner, (" in x and " = " not in x]
