@@ -54,7 +54,7 @@ def test_a_hull_test_is_timed_over_blocks(spark):
     assert 0 < row.tests < 5000 * 5000 and row.seconds_each > 0
 
 
-@pytest.mark.parametrize("name", ["m19_covers_intersect_w3"])
+@pytest.mark.parametrize("name", ["m19_covers_intersect_w3", "m20b_spans_exist_w3"])
 def test_containers_meet_in_an_equi_join(spark, tiny, name):
     got, expected = against_sql(spark, tiny, name)
     assert got == expected and got
