@@ -61,3 +61,9 @@ def test_containers_meet_in_an_equi_join(spark, tiny, name):
     plan = driver.queries()[name](spark, tiny)._jdf.queryExecution().optimizedPlan().toString()
     assert "_level" in plan or "level" in plan
     assert not [x for x in plan.split("\n") if "Join Inner, (" in x and " = " not in x]
+
+
+def test_best_densities_are_summed_up_first(spark, tiny):
+    got, expected = against_sql(spark, tiny, "m25_density_order_w3_gap32")
+    assert got == expected and got
+    assert "Window" not in driver.queries()["m25_density_order_w2_gap256"](spark, tiny)._jdf.queryExecution().optimizedPlan().toString().split("Join")[0]
