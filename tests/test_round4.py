@@ -64,6 +64,46 @@ def test_joins_equal_their_sql(spark, tiny, name):
     assert got == expected and got
 
 
+def test_a_bitmap_is_asked_for_all_spans_it_meets(monkeypatch):
+    """One container for each object: both ways of asking give the pairs of the cells."""
+    import pyarrow as pa
+
+    from spanjoin.functions import bitmap
+
+    rng, names = np.random.default_rng(9), sliced.NAMES
+    types = [pa.int32(), pa.int32(), pa.int64(), pa.int32(), *[pa.int64()] * 4, pa.float64(), pa.string(), pa.int64(), pa.int64(), pa.binary()]
+    cells = [np.unique(rng.integers(0, 4000, 30)) for _ in range(80)]
+
+    def piece(i, side):
+        z = cells[i]
+        raw = bitmap.encode(z, z)
+        own = ("raw", len(raw), int(z[0]) >> 3 << 3, raw) if side else (None, len(z), None, z.tobytes() * 2)
+        return (0, side, i, 0, int(z[0]), int(z[-1]), 9, 9, 0.1, *own)
+
+    ours, theirs = (pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*[piece(i, k) for i in range(k, 80, 2)], strict=True), types, strict=True)], names) for k in (0, 1))
+    expected = {(i, j) for i in range(0, 80, 2) for j in range(1, 80, 2) if set(cells[i]) & set(cells[j])}
+    for many, small in ((1, 1 << 20), (1, 8), (1 << 40, 8)):
+        monkeypatch.setattr(sliced, "MANY", many)
+        monkeypatch.setattr(sliced, "SMALL_BITMAP", small)
+        meeting = sliced._Meeting(sliced._Outer([ours]), 0, False, True, False)
+        assert {(int(a), int(b)) for r, s in meeting.runs(theirs) for a, b in zip(r, s, strict=True)} == expected
+    assert 0 < len(expected) < 1600
+
+
+def test_a_speed_up_stores_raw_bodies_compressed(spark, tiny):
+    """And their row groups hold what a reader may take at once."""
+    import glob
+
+    import pyarrow.parquet as pq
+
+    heads = spark.createDataFrame([(i, 0, 0, (1 << 20) - 1, 2, 0, 0, 2, 0.1, [(0, 0), ((1 << 20) - 1, (1 << 20) - 1)]) for i in range(300)], "id long, seq int, lo long, hi long, n_black long, n_white long, gap long, n_spans long, density double, spans array<struct<lo: long, hi: long>>").coalesce(1)
+    path = store.shared_path(spark, "split")
+    store.write_split(heads, "raw", path)
+    meta = pq.ParquetFile(glob.glob(path.removeprefix("file:").replace("//", "/") + "/body/*.parquet")[0]).metadata
+    assert meta.num_row_groups > 1 and meta.row_group(0).column(4).compression == "ZSTD"
+    store.discard(path)
+
+
 def test_certainty_over_arrays(spark):
     """As the columns decide."""
     from spanjoin.operators import certainty
