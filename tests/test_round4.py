@@ -119,3 +119,14 @@ def test_certainty_over_arrays(spark):
     at = np.array(rows).T
     assert certainty.decided_arrays(dict(zip(names, at[:4], strict=True)), dict(zip(names, at[4:], strict=True))).tolist() == columns
     assert 0 < sum(columns) < 300
+
+
+@pytest.mark.parametrize("key", ["w1", "w5"])
+def test_cells_of_a_class_are_dealt_once(spark, tiny, key):
+    """Their spans need no further shuffle."""
+    from spanjoin.catalog import both
+    from spanjoin.operators.spans import coalesce
+    from spanjoin.workloads import SMALL
+
+    plan = coalesce(both(SMALL[key], spark, tiny)[0], ("id",))._jdf.queryExecution().executedPlan().toString()
+    assert plan.count("Exchange hashpartitioning") == 1
