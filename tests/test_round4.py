@@ -58,7 +58,7 @@ def test_runs_of_bounded_work(monkeypatch):
         assert len(runs) > 5 or met > 16
 
 
-@pytest.mark.parametrize("name", ["m21_join_cost_gaplz_all_w1_8", "m21_join_gap_raw_w2", "m21_join_hull_spans_w5", "m20_refine_bitmaps_w2", "m21_join_hull_spans_w1"])
+@pytest.mark.parametrize("name", ["m21_join_cost_gaplz_all_w1_8", "m21_join_gap_raw_w2", "m21_join_hull_spans_w5", "m20_refine_bitmaps_w2", "m21_join_hull_spans_w1", "m21_join_cost_gaplz_all_w1_9"])
 def test_joins_equal_their_sql(spark, tiny, name):
     got, expected = against_sql(spark, tiny, name)
     assert got == expected and got
