@@ -7,8 +7,9 @@ from test_round3 import against_sql
 from spanjoin import workloads
 from spanjoin.functions.curve import box_cells, box_pieces
 from spanjoin.operators import spans
+from spanjoin.plans import tiles
 
-MENDED = ["m03_coalesce_all_w2_hi"]
+MENDED = ["m03_coalesce_all_w2_hi", "m18_hull_range_partition_w1_gap256", "m18_hull_range_partition_w2_gap32"]
 
 
 def boxes(spark, rows):
@@ -50,3 +51,15 @@ def test_no_row_for_a_cell(spark, tiny, monkeypatch, name):
     got, expected = against_sql(spark, tiny, name)
     assert got == expected and got
 
+
+
+@pytest.mark.parametrize("edges", [[], [5], [5, 40, 40, 90], [0, 1000]])
+def test_ranges_find_each_pair_once(spark, monkeypatch, edges):
+    """As the tiles do, without a join of rows; wide hulls visit many ranges."""
+    rng = np.random.default_rng(4)
+    monkeypatch.setattr(tiles, "MET", 64)
+    r, s = (spark.createDataFrame([(int(i), 0, int(a), int(a + n)) for i, (a, n) in enumerate(zip(rng.integers(0, 120, 80), rng.choice([0, 2, 7, 60], 80), strict=True))], "id long, seq int, lo long, hi long") for _ in (0, 1))
+    expected = sorted(tuple(x) for x in tiles.hull_candidates(r, s).select("r_id", "s_id").collect())
+    found = tiles.hull_candidates(r, s, "range_partition", edges, ("id",))
+    assert "Join" not in found._jdf.queryExecution().executedPlan().toString()
+    assert sorted(tuple(x) for x in found.collect()) == expected and len(set(expected)) == len(expected) > 80
