@@ -7,9 +7,9 @@ from test_round3 import against_sql
 from spanjoin import workloads
 from spanjoin.functions.curve import box_cells, box_pieces
 from spanjoin.operators import spans
-from spanjoin.plans import tiles
+from spanjoin.plans import join, tiles
 
-MENDED = ["m03_coalesce_all_w2_hi", "m18_hull_range_partition_w1_gap256", "m18_hull_range_partition_w2_gap32"]
+MENDED = ["m03_coalesce_all_w2_hi", "m18_hull_range_partition_w1_gap256", "m18_hull_range_partition_w2_gap32", "m21_join_gap_raw_w2", "m21_join_cost_bz2_w2"]
 
 
 def boxes(spark, rows):
@@ -63,3 +63,13 @@ def test_ranges_find_each_pair_once(spark, monkeypatch, edges):
     found = tiles.hull_candidates(r, s, "range_partition", edges, ("id",))
     assert "Join" not in found._jdf.queryExecution().executedPlan().toString()
     assert sorted(tuple(x) for x in found.collect()) == expected and len(set(expected)) == len(expected) > 80
+
+
+def test_a_join_takes_spans(spark):
+    """Merged or not; wrong ones are an error."""
+    r = spark.createDataFrame([(1, 5, 9), (1, 8, 12), (1, 13, 14), (2, 40, 41)], "id long, lo long, hi long")
+    s = spark.createDataFrame([(7, 14, 20), (8, 42, 42)], "id long, lo long, hi long")
+    assert [tuple(x) for x in join.intersect_join(r, s).collect()] == [(1, 7)]
+    for bad in ((1, 5, 4), (1, -1, 4), (None, 1, 2)):
+        with pytest.raises(ValueError):
+            join.intersect_join(spark.createDataFrame([bad], "id long, lo long, hi long"), s)
