@@ -9,7 +9,7 @@ from spanjoin.functions.curve import box_cells, box_pieces
 from spanjoin.operators import spans
 from spanjoin.plans import join, tiles
 
-MENDED = ["m03_coalesce_all_w2_hi", "m18_hull_range_partition_w1_gap256", "m18_hull_range_partition_w2_gap32", "m21_join_gap_raw_w2", "m21_join_cost_bz2_w2"]
+MENDED = ["m03_coalesce_all_w2_hi", "m18_hull_range_partition_w1_gap256", "m18_hull_range_partition_w2_gap32", "m21_join_gap_raw_w2", "m21_join_cost_bz2_w2", "m21_join_cost_gaplz_all_w1_10", "m20_refine_bitmaps_w2", "b12_no_certainty_w2", "b12_no_density_order_w2"]
 
 
 def boxes(spark, rows):
