@@ -42,3 +42,45 @@ def test_pages_have_no_row_for_a_cell_or_candidate(spark, tiny, monkeypatch):
         monkeypatch.setattr(where, name, never)
     got, expected = against_sql(spark, tiny, "a12_pages_w2")
     assert got == expected and got[0][0] > 0
+
+
+@pytest.mark.parametrize("how", [{"grouper": "gap", "packer": "raw"}, {"packer": "bz2"}, {"grouper": "hull", "refine_on": "spans"}, {"certainty": False, "packer": "raw"}])
+@pytest.mark.parametrize("held, listed", [(0, 3), (32 << 20, 1 << 20)])
+def test_objects_that_are_alike_are_tested_once(spark, monkeypatch, how, held, listed):
+    """Copies get the pairs of the one that stands for them; another object with the same hull doesn't."""
+    rng = np.random.default_rng(5)
+    sides = []
+    for _ in range(2):
+        own = cells(rng, 8)
+        own += [(own[0][0], 4000), (99, 4000), (99, 4007), (98, 4000), (98, 4003), (98, 4007)]
+        sides.append([(i * 64 + copy, z) for i, z in own for copy in range(3)])
+    monkeypatch.setattr(sliced, "HELD", held)
+    monkeypatch.setattr(sliced, "LISTED", listed)
+    r, s = (spark.createDataFrame(x, "id long, z long") for x in sides)
+    got = sorted(tuple(x) for x in join.intersect_join(r, s, join.Config(**how)).collect())
+    theirs = {}
+    for i, z in sides[1]:
+        theirs.setdefault(z, set()).add(i)
+    assert got == sorted({(i, j) for i, z in sides[0] for j in theirs.get(z, ())}) and len(got) > 100
+
+
+def test_classes_of_objects():
+    import pyarrow as pa
+
+    rows = [(7, 0, 1, b"a"), (7, 1, 5, b"b"), (8, 0, 1, b"a"), (9, 0, 1, b"a"), (9, 1, 5, b"b"), (10, 0, 1, b"c")]
+    table = pa.table({"id": [x[0] for x in rows], "seq": pa.array([x[1] for x in rows], pa.int32()), **{c: [x[2] for x in rows] for c in ("lo", "hi", "n_white", "gap")}, "density": [0.5] * 6, "blob": [x[3] for x in rows]})
+    alike = sliced.Alike(table)
+    assert alike.rows.column("id").to_pylist() == [7, 7, 8, 10]
+    place, member = alike.spread(np.array([10, 7, 7]))
+    assert [(int(p), int(alike.all[m])) for p, m in zip(place, member, strict=True)] == [(0, 10), (1, 7), (1, 9), (2, 7), (2, 9)]
+
+
+def test_bitmaps_of_many_containers_at_once():
+    from spanjoin.functions import bitmap
+
+    rng = np.random.default_rng(3)
+    lists = [np.sort(rng.choice(400, 2 * n, replace=False)).reshape(-1, 2) + 1000 for n in (1, 5, 40, 1, 9)]
+    flat = np.concatenate([*lists[:1], *lists])  # the first list stands for rows ahead of a slice
+    ends = np.cumsum([len(lists[0]), *map(len, lists)])
+    raw, at = bitmap.encode_many(flat[:, 0], flat[:, 1], ends)
+    assert [raw[a:b].tobytes() for a, b in zip(at, at[1:])] == [bitmap.encode(x[:, 0], x[:, 1]) for x in lists]
