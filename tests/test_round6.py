@@ -84,3 +84,26 @@ def test_bitmaps_of_many_containers_at_once():
     ends = np.cumsum([len(lists[0]), *map(len, lists)])
     raw, at = bitmap.encode_many(flat[:, 0], flat[:, 1], ends)
     assert [raw[a:b].tobytes() for a, b in zip(at, at[1:])] == [bitmap.encode(x[:, 0], x[:, 1]) for x in lists]
+
+
+@pytest.mark.parametrize("batch", [1, 7, 10_000])
+def test_objects_are_grouped_as_their_spans_come(spark, tiny, monkeypatch, batch):
+    """As from cells, without a shuffle of spans; objects go over many batches."""
+    from spanjoin import catalog
+    from spanjoin.operators import grouping
+
+    w = catalog.W1_8
+    expected = sorted(map(tuple, catalog.heads_of(w.cells(spark, tiny), "cost").collect())) if batch == 7 else None
+    rows = [(0, i // 9 % 5, 100 * i, 100 * i + i % 3) for i in range(45)] + [(1, 4, 3, 4), (1, 5, 3, 4)]
+    one = spark.createDataFrame(rows, "cls int, id long, lo long, hi long").coalesce(1)
+    spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", batch)
+    try:
+        cut = lambda lo, hi, *own: [i for i in range(len(lo) - 1) if lo[i] % 400 == 0]
+        assert sorted(map(tuple, grouping.cut_group(one, cut, along=True).collect())) == sorted(map(tuple, grouping.cut_group(one, cut).collect()))
+        if expected:
+            monkeypatch.setattr(workloads, "box_cells", None)
+            found = catalog.cost_heads(w, spark, tiny)
+            assert sorted(map(tuple, found.collect())) == expected
+            assert "collect_list" not in found._jdf.queryExecution().executedPlan().toString()
+    finally:
+        spark.conf.unset("spark.sql.execution.arrow.maxRecordsPerBatch")
