@@ -1,6 +1,7 @@
 """What the seventh round mended."""
 
 import numpy as np
+import pyarrow as pa
 from pyspark.sql import functions as F
 from test_round3 import against_sql
 
@@ -30,3 +31,18 @@ def test_containers_that_are_alike_are_tested_once(spark, tiny, monkeypatch):
     assert sorted(map(tuple, catalog.of_kinds(hits, members).collect())) == [(1, 7), (1, 8), (2, 7), (2, 8)]
     got, expected = against_sql(spark, tiny, "m20b_spans_exist_w3")
     assert got == expected and len(got)
+
+
+def test_nested_loop_takes_parts_of_blocks_and_wanted_columns(spark, tiny, monkeypatch):
+    """Blocks are made once, not for each block of the other side, and only wanted columns go through the loop."""
+    rng = np.random.default_rng(3)
+    lists = [np.sort(rng.integers(0, 9000, n)) for n in (300, 129)]
+    a, b = (pa.StructArray.from_arrays([pa.array(x), pa.array(x + rng.choice([0, 5, 300], len(x)))], ["lo", "hi"]) for x in lists)
+    found = [np.concatenate(x) for x in zip(*tiles.tested_by_parts(a, b), strict=True)]
+    assert sorted(zip(*found, strict=True)) == sorted(zip(*tiles.tested(a, b), strict=True)) and len(found[0]) > 129
+    monkeypatch.setattr(tiles, "BLOCK", 100)
+    name = "join_hull_nested_loop_w1_gap32"
+    got, expected = against_sql(spark, tiny, name)
+    assert got == expected and got
+    plan = catalog.QUERIES[name](spark, tiny)._jdf.queryExecution().executedPlan().toString()
+    assert "density" not in plan and plan.count("MapInArrow") == 1
