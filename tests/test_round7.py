@@ -2,6 +2,7 @@
 
 import numpy as np
 import pyarrow as pa
+import pytest
 from pyspark.sql import functions as F
 from test_round3 import against_sql
 
@@ -46,3 +47,35 @@ def test_nested_loop_takes_parts_of_blocks_and_wanted_columns(spark, tiny, monke
     assert got == expected and got
     plan = catalog.QUERIES[name](spark, tiny)._jdf.queryExecution().executedPlan().toString()
     assert "density" not in plan and plan.count("MapInArrow") == 1
+
+
+@pytest.mark.parametrize("packer", ["raw", "gaplz"])
+@pytest.mark.parametrize("short, crossed, opened", [(64, 1 << 18, 8 << 20), (9, 20, 30)])
+def test_covers_are_held_against_each_other_many_at_a_time(monkeypatch, packer, short, crossed, opened):
+    """As one by one, over covers that heads decide, that bitmaps decide and that are apart; slices of longer arrays too."""
+    from spanjoin.functions import bitmap, packers, udfs
+
+    rng, sides = np.random.default_rng(9), []
+    for _ in (0, 1):
+        covers = []
+        for _ in range(120):
+            cells, cover = np.unique(rng.integers(0, 160, rng.integers(1, 14))), []
+            for part in np.split(cells, np.flatnonzero(np.diff(cells) > 12) + 1):
+                raw, white = bitmap.encode(part, part), int(part[-1] - part[0] + 1 - len(part))
+                cover.append({"lo": int(part[0]), "hi": int(part[-1]), "n_white": white, "gap": int(np.diff(part).max(initial=1)) - 1, "density": len(part) / float(part[-1] - part[0] + 1), "packer": packer, "raw_len": len(raw), "blob": packers.pack(packer, raw)})
+            covers.append(cover)
+        sides.append(pa.array(covers).slice(20))
+    for name, value in (("SHORT", short), ("CROSSED", crossed), ("OPENED", opened)):
+        monkeypatch.setattr(udfs, name, value)
+    expected = [udfs._hit(x, y) for x, y in zip(*(s.to_pylist() for s in sides), strict=True)]
+    found = udfs.covers_hit.func(*sides).to_pylist()
+    assert found == expected and 10 < sum(found) < 90
+    # most rows don't go one by one
+    monkeypatch.setattr(udfs, "_hit", None)
+    if short == 64:
+        assert udfs.covers_hit.func(*sides).to_pylist() == expected
+
+
+def test_whole_covers_that_are_alike_are_tested_once(spark, tiny):
+    got, expected = against_sql(spark, tiny, "m19_covers_intersect_w3")
+    assert got == expected and got
