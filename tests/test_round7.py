@@ -79,3 +79,19 @@ def test_covers_are_held_against_each_other_many_at_a_time(monkeypatch, packer,
 def test_whole_covers_that_are_alike_are_tested_once(spark, tiny):
     got, expected = against_sql(spark, tiny, "m19_covers_intersect_w3")
     assert got == expected and got
+
+
+def test_candidates_are_counted_without_being_listed(spark, tiny, monkeypatch):
+    """As by a nested loop, over many slices, from heads alone; the speed-up's spans come from boxes."""
+    from spanjoin.operators import metrics
+    from spanjoin.plans import sliced
+
+    rng = np.random.default_rng(4)
+    sides = [[(i, 0, int(a), int(a + n), 1, 1, 0, 1.0) for i, (a, n) in enumerate(zip(rng.integers(0, 3000, 80), rng.choice([0, 9, 900], 80), strict=True))] for _ in (0, 1)]
+    outer, head = (spark.createDataFrame(x, "id long, seq int, lo long, hi long, n_white long, n_spans long, gap long, density double") for x in sides)
+    monkeypatch.setattr(sliced, "SLICE", 20)
+    monkeypatch.setattr(sliced._Meeting, "_candidates", None)
+    expected = sum(a[2] <= b[3] and b[2] <= a[3] for a in sides[0] for b in sides[1])
+    assert len(sliced.edges_of(outer, head)) > 4 and sliced.count_candidates(outer, head) == expected > 80
+    monkeypatch.setattr(metrics, "speedup", lambda *sides: [x.columns for x in sides])
+    assert catalog.QUERIES["a13_speedup_w2"](spark, tiny) == [["id", "lo", "hi"]] * 2
